@@ -18,6 +18,29 @@ def piece_model_path() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
+def op1_prefix_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chat import expand, read_back
+
+    odd = F.lit(r"\### Assistant: </turn> ok")
+    added = spark.range(1).select(F.inline(F.array(*(F.struct(F.lit(-7).cast("long").alias("conv_id"), F.lit(k).cast("long").alias("turn"), F.lit(r).alias("role"), odd.alias("text")) for k, r in enumerate(("user", "assistant"))))))
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(added)
+    return read_back(expand(turns))
+
+
+def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .warc import archive_folder, read_archives, write_archives
+
+    folder = archive_folder(spark)
+    manifest = write_archives(table(spark, sf_dir, "pages"), folder, revisit_bytes=1000)
+    return read_archives(manifest, folder, keep_payload=False).drop("target_uri")
+
+
+def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pii import scan_pii
+
+    return scan_pii(table(spark, sf_dir, "documents")).drop("found")
+
+
 def op6_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import assign_shards, number_slots
 
@@ -39,6 +62,9 @@ def op10_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_prefix_target": op1_prefix_target,
+    "op3_warc": op3_warc,
+    "op4_pii": op4_pii,
     "op6_rendezvous": op6_rendezvous,
     "op9_wu_manber": op9_wu_manber,
     "op10_piece_codec": op10_piece_codec,
@@ -46,6 +72,32 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 
 #: Word lists, windows and their occurrences for DuckDB.
 ORACLES: dict[str, str] = {
+    "op1_prefix_target": r"""
+WITH turns AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok' UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'),
+sized AS (
+  SELECT *, row_number() OVER w AS k, count(*) OVER (PARTITION BY conv_id) AS n,
+    length('<turn >') + length('</turn>' || chr(10)) + length(replace(replace(replace(replace(role, '\', '\\'), '<turn', '<\turn'), '</turn', '<\/turn'), '>', '\g'))
+    + length(replace(replace(replace(text, '\', '\\'), '<turn', '<\turn'), '</turn', '<\/turn')) AS size
+  FROM turns WINDOW w AS (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text)),
+upto AS (SELECT *, sum(size) OVER (PARTITION BY conv_id ORDER BY k) AS chars FROM sized)
+SELECT conv_id, count(*)::BIGINT AS n_turns,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY k)) AS turns_sha256,
+  coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
+  sha256(coalesce(string_agg(text, '' ORDER BY k) FILTER (role = 'assistant'), '')) AS loss_sha256,
+  coalesce(sum(chars) FILTER (role = 'assistant' OR k = n), 0)::BIGINT AS formatted_chars,
+  count(*) FILTER (role = 'assistant' OR k = n)::BIGINT AS n_examples
+FROM upto GROUP BY conv_id
+""",
+    "op3_warc": r"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
+f AS (SELECT html, max(page_id) AS first FROM p WHERE strlen(html) >= 1000 GROUP BY html HAVING count(*) > 1)
+SELECT page_id, strlen(html)::BIGINT AS payload_bytes, sha1(html) AS payload_digest,
+  CASE WHEN first IS NULL OR page_id = first THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN page_id <> first THEN first END AS refers_to
+FROM p LEFT JOIN f USING (html)
+""",
     "op9_wu_manber": r"""
 WITH folded AS MATERIALIZED (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
