@@ -27,6 +27,12 @@ def op1_prefix_target(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_back(expand(turns))
 
 
+def op2_randomness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secret_scan import scan_secrets
+
+    return scan_secrets(table(spark, sf_dir, "documents")).drop("found")
+
+
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .warc import archive_folder, read_archives, write_archives
 
@@ -41,6 +47,15 @@ def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_pii(table(spark, sf_dir, "documents")).drop("found")
 
 
+def op5_decision_list(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_rules import fit, judge
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    judged = judge(docs, fit(docs, table(spark, sf_dir, "labels")))
+    counts = [F.col(f"__s.{n}").alias(n) for n in ("n_words", "word_chars", "n_symbols")]
+    return judged.select("doc_id", *counts, F.col("__s.line.dup").alias("n_dup_lines"), F.col("__s.n_repeat_words").alias("n_repeat_words"), F.col("__base_failed").alias("base_failed"), F.col("__kept").alias("kept"), F.col("__rule").alias("rule"))
+
+
 def op6_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import assign_shards, number_slots
 
@@ -63,7 +78,9 @@ def op10_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_prefix_target": op1_prefix_target,
+    "op2_randomness": op2_randomness,
     "op3_warc": op3_warc,
+    "op5_decision_list": op5_decision_list,
     "op4_pii": op4_pii,
     "op6_rendezvous": op6_rendezvous,
     "op9_wu_manber": op9_wu_manber,
