@@ -63,6 +63,17 @@ def op6_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return number_slots(rows).select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+#: The rules that the query applies.
+URL_RULES = ("allow org/", "block example.org/es/", "block example.org/en/1", "allow com/fr/", "block com/de/")
+
+
+def op8_boosted_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .url_filter import judge_urls, parse_rules, train
+
+    pages, rules = table(spark, sf_dir, "pages").select("page_id", "url"), parse_rules(URL_RULES)
+    return judge_urls(pages, rules, train(pages, rules)).withColumn("score", F.round("score", 6))
+
+
 def op9_wu_manber(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .decontaminate import scan_overlap
 
@@ -83,6 +94,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_decision_list": op5_decision_list,
     "op4_pii": op4_pii,
     "op6_rendezvous": op6_rendezvous,
+    "op8_boosted_urls": op8_boosted_urls,
     "op9_wu_manber": op9_wu_manber,
     "op10_piece_codec": op10_piece_codec,
 }
