@@ -63,6 +63,12 @@ def op6_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return number_slots(rows).select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+def op7_circulant_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .near_dedup import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, threshold=0.85).drop("class_id")
+
+
 #: The rules that the query applies.
 URL_RULES = ("allow org/", "block example.org/es/", "block example.org/en/1", "allow com/fr/", "block com/de/")
 
@@ -94,6 +100,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_decision_list": op5_decision_list,
     "op4_pii": op4_pii,
     "op6_rendezvous": op6_rendezvous,
+    "op7_circulant_minhash": op7_circulant_minhash,
     "op8_boosted_urls": op8_boosted_urls,
     "op9_wu_manber": op9_wu_manber,
     "op10_piece_codec": op10_piece_codec,
