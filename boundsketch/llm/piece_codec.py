@@ -99,7 +99,8 @@ class PieceCodec:
         whole = [p for p in self.rank if self.merge(p) == [p]]
         self.matcher = ahocorasick.Automaton()
         for p in whole:
-            self.matcher.add_word(p, p)
+            if len(p) > 1:
+                self.matcher.add_word(p, (p, len(p) - 1))
         self.matcher.make_automaton()
         known = set(whole)
         #: The next shorter piece that begins a piece.
@@ -111,7 +112,9 @@ class PieceCodec:
         line = "\n" if self.cuts_lines else ""
         self.stretches = re.compile(f"{MARK}+[^{MARK}{line}]*|[^{MARK}{line}]+" + "|\n" * self.cuts_lines).findall
         self.pair_fits: dict[tuple[str, str], bool] = {}
+        #: Two generations of known stretches; the older one goes when the newer is full.
         self.memo: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         self.surface = ["" if kind in (CONTROL, BYTE) else m.unknown_surface if kind == UNKNOWN else p.replace(MARK, " ") for p, _, kind in m.pieces]
         self.byte_of = {i: b for b, i in self.byte_id.items()}
         self.silent = {i for i, (_, _, kind) in enumerate(m.pieces) if kind == CONTROL}
@@ -127,41 +130,45 @@ class PieceCodec:
         return parts
 
     def fits(self, left: str, right: str) -> bool:
-        key = (left, right)
-        known = self.pair_fits.get(key)
-        if known is None:
-            if len(self.pair_fits) >= self.memo_size:
-                self.pair_fits.clear()
-            known = self.pair_fits[key] = self.merge(left + right) == [left, right]
+        """Whether two neighbours, merged anew, stay as they are; remembered."""
+        if len(self.pair_fits) >= self.memo_size:
+            self.pair_fits.clear()
+        known = self.pair_fits[left, right] = self.merge(left + right) == [left, right]
         return known
 
     def split(self, text: str) -> list[str]:
         """The pieces of a stretch, by backtracking."""
         size = len(text)
         longest = list(text)
-        for end, piece in self.matcher.iter(text):
-            start = end + 1 - len(piece)
-            if len(piece) > len(longest[start]):
-                longest[start] = piece
+        for end, (piece, before) in self.matcher.iter(text):  # ends ascend, so the last for a start is the longest
+            longest[end - before] = piece
         failed = bytearray(size // 8 + 1)
+        any_failed = False
         taken: list[str] = []
-        at, piece = 0, longest[0] if size else None
+        pair_fits = self.pair_fits
+        at, piece, last = 0, longest[0] if size else None, None
         while at < size:
             after = at + len(piece)
-            if not failed[after >> 3] >> (after & 7) & 1 and (not taken or self.fits(taken[-1], piece)):
-                taken.append(piece)
-                at = after
-                if at < size:
-                    piece = longest[at]
-                continue
+            if not (any_failed and failed[after >> 3] >> (after & 7) & 1):
+                fits = last is None or pair_fits.get((last, piece))
+                if fits is None:
+                    fits = self.fits(last, piece)
+                if fits:
+                    taken.append(piece)
+                    at, last = after, piece
+                    if at < size:
+                        piece = longest[at]
+                    continue
             piece = self.shorter.get(piece)
             while piece is None:
                 failed[at >> 3] |= 1 << (at & 7)
+                any_failed = True
                 if not taken:
                     raise ValueError("no compatible sequence of pieces")
-                last = taken.pop()
-                at -= len(last)
-                piece = self.shorter.get(last)
+                gone = taken.pop()
+                at -= len(gone)
+                piece = self.shorter.get(gone)
+            last = taken[-1] if taken else None
         return taken
 
     def ids_of(self, stretch: str) -> tuple[int, ...]:
@@ -186,10 +193,11 @@ class PieceCodec:
             for stretch in self.stretches(MARK + marked if self.model.dummy_prefix else marked):
                 part = memo.get(stretch)
                 if part is None:
-                    part = self.ids_of(stretch)
+                    part = self.older.get(stretch) or self.ids_of(stretch)
                     if len(stretch) <= 64:
                         if len(memo) >= self.memo_size:
-                            memo.clear()
+                            self.older, self.memo = memo, {}
+                            memo = self.memo
                         memo[stretch] = part
                 extend(part)
         ids.append(self.model.end)
@@ -242,6 +250,18 @@ def text_of_bytes(data: bytes) -> str:
         return "".join(out)
 
 
+_CODECS: dict[bytes, PieceCodec] = {}
+
+
+def codec_of(data: bytes) -> PieceCodec:
+    """The codec of a model, kept between the tasks of a worker process."""
+    name = hashlib.sha256(data).digest()
+    if name not in _CODECS:
+        _CODECS.clear()
+        _CODECS[name] = PieceCodec(data)
+    return _CODECS[name]
+
+
 def encode_decode(df: DataFrame, model_path: str, text: str = "text", keep_ids: bool = True, dropped: tuple[str, ...] = ()) -> DataFrame:
     """``df`` without ``dropped``, plus n_tokens, ids_sha256, decoded_sha256 and, if wanted, token_ids. Map-only.
 
@@ -256,7 +276,7 @@ def encode_decode(df: DataFrame, model_path: str, text: str = "text", keep_ids:
     kept = [f.name for f in fields]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = PieceCodec(data.value)
+        codec = codec_of(data.value)
         for batch in small_slices(batches):
             column = dict(zip(batch.schema.names, batch.columns, strict=True))
             counts, ids_digests, text_digests, all_ids = [], [], [], []
