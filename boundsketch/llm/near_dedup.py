@@ -12,10 +12,12 @@ No step emits all pairs of a group, and no group meets in one task:
    in a family of copies is the one nearest to the others. Members are compared with leaders only.
 3. Buckets that still hold several components get further leaders, each from what their earlier leaders didn't join.
 4. What is left is settled exactly: members outside their bucket's main component against all members,
-   in blocks of bounded size that any number of tasks share.
+   in large buckets in blocks of bounded size that any number of tasks share.
 
 Before a confirmation, one bit of each coordinate must agree as often as linked sets do but for one case in about ten million,
-and the set sizes must allow the similarity. Band width is the widest at which a pair at the threshold shares no
+and the set sizes must allow the similarity. From step 3 on, the shingles that no other document of the open buckets has are
+counted; they are outside every intersection, so they bound it, and most members of a family that are
+near but not near enough need no comparison. Band width is the widest at which a pair at the threshold shares no
 band in fewer than one case in a million.
 
 Defined cases: null and empty texts have an empty set, form components of their own and are kept; a null
@@ -160,7 +162,23 @@ def may_link(hundredths: int) -> Column:
     """Whether sizes and bits of x and y allow a link."""
     sizes = F.least("x_n", "y_n") * 100 >= F.greatest("x_n", "y_n") * hundredths
     bits = F.bit_count(F.col("x_b1").bitwiseXOR(F.col("y_b1"))) + F.bit_count(F.col("x_b2").bitwiseXOR(F.col("y_b2")))
-    return sizes & (bits <= most_differing_bits(hundredths))
+    common = F.least(F.col("x_n") - F.col("x_own"), F.col("y_n") - F.col("y_own"))
+    return sizes & (common * (100 + hundredths) >= (F.col("x_n") + F.col("y_n")) * hundredths) & (bits <= most_differing_bits(hundredths))
+
+
+def own_shingles(ids: DataFrame, docs: DataFrame, key: str, text: str, size: int) -> DataFrame:
+    """id, own: how many shingles of each document no other one of ``ids`` has."""
+    bodies = docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).join(ids, "id", "left_semi")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_slices(batches, 64):
+            sets = [hashed_set(words_of(b), size) for b in batch.column(1).to_pylist()]
+            who = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), [len(x) for x in sets])
+            what = np.concatenate([*sets, np.empty(0, np.uint64)]).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(who, pa.int64()), pa.array(what, pa.int64())], names=["id", "token"])
+
+    tokens = bodies.mapInArrow(run, "id long, token long").groupBy("token").agg(F.min("id").alias("id"), F.max("id").alias("other"))
+    return tokens.filter("id = other").groupBy("id").agg(F.count("*").alias("own"))
 
 
 def confirm(pairs: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int) -> DataFrame:
@@ -193,6 +211,62 @@ def confirm(pairs: DataFrame, docs: DataFrame, key: str, text: str, size: int, h
     return found.select("x", "y", "x_body", "y_body").mapInArrow(run, "x long, y long").distinct()
 
 
+def block_pairs(crowded: DataFrame, rest: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, on: list[str], block: int) -> DataFrame:
+    """(x, y) for large buckets: blocks of ``rest`` against blocks of all members, by hashed sets.
+
+    A task holds two blocks and counts all their intersections with one matrix product per stretch of shingles, so rows are
+    emitted for similar pairs only; memory is bounded by the blocks.
+    """
+    ids = crowded.select("id").distinct()
+    bodies = docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).join(ids, "id", "left_semi").dropDuplicates(["id"])
+
+    def hash_all(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_slices(batches, 64):
+            sets = [hashed_set(words_of(b), size).tobytes() for b in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["id", "tokens"])
+
+    tokens = cut(bodies.mapInArrow(hash_all, "id long, tokens binary"))
+
+    def dealt(rows: DataFrame, name: str) -> DataFrame:
+        parts = F.ceil(F.col("size") / block)
+        held = rows.join(tokens, "id").withColumn("slot", F.pmod(F.xxhash64("id"), parts))
+        return held.groupBy(*on, "slot").agg(F.collect_list(F.struct("id", "comp", "tokens")).alias(name)).drop("slot")
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_slices(batches, 1):
+            (xs,), (ys,) = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            sets = [[np.frombuffer(r["tokens"], np.uint64) for r in side] for side in (xs, ys)]
+            both = intersections(*sets)
+            n, m = (np.array([len(t) for t in side]) for side in sets)
+            other = np.array([r["comp"] for r in xs])[:, None] != np.array([r["comp"] for r in ys])[None, :]
+            near = other & (100 * both >= hundredths * (n[:, None] + m[None, :] - both))
+            i, j = np.nonzero(near)
+            yield pa.RecordBatch.from_arrays([pa.array([xs[k]["id"] for k in i], pa.int64()), pa.array([ys[k]["id"] for k in j], pa.int64())], names=["x", "y"])
+
+    return dealt(rest, "xs").join(dealt(crowded, "ys"), on).select("xs", "ys").mapInArrow(compare, "x long, y long")
+
+
+def intersections(xs: list[np.ndarray], ys: list[np.ndarray], stretch: int = 4096) -> np.ndarray:
+    """Sizes of all intersections of two lists of sorted sets."""
+    out = np.zeros((len(xs), len(ys)))
+    x_all, y_all = (np.concatenate([*side, np.empty(0, np.uint64)]) for side in (xs, ys))
+    shared = np.intersect1d(x_all, y_all)
+    x_row, y_row = (np.repeat(np.arange(len(side)), [len(t) for t in side]) for side in (xs, ys))
+    x_at, y_at = (np.searchsorted(shared, a) for a in (x_all, y_all))
+    x_in, y_in = (np.append(shared, np.uint64(0))[at] == a for at, a in ((x_at, x_all), (y_at, y_all)))
+    if not len(shared):
+        return out
+    for first in range(0, len(shared), stretch):
+        parts = []
+        for rows, at, held, side in ((x_row, x_at, x_in & (x_at < len(shared)), xs), (y_row, y_at, y_in & (y_at < len(shared)), ys)):
+            here = held & (at >= first) & (at < first + stretch)
+            m = np.zeros((len(side), min(stretch, len(shared) - first)), np.float32)
+            m[rows[here], at[here] - first] = 1
+            parts.append(m)
+        out += parts[0] @ parts[1].T
+    return out
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node and comp (its smallest node) of an undirected graph, by least labels and pointer jumping.
 
@@ -221,13 +295,13 @@ def relabel(members: DataFrame, labels: DataFrame | None) -> DataFrame:
 
 def as_pairs(left: DataFrame, right: DataFrame, on: list[str], hundredths: int) -> DataFrame:
     """Distinct (x, y) of members of different components that share ``on`` and may link."""
-    x = left.select(*on, *(F.col(c).alias(f"x_{c}") for c in ("id", "comp", "n", "b1", "b2")))
-    y = right.select(*on, *(F.col(c).alias(f"y_{c}") for c in ("id", "comp", "n", "b1", "b2")))
+    x = left.select(*on, *(F.col(c).alias(f"x_{c}") for c in ("id", "comp", "n", "b1", "b2", "own")))
+    y = right.select(*on, *(F.col(c).alias(f"y_{c}") for c in ("id", "comp", "n", "b1", "b2", "own")))
     found = x.join(y, on).filter((F.col("x_comp") != F.col("y_comp")) & may_link(hundredths))
     return found.select(F.col("x_id").alias("x"), F.col("y_id").alias("y"))
 
 
-def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 4, block: int = 128) -> DataFrame:
+def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 2, block: int = 128) -> DataFrame:
     """node and comp of the classes (id, n, b1, b2, bands) that are linked with others."""
     banded = classes.select("id", F.posexplode("bands").alias("band", "hash"))
     shared = banded.groupBy("band", "hash").agg(F.count("*").alias("size")).filter("size > 1")
@@ -236,15 +310,18 @@ def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size:
     members = crowd.select("id", "n", "b1", "b2", "crowd", F.explode("buckets").alias("k")).select("id", "n", "b1", "b2", "crowd", F.col("k.band").alias("band"), F.col("k.hash").alias("hash"), F.col("k.size").alias("size"))
     on = ["band", "hash"]
     edges, labels = None, None
-    open_rows = members
+    open_rows = members.withColumn("own", F.lit(0).cast("long"))
     for turn in range(rounds + 1):
         held = cut(relabel(open_rows.drop("comp"), labels)) if turn else relabel(open_rows, None)
-        state = F.struct("id", "comp", "n", "b1", "b2")
+        state = F.struct("id", "comp", "n", "b1", "b2", "own")
         if turn:
             spread = held.groupBy(on).agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select(*on)
             held = cut(held.join(spread, on, "left_semi"))
             if held.isEmpty():
                 break
+            if turn == 1:
+                own = own_shingles(held.select("id").distinct(), docs, key, text, size)
+                held = cut(held.drop("own").join(own, "id", "left").withColumn("own", F.coalesce("own", F.lit(0))))
         if turn < rounds:
             if turn:
                 sizes = held.groupBy(*on, "comp").agg(F.count("*").alias("m"))
@@ -258,10 +335,10 @@ def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size:
         else:
             sizes = held.groupBy(*on, "comp").agg(F.count("*").alias("m"))
             main = sizes.groupBy(on).agg(F.max_by("comp", F.struct("m", -F.col("comp"))).alias("main"))
-            blocks = F.ceil(F.col("size") / block).cast("int")
-            rest = held.join(main, on).filter("comp <> main").withColumn("slot", F.explode(F.sequence(F.lit(0), blocks - 1)))
-            dealt = held.withColumn("slot", F.pmod(F.xxhash64("id"), blocks.cast("long")).cast("int"))
-            pairs = as_pairs(dealt, rest, [*on, "slot"], hundredths)
+            rest = held.join(main, on).filter("comp <> main")
+            few = F.col("size") <= block
+            pairs = as_pairs(held.filter(few), rest.filter(few), on, hundredths)
+            pairs = pairs.union(block_pairs(held.filter(~few), rest.filter(~few), docs, key, text, size, hundredths, on, block))
         pairs = cut(pairs.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"), "x", "y").groupBy("u", "v").agg(F.first("x").alias("x"), F.first("y").alias("y")).select("x", "y"))
         links = cut(confirm(pairs, docs, key, text, size, hundredths))
         edges = links if edges is None else edges.union(links)
@@ -271,7 +348,7 @@ def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size:
     return labels
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, threshold: float = 0.8, rounds: int = 4) -> DataFrame:
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, threshold: float = 0.8, rounds: int = 2) -> DataFrame:
     """key, n_shingles, component_id (smallest key reachable), class_id (smallest key with an equal set) and kept, per row."""
     hundredths = round(threshold * 100)
     rows = sketch(docs, key, text, shingle, hundredths)
