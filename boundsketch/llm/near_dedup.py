@@ -194,7 +194,7 @@ def confirm(pairs: DataFrame, docs: DataFrame, key: str, text: str, size: int, h
             held = known.get(who)
             if held is None:
                 held = known[who] = shingles_of(words_of(column[at].as_py()), size)
-                if len(known) > 32:
+                if len(known) > 8:
                     known.popitem(last=False)
             return held
 

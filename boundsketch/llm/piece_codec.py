@@ -89,7 +89,7 @@ class PieceModel:
 
 
 class PieceCodec:
-    def __init__(self, data: bytes, memo: int = 400_000):
+    def __init__(self, data: bytes, memo: int = 120_000):
         import ahocorasick
 
         self.model = m = PieceModel(data)

@@ -43,12 +43,13 @@ def test_noise_yields_no_rules():
     assert q.learn_list(rows, min_covered=20) == []
 
 
-def test_fit_and_keep(spark, small):
-    docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+def test_fit_and_keep(spark):
+    folder = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
     rules = q.fit(docs, labels)
-    judged = q.judge(docs, rules).join(labels, "doc_id").groupBy("quality").agg(F.avg(F.col("__kept").cast("double")).alias("kept")).collect()
-    kept = {r["quality"]: r["kept"] for r in judged}
-    assert kept[0] < 0.4 < 0.8 < kept[1]
+    judged = q.judge(docs, rules).join(labels, "doc_id").groupBy("quality").agg(F.avg((F.col("__rule") > 0).cast("double")).alias("rejected")).collect()
+    rejected = {r["quality"]: r["rejected"] for r in judged}
+    assert rejected[0] > 0.7 and rejected[1] < 0.02
     assert q.keep_good(docs, rules).columns == docs.columns
 
 
