@@ -89,7 +89,7 @@ class PieceModel:
 
 
 class PieceCodec:
-    def __init__(self, data: bytes, memo: int = 120_000):
+    def __init__(self, data: bytes, memo: int = 300_000):
         import ahocorasick
 
         self.model = m = PieceModel(data)
@@ -110,11 +110,11 @@ class PieceCodec:
             raise ValueError("pieces that hold a space mark after another character are not supported")
         self.cuts_lines = "\n" not in spanned
         line = "\n" if self.cuts_lines else ""
-        self.stretches = re.compile(f"{MARK}+[^{MARK}{line}]*|[^{MARK}{line}]+" + "|\n" * self.cuts_lines).findall
+        self.stretches = re.compile(f" +[^ {line}]*|[^ {line}]+" + "|\n" * self.cuts_lines).findall
         self.pair_fits: dict[tuple[str, str], bool] = {}
         #: Two generations of known stretches; the older one goes when the newer is full.
-        self.memo: dict[str, tuple[int, ...]] = {}
-        self.older: dict[str, tuple[int, ...]] = {}
+        self.memo: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.surface = ["" if kind in (CONTROL, BYTE) else m.unknown_surface if kind == UNKNOWN else p.replace(MARK, " ") for p, _, kind in m.pieces]
         self.byte_of = {i: b for b, i in self.byte_id.items()}
         self.silent = {i for i, (_, _, kind) in enumerate(m.pieces) if kind == CONTROL}
@@ -171,10 +171,11 @@ class PieceCodec:
             last = taken[-1] if taken else None
         return taken
 
-    def ids_of(self, stretch: str) -> tuple[int, ...]:
-        ids: list[int] = []
+    def ids_of(self, stretch: str) -> bytes:
+        """The ids of a stretch, four bytes each; packed, so that a memo of many stretches stays small."""
+        ids = array("I")
         unknown_before = False
-        for piece in self.split(stretch):
+        for piece in self.split(stretch.replace(" ", MARK)):
             known = self.rank.get(piece)
             if known:
                 ids.append(known[1])
@@ -183,23 +184,25 @@ class PieceCodec:
             elif not unknown_before:
                 ids.append(self.model.unknown)
             unknown_before = not known
-        return tuple(ids)
+        return ids.tobytes()
 
     def encode(self, text: str | None) -> array:
         ids = array("I", [self.model.begin])
         if text:
-            marked = text.replace(" ", MARK)
-            memo, extend = self.memo, ids.extend
-            for stretch in self.stretches(MARK + marked if self.model.dummy_prefix else marked):
+            if MARK in text:  # the mark itself means a space
+                text = text.replace(MARK, " ")
+            memo, packed = self.memo, bytearray()
+            for stretch in self.stretches(" " + text if self.model.dummy_prefix else text):
                 part = memo.get(stretch)
                 if part is None:
                     part = self.older.get(stretch) or self.ids_of(stretch)
-                    if len(stretch) <= 64:
+                    if len(stretch) <= 24:
                         if len(memo) >= self.memo_size:
                             self.older, self.memo = memo, {}
                             memo = self.memo
                         memo[stretch] = part
-                extend(part)
+                packed += part
+            ids.frombytes(packed)
         ids.append(self.model.end)
         return ids
 
