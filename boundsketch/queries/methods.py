@@ -541,6 +541,8 @@ def m31(spark, sf_dir):
     return catalog.amortised(catalog.usage(spark, workloads.ALL))
 
 
+QUERIES["c12_amortised_scans"], ORACLES["c12_amortised_scans"] = m31, ORACLES["m31_amortised"]
+
 SHARING = f"SELECT t.min_queries, count(*) FILTER (p.n >= t.min_queries) AS inputs FROM (SELECT input, count(DISTINCT query) AS n FROM {USAGE} GROUP BY input) p, (VALUES (2), (10), (20), (30)) AS t(min_queries) GROUP BY t.min_queries"
 
 

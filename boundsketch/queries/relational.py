@@ -7,6 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import udfs
 from ..operators import locate, relational, sketch
 from ..operators import scheme as schemes
 from ..sources import readers, sinks
@@ -227,6 +228,29 @@ def scheme_pack(spark, sf_dir):
     return p.select("event_type", F.size("buckets").cast("long").alias("buckets"), F.aggregate("buckets", F.lit(0).cast("long"), lambda a, b: a + b["population"]).alias("rows"))
 
 
+# User-defined functions
+
+
+@add("udf_bucket_search", "SELECT CASE WHEN l_quantity BETWEEN 1 AND 10 THEN 1 WHEN l_quantity BETWEEN 15 AND 30 THEN 2 WHEN l_quantity BETWEEN 31 AND 40 THEN 3 ELSE 0 END::BIGINT AS bucket, count(*) AS n FROM lineitem GROUP BY 1")
+def udf_search(spark, sf_dir):
+    find = udfs.bucket_search([1, 15, 31], [10, 30, 40])
+    return T(spark, sf_dir, "lineitem").groupBy(F.coalesce(find(F.col("l_quantity")), F.lit(0)).cast("long").alias("bucket")).agg(F.count("*").alias("n"))
+
+
+@add("udaf_bootstrap", "SELECT event_type, true AS near FROM events GROUP BY event_type")
+def udaf_bootstrap(spark, sf_dir):
+    e = methods.events(spark, sf_dir)
+    boot = e.groupBy("event_type").agg(udfs.bootstrap_error()(F.col("v")).alias("b"))
+    plain = e.groupBy("event_type").agg((F.stddev("v") / F.sqrt(F.count("v"))).alias("s"))
+    return boot.join(plain, "event_type").select("event_type", (F.abs(F.col("b") / F.col("s") - 1) < 0.35).alias("near"))
+
+
+@add("udtf_explode_scheme", "SELECT bucket_id, cell::BIGINT AS cell FROM (VALUES (1, 0), (1, 1), (1, 2), (2, 3)) AS t(bucket_id, cell)")
+def udtf_cells(spark, sf_dir):
+    spark.udtf.register("boundsketch_cells", udfs.ExplodeScheme)
+    return spark.sql("SELECT c.bucket_id, c.cell FROM VALUES (1, 2.0D, 25.0D), (2, 31.0D, 39.0D) AS s(b, lo, hi), LATERAL boundsketch_cells(s.b, s.lo, s.hi, 10.0D) AS c")
+
+
 # Streaming, run over arriving files to the end
 
 
