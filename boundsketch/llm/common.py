@@ -37,6 +37,17 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def settle(df: DataFrame) -> DataFrame:
+    """``cut`` without the planner's size estimate, for loops of joins.
+
+    A checkpoint keeps the estimate of what it replaces; in a loop such estimates multiply from round to round
+    until planning itself takes for ever. The rows are wrapped anew inside the JVM.
+    """
+    held = cut(df)
+    spark = df.sparkSession
+    return DataFrame(spark._jsparkSession.createDataFrame(held._jdf.toJavaRDD(), held._jdf.schema()), spark)
+
+
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
     """Evaluate ``value`` once and hand it to ``body``; keeps lambdas from re-evaluating it."""
     return F.element_at(F.transform(F.array(value), body), 1)

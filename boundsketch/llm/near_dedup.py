@@ -10,12 +10,12 @@ No step emits all pairs of a group, and no group meets in one task:
 1. Documents with equal sets form a class, found by a digest; from here on one document stands for each class.
 2. In each bucket of equal bands a leader is chosen, the member with the most neighbours over all its buckets, which
    in a family of copies is the one nearest to the others. Members are compared with leaders only.
-3. Buckets that still hold several components get further leaders, each from what their earlier leaders didn't join.
+3. Buckets that still hold several components get further leaders (``rounds`` beyond 1), each from what their earlier leaders didn't join.
 4. What is left is settled exactly: members outside their bucket's main component against all members,
    in large buckets in blocks of bounded size that any number of tasks share.
 
 Before a confirmation, one bit of each coordinate must agree as often as linked sets do but for one case in about ten million,
-and the set sizes must allow the similarity. From step 3 on, the shingles that no other document of the open buckets has are
+and the set sizes must allow the similarity. After step 2, the shingles that no other document of the open buckets has are
 counted; they are outside every intersection, so they bound it, and most members of a family that are
 near but not near enough need no comparison. Band width is the widest at which a pair at the threshold shares no
 band in fewer than one case in a million.
@@ -39,7 +39,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, small_slices, text_of
+from .common import cut, settle, small_slices, text_of
 
 COORDINATES = 120
 
@@ -272,11 +272,11 @@ def components(edges: DataFrame) -> DataFrame:
 
     Sums over neighbours are made before the shuffle; joins have the labels, unique by node, on one side.
     """
-    both = cut(edges.select(F.col("x").alias("a"), F.col("y").alias("b")).union(edges.select("y", "x")).filter("a <> b").distinct())
+    both = settle(edges.select(F.col("x").alias("a"), F.col("y").alias("b")).union(edges.select("y", "x")).filter("a <> b").distinct())
     labels = both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("comp"))
     before = None
     while True:
-        labels = cut(labels)
+        labels = settle(labels)
         total = labels.agg(F.sum(F.col("comp").cast("decimal(38,0)"))).first()[0]
         if total == before:
             return labels
@@ -287,6 +287,17 @@ def components(edges: DataFrame) -> DataFrame:
         labels = lower.join(jump, lower.comp == jump.j_node, "left").select("node", F.least("comp", "j_comp").alias("comp"))
 
 
+def join_components(labels: DataFrame, links: DataFrame) -> DataFrame:
+    """Labels after further links, by the graph of the components that they join; mostly a small one."""
+    by = lambda end: labels.select(F.col("node").alias(end), F.col("comp").alias(f"{end}_comp"))
+    ends = links.join(by("x"), "x", "left").join(by("y"), "y", "left")
+    ends = cut(ends.select("x", "y", F.coalesce("x_comp", "x").alias("a"), F.coalesce("y_comp", "y").alias("b")))
+    merged = components(ends.select(F.col("a").alias("x"), F.col("b").alias("y"))).select(F.col("node").alias("old"), F.col("comp").alias("new"))
+    fresh = ends.select(F.explode(F.array(F.struct(F.col("x").alias("node"), F.col("a").alias("comp")), F.struct(F.col("y").alias("node"), F.col("b").alias("comp")))).alias("e")).select("e.*")
+    known = labels.union(fresh).distinct()
+    return settle(known.join(merged, known.comp == merged.old, "left").select("node", F.coalesce("new", "comp").alias("comp")))
+
+
 def relabel(members: DataFrame, labels: DataFrame | None) -> DataFrame:
     if labels is None:
         return members.withColumn("comp", F.col("id"))
@@ -301,7 +312,7 @@ def as_pairs(left: DataFrame, right: DataFrame, on: list[str], hundredths: int)
     return found.select(F.col("x_id").alias("x"), F.col("y_id").alias("y"))
 
 
-def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 2, block: int = 128) -> DataFrame:
+def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 1, block: int = 128) -> DataFrame:
     """node and comp of the classes (id, n, b1, b2, bands) that are linked with others."""
     banded = classes.select("id", F.posexplode("bands").alias("band", "hash"))
     shared = banded.groupBy("band", "hash").agg(F.count("*").alias("size")).filter("size > 1")
@@ -309,7 +320,7 @@ def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size:
     crowd = cut(crowd.join(classes.drop("bands"), "id"))
     members = crowd.select("id", "n", "b1", "b2", "crowd", F.explode("buckets").alias("k")).select("id", "n", "b1", "b2", "crowd", F.col("k.band").alias("band"), F.col("k.hash").alias("hash"), F.col("k.size").alias("size"))
     on = ["band", "hash"]
-    edges, labels = None, None
+    labels = None
     open_rows = members.withColumn("own", F.lit(0).cast("long"))
     for turn in range(rounds + 1):
         held = cut(relabel(open_rows.drop("comp"), labels)) if turn else relabel(open_rows, None)
@@ -341,14 +352,12 @@ def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size:
             pairs = pairs.union(block_pairs(held.filter(~few), rest.filter(~few), docs, key, text, size, hundredths, on, block))
         pairs = cut(pairs.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"), "x", "y").groupBy("u", "v").agg(F.first("x").alias("x"), F.first("y").alias("y")).select("x", "y"))
         links = cut(confirm(pairs, docs, key, text, size, hundredths))
-        edges = links if edges is None else edges.union(links)
-        if not links.isEmpty() or labels is None:
-            labels = components(edges)
+        labels = components(links) if labels is None else labels if links.isEmpty() else join_components(labels, links)
         open_rows = held
     return labels
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, threshold: float = 0.8, rounds: int = 2) -> DataFrame:
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, threshold: float = 0.8, rounds: int = 1) -> DataFrame:
     """key, n_shingles, component_id (smallest key reachable), class_id (smallest key with an equal set) and kept, per row."""
     hundredths = round(threshold * 100)
     rows = sketch(docs, key, text, shingle, hundredths)
