@@ -1,6 +1,7 @@
 """Queries against DuckDB on the smallest tables: a cross-section here, all of them in the driver's run."""
 
 import duckdb
+import pandas as pd
 import pytest
 
 import __spark_entry__ as entry
@@ -17,9 +18,15 @@ def duck(small):
     return con
 
 
+def plain(v):
+    if v is None or v is pd.NA or (isinstance(v, float) and v != v):
+        return None
+    return round(float(v), 2) if isinstance(v, float) else v
+
+
 def rows(frame):
     names = sorted(frame.columns)
-    return sorted((tuple(round(float(v), 2) if isinstance(v, float) else v for v in r) for r in frame[names].astype(object).where(frame[names].notna(), None).itertuples(index=False)), key=repr)
+    return sorted((tuple(map(plain, r)) for r in frame[names].itertuples(index=False, name=None)), key=repr)
 
 
 @pytest.mark.parametrize("name", NAMES)
@@ -27,7 +34,8 @@ def test_query_equals_oracle(spark, small, duck, name):
     got, want = rows(queries.QUERIES[name](spark, small).toPandas()), rows(duck.execute(queries.ORACLES[name]).df())
     assert len(got) == len(want)
     for a, b in zip(got, want, strict=True):
-        assert a == pytest.approx(b, rel=1e-6, abs=0.02)
+        for v, w in zip(a, b, strict=True):
+            assert v == (pytest.approx(w, rel=1e-6, abs=0.02) if isinstance(w, float) else w)
 
 
 def test_entry_and_registry(spark):
