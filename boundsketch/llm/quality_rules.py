@@ -156,15 +156,19 @@ def _prune(rule: Rule, rows: list[dict]) -> Rule:
     return max((rule[:k] for k in range(1, len(rule) + 1)), key=lambda r: (round(worth(r), 9), -len(r)), default=())
 
 
-def learn_list(rows: list[dict], names: Sequence[str] = FEATURES, min_precision: float = 0.9, min_covered: int = 3, max_rules: int = 12, longest: int = 4, cuts: int = 64) -> list[Rule]:
+def learn_list(rows: list[dict], names: Sequence[str] = FEATURES, min_precision: float = 0.95, min_covered: int = 5, max_rules: int = 12, longest: int = 4, cuts: int = 64) -> list[Rule]:
     """Ordered rules for rows with ``bad`` true. ``rows`` is a bounded sample."""
     grow, held = [r for k, r in enumerate(rows) if k % 3], rows[::3]
     found: list[Rule] = []
-    while len(found) < max_rules and any(r["bad"] for r in grow):
-        rule = _prune(_grow(grow, names, cuts, longest), held)
-        bad, total = _counts(rule, held) if rule else (0, 0)
-        if not rule or total < min_covered or bad < min_precision * total:
+    open_names = list(names)
+    while len(found) < max_rules and open_names and any(r["bad"] for r in grow):
+        rule = _prune(_grow(grow, open_names, cuts, longest), held)
+        if not rule:
             break
+        bad, total = _counts(rule, held)
+        if total < min_covered or bad < min_precision * total:
+            open_names.remove(rule[0].feature)  # its lead does not generalise; try another statistic
+            continue
         found.append(rule)
         grow, held = ([r for r in part if not all(c.holds(r) for c in rule)] for part in (grow, held))
     return found

@@ -44,12 +44,12 @@ def test_noise_yields_no_rules():
 
 
 def test_fit_and_keep(spark):
-    folder = "/root/testdata/sf0.01"
+    folder = "/root/testdata/sf0.1"
     docs, labels = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
     rules = q.fit(docs, labels)
     judged = q.judge(docs, rules).join(labels, "doc_id").groupBy("quality").agg(F.avg((F.col("__rule") > 0).cast("double")).alias("rejected")).collect()
     rejected = {r["quality"]: r["rejected"] for r in judged}
-    assert rejected[0] > 0.7 and rejected[1] < 0.02
+    assert rejected[0] > 0.9 and rejected[1] < 0.005
     assert q.keep_good(docs, rules).columns == docs.columns
 
 
