@@ -6,8 +6,8 @@ chi-squared of the character counts, runs above and below the middle of the alph
 combines their p-values.
 
 Noise has uniform p-values, structure gathers near 0. For each encoding and length class, counted over the
-whole corpus, the share of noise is estimated from the p-values above one half, and the lowest threshold is
-taken at which structured strings make up at most ``rate`` of what is accepted. The table of counts has at most
+whole corpus (small classes of an encoding together), the share of noise is estimated from the p-values above one half, and the lowest
+threshold of 0.01 and more is taken at which structured strings make up at most ``rate`` of what is accepted, beyond what chance explains. The table of counts has at most
 (encodings x length classes) rows; candidates themselves are written once to the shared folder.
 
 All of it is column expressions. Offsets are code points, end exclusive.
@@ -32,6 +32,8 @@ ACCESS = r"AKIA[A-Z0-9]{12,}"
 HEX = r"[0-9a-f]{32,}"
 CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
 LONGEST_TESTED = 512
+#: The lowest limit: one noise string in a hundred is below it. Length classes with fewer strings are counted together.
+FLOOR, POOLED = 0.01, 100
 
 LOWER_HEX, UPPER_HEX = "0123456789abcdef", "0123456789ABCDEF"
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
@@ -184,24 +186,37 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     return cut(docs.select(F.col(key), plain_spans(body).alias("plain"), candidates(body).alias("candidates")))
 
 
+def lowest_limit(bins: list[int], steps: int, rate: float) -> float:
+    """The lowest of all limits at which structured strings are at most ``rate`` of what is accepted, but for chance.
+
+    ``bins`` counts p-values: below 0.01, the rest of the first step, then one step each. Noise is twice the count
+    above one half; chance is what pure noise exceeds in one case of twenty.
+    """
+    above, noise = 0, sum(bins[steps // 2 + 1 :])
+    best = 0.5
+    for k in range(len(bins) - 1, 0, -1):
+        above += bins[k]
+        limit = max(FLOOR, (k - 1) / steps)
+        if limit < 0.5 and above - 2 * noise * (1 - limit) <= rate * above + 1.645 * math.sqrt(above * (1 - 2 * limit)):
+            best = limit
+    return best
+
+
 def thresholds(scanned: DataFrame, rate: float = 0.05, steps: int = 20) -> dict[tuple[int, int], float]:
-    """The least p-value to accept, by encoding and length class; counts cover all candidates."""
-    each = scanned.select(F.explode("candidates").alias("c")).select("c.enc", "c.len_class", F.least(F.lit(steps - 1), F.floor(F.col("c.p") * steps)).cast("int").alias("bin"))
+    """The least p-value to accept, by encoding and length class; counts cover all candidates.
+
+    Classes of one encoding with fewer than ``POOLED`` strings are counted together.
+    """
+    step = F.least(F.lit(steps - 1), F.floor(F.col("c.p") * steps)) + 1
+    each = scanned.select(F.explode("candidates").alias("c")).select("c.enc", "c.len_class", F.when(F.col("c.p") < FLOOR, 0).otherwise(step).cast("int").alias("bin"))
     tally: dict[tuple[int, int], list[int]] = {}
-    for r in each.groupBy("enc", "len_class", "bin").count().collect():  # at most encodings x length classes x steps rows
-        tally.setdefault((r["enc"], r["len_class"]), [0] * steps)[r["bin"]] += r["count"]
-    out = {}
-    for stratum, bins in tally.items():
-        noise_per_bin = sum(bins[steps // 2 :]) / (steps - steps // 2)
-        best = steps // 2
-        for first in range(steps // 2, -1, -1):
-            accepted = sum(bins[first:])
-            if accepted and max(0.0, accepted - noise_per_bin * (steps - first)) <= rate * accepted:
-                best = first
-            else:
-                break
-        out[stratum] = max(best, 0.2 if best == 0 else best) / steps if noise_per_bin else 2.0
-    return out
+    for r in each.groupBy("enc", "len_class", "bin").count().collect():  # at most encodings x length classes x (steps + 1) rows
+        tally.setdefault((r["enc"], r["len_class"]), [0] * (steps + 1))[r["bin"]] += r["count"]
+    pools: dict[int, list[int]] = {}
+    for (enc, _), bins in tally.items():
+        if sum(bins) < POOLED:
+            pools[enc] = [x + y for x, y in zip(pools.get(enc, [0] * (steps + 1)), bins, strict=True)]
+    return {(enc, size): lowest_limit(bins if sum(bins) >= POOLED else pools[enc], steps, rate) for (enc, size), bins in tally.items()}
 
 
 def accepted(found: Column, limits: dict[tuple[int, int], float]) -> Column:
