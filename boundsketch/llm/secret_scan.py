@@ -1,6 +1,7 @@
 """Secret scans: plain patterns, and a randomness test battery for strings of unknown form.
 
-Plain kinds are found by pattern. Every long run of encoding characters is also a candidate: its encoding is
+Plain kinds are found by pattern. Every long run of encoding characters is also a candidate, and so are its parts between
+separators (a path or a name may stand before the value); '=' ends a run unless it pads it. The encoding is
 inferred from the characters in it, and three tests ask whether it could be uniform noise over that alphabet:
 chi-squared of the character counts, runs above and below the middle of the alphabet, and the lag-one serial correlation. Fisher's method
 combines their p-values.
@@ -30,7 +31,13 @@ KINDS = ("assign", "access", "hex", "random")
 ASSIGN = r"""(?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]{12,}"
 HEX = r"[0-9a-f]{32,}"
-CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
+#: A run of encoding characters; '=' belongs to it as padding at the end of a run only.
+CANDIDATE = r"[A-Za-z0-9+/_-]{16,}(?:=+(?![A-Za-z0-9+/_=-]))?"
+#: The shortest string that is tested, with padding. A run is tested whole and in the parts that these separate.
+SHORTEST = 20
+#: Strings without a digit are tested if they are letters of both cases; those of one case are words far more often than keys.
+TESTABLE = r"[0-9].*[A-Za-z]|[A-Za-z].*[0-9]|^(?=[a-z]*[A-Z])(?=[A-Z]*[a-z])[A-Za-z]+=*$"
+PARTS = (r"[A-Za-z0-9+/=]{16,}", r"[A-Za-z0-9+_=-]{16,}", r"[A-Za-z0-9]{16,}=*")
 LONGEST_TESTED = 512
 #: The lowest limit: one noise string in a hundred is below it. Length classes with fewer strings are counted together.
 FLOOR, POOLED = 0.01, 100
@@ -44,6 +51,7 @@ ENCODINGS = (
     ("hex", "^[0-9a-f]+$", LOWER_HEX),
     ("upper_hex", "^[0-9A-F]+$", UPPER_HEX),
     ("base32", "^[A-Z2-7]+=*$", BASE32),
+    ("letters", "^[A-Za-z]+$", ALNUM[:52]),
     ("alnum", "^[A-Za-z0-9]+$", ALNUM),
     ("base64", "^[A-Za-z0-9+/]+=*$", ALNUM + "+/"),
     ("base64url", "^[A-Za-z0-9_-]+=*$", ALNUM + "-_"),
@@ -165,10 +173,17 @@ def encoding_of(body: Column) -> Column:
 
 
 def candidates(text: Column) -> Column:
-    """array<struct<s, e, enc, len_class, p>>. Strings beyond LONGEST_TESTED characters are tested on evenly spaced characters."""
+    """array<array<struct<s, e, enc, len_class, p>>>: by run, the whole and its parts. Strings beyond LONGEST_TESTED characters are tested on evenly spaced characters."""
     alphabets = F.array(*(F.lit(a) for _, _, a in ENCODINGS))
-    needed = F.filter(located(text, CANDIDATE), lambda x: F.rlike(x["hit"], F.lit("[0-9]")) & F.rlike(x["hit"], F.lit("[A-Za-z]")))
-    known = F.filter(F.transform(needed, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.rtrim(x["hit"], F.lit("=")).alias("body"), encoding_of(x["hit"]).alias("enc"))), lambda x: x["enc"].isNotNull() & (F.char_length(x["body"]) >= 16))
+
+    def pieces(x: Column) -> Column:
+        """The run and the parts of it; the same part counts once."""
+        parts = (F.transform(located(x["hit"], p), lambda y: F.struct((x["s"] + y["s"]).alias("s"), (x["s"] + y["e"]).alias("e"), y["hit"].alias("hit"))) for p in PARTS)
+        return F.when(F.rlike(x["hit"], F.lit("[/_+-]")), F.array_distinct(F.concat(F.array(x), *parts))).otherwise(F.array(x))
+
+    def known(found: Column) -> Column:
+        sized = F.filter(found, lambda x: (F.char_length(x["hit"]) >= SHORTEST) & F.rlike(x["hit"], F.lit(TESTABLE)))
+        return F.filter(F.transform(sized, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.rtrim(x["hit"], F.lit("=")).alias("body"), encoding_of(x["hit"]).alias("enc"))), lambda x: x["enc"].isNotNull() & (F.char_length(x["body"]) >= 16))
 
     def tested(x: Column) -> Column:
         size = F.char_length(x["body"])
@@ -177,7 +192,8 @@ def candidates(text: Column) -> Column:
         p = let(body, lambda b: battery(b, F.get(alphabets, x["enc"])))
         return F.struct(x["s"].alias("s"), x["e"].alias("e"), x["enc"].alias("enc"), F.floor(F.log2(size) * 2).cast("int").alias("len_class"), p.alias("p"))
 
-    return F.transform(known, tested)
+    runs = F.transform(F.filter(located(text, CANDIDATE), lambda x: F.char_length(x["hit"]) >= SHORTEST), lambda x: F.transform(known(pieces(x)), tested))
+    return F.filter(runs, lambda r: F.size(r) > 0)
 
 
 def scan(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -208,7 +224,7 @@ def thresholds(scanned: DataFrame, rate: float = 0.05, steps: int = 20) -> dict[
     Classes of one encoding with fewer than ``POOLED`` strings are counted together.
     """
     step = F.least(F.lit(steps - 1), F.floor(F.col("c.p") * steps)) + 1
-    each = scanned.select(F.explode("candidates").alias("c")).select("c.enc", "c.len_class", F.when(F.col("c.p") < FLOOR, 0).otherwise(step).cast("int").alias("bin"))
+    each = scanned.select(F.explode(F.flatten("candidates")).alias("c")).select("c.enc", "c.len_class", F.when(F.col("c.p") < FLOOR, 0).otherwise(step).cast("int").alias("bin"))
     tally: dict[tuple[int, int], list[int]] = {}
     for r in each.groupBy("enc", "len_class", "bin").count().collect():  # at most encodings x length classes x (steps + 1) rows
         tally.setdefault((r["enc"], r["len_class"]), [0] * (steps + 1))[r["bin"]] += r["count"]
@@ -220,10 +236,26 @@ def thresholds(scanned: DataFrame, rate: float = 0.05, steps: int = 20) -> dict[
 
 
 def accepted(found: Column, limits: dict[tuple[int, int], float]) -> Column:
+    """array<struct<s, e>> of the strings that pass; those of one run that overlap are one."""
     if not limits:
-        return F.filter(found, lambda x: F.lit(False))
+        return F.array().cast("array<struct<s:int,e:int>>")
     table = F.create_map(*(v for (enc, size), p in sorted(limits.items()) for v in (F.lit(enc * 1000 + size), F.lit(float(p)))))
-    return F.filter(found, lambda x: x["p"] >= F.coalesce(F.try_element_at(table, x["enc"] * 1000 + x["len_class"]), F.lit(2.0)))
+
+    def merged(run: Column) -> Column:
+        passed = F.filter(run, lambda x: x["p"] >= F.coalesce(F.try_element_at(table, x["enc"] * 1000 + x["len_class"]), F.lit(2.0)))
+        spans = F.array_sort(F.transform(passed, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"))))
+
+        def step(a: Column, x: Column) -> Column:
+            apart = F.struct(F.array_append(a["out"], a["last"]).alias("out"), x.alias("last"))
+            return F.when(x["s"] >= a["last"]["e"], apart).otherwise(F.struct(a["out"].alias("out"), F.struct(a["last"]["s"].alias("s"), F.greatest(a["last"]["e"], x["e"]).alias("e")).alias("last")))
+
+        def joined(v: Column) -> Column:
+            zero = F.struct(F.array().cast("array<struct<s:int,e:int>>").alias("out"), F.element_at(v, 1).alias("last"))
+            return F.aggregate(F.slice(v, F.lit(2), F.size(v)), zero, step, lambda a: F.array_append(a["out"], a["last"]))
+
+        return let(spans, lambda v: F.when(F.size(v) <= 1, v).otherwise(joined(v)))
+
+    return F.flatten(F.transform(found, merged))
 
 
 def all_spans(plain: Column, found: Column, limits: dict[tuple[int, int], float]) -> Column:

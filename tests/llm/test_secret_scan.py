@@ -80,3 +80,17 @@ def test_structure_raises_the_limit(spark):
     limits = limits_of(spark, {(0, 9): mixed, (0, 3): [0.3], **few})
     assert 0.15 <= limits[0, 9] <= 0.5 and limits[0, 3] == 0.01
     assert all(limits[k] >= 0.15 for k in few)
+
+
+def test_values_behind_names_and_paths(spark):
+    r = random.Random(9)
+    key = lambda n, k=string.ascii_letters + string.digits: "".join(r.choice(k) for _ in range(n))
+    values = [key(40), key(32), key(30), key(40, string.ascii_letters), key(36, string.ascii_letters + string.digits + "+/")]
+    before = ["AWS_ACCESS_NAME=", "sig=", "path/to_it/", "", "some_other_name_"]
+    texts = [f"x {b}{v} y" for b, v in zip(before, values, strict=True)] + [f"q {key(43)}= z", "see path/to_the/configuration-of-the-service/and_more=than-this-here now", "uncharacteristically geschwindigkeitsbegrenzungen"]
+    rows = s.scan_secrets(frame(spark, texts)).orderBy("doc_id").collect()
+    for row, b, v in zip(rows, before, values, strict=False):
+        (a, e), start = list(map(int, row["spans"].removeprefix("random:").split(":"))), 2 + len(b)
+        assert a <= start and e == start + len(v), row
+    assert rows[5]["spans"] == "random:2:46" and rows[6]["spans"] == rows[7]["spans"] == ""
+    assert s.redact(frame(spark, texts[:2])).orderBy("doc_id").first()["text"] == "x AWS_ACCESS_NAME=[SECRET] y"
