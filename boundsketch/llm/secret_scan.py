@@ -38,7 +38,8 @@ SHORTEST = 20
 #: Strings without a digit are tested if they are letters of both cases; those of one case are words far more often than keys.
 TESTABLE = r"[0-9].*[A-Za-z]|[A-Za-z].*[0-9]|^(?=[a-z]*[A-Z])(?=[A-Z]*[a-z])[A-Za-z]+=*$"
 PARTS = (r"[A-Za-z0-9+/=]{16,}", r"[A-Za-z0-9+_=-]{16,}", r"[A-Za-z0-9]{16,}=*")
-LONGEST_TESTED = 512
+#: Characters in one array; longer strings are summed over such blocks, neighbours across their borders included.
+BLOCK = 512
 #: The lowest limit: one noise string in a hundred is below it. Length classes with fewer strings are counted together.
 FLOOR, POOLED = 0.01, 100
 
@@ -131,36 +132,48 @@ def _clip(p: Column) -> Column:
 
 
 def battery(body: Column, alphabet: Column) -> Column:
-    """Fisher's combination of the three p-values under uniform noise over ``alphabet``."""
+    """Fisher's combination of the three p-values under uniform noise over ``alphabet``, over all characters."""
     n, k = F.char_length(body).cast("double"), F.char_length(alphabet).cast("double")
 
-    def tests(values: Column) -> Column:
-        def moments(mean: Column) -> Column:
-            centred = F.transform(values, lambda v: v - mean)
-
-            def serial(c: Column) -> Column:
-                total = F.aggregate(c, F.lit(0.0), lambda a, x: a + x * x)
-                lagged = F.aggregate(F.zip_with(F.slice(c, F.lit(1), F.size(c) - 1), F.slice(c, F.lit(2), F.size(c) - 1), lambda a, b: a * b), F.lit(0.0), lambda a, x: a + x)
-                return F.coalesce(F.try_divide(lagged, total), F.lit(1.0))
-
-            return let(centred, serial)
-
-        squares = F.aggregate(F.transform(F.array_distinct(values), lambda v: F.size(F.filter(values, lambda x: x == v)).cast("double")), F.lit(0.0), lambda a, c: a + c * c)
-        chi = squares * k / n - n
+    def chars(text: Column) -> Column:
+        return F.filter(F.split(text, ""), lambda c: c != "")
+
+    def add(a: Column, v: Column) -> Column:
+        turned = (a["before"] >= k / 2) != (v >= k / 2)
+        return F.struct(
+            F.coalesce(a["first"], v).alias("first"),
+            v.alias("before"),
+            (a["total"] + v).alias("total"),
+            (a["squares"] + v * v).alias("squares"),
+            (a["lagged"] + F.coalesce(a["before"] * v, F.lit(0.0))).alias("lagged"),
+            (a["high"] + F.when(v >= k / 2, 1.0).otherwise(0.0)).alias("high"),
+            (a["changes"] + F.when(turned, 1.0).otherwise(0.0)).alias("changes"),
+        )
+
+    def tests(a: Column) -> Column:
+        counts = F.transform(chars(alphabet), lambda c: n - F.char_length(F.replace(body, c, F.lit(""))))
+        chi = F.aggregate(counts, F.lit(0.0), lambda t, c: t + c * c) * k / n - n
         z_chi = (chi - (k - 1)) / F.sqrt(2 * (k - 1) * (n - 1) / n)
-        high = F.size(F.filter(values, lambda v: v >= k / 2)).cast("double")
-        low = n - high
-        changes = F.size(F.filter(F.zip_with(F.slice(values, F.lit(1), F.size(values) - 1), F.slice(values, F.lit(2), F.size(values) - 1), lambda a, b: (a >= k / 2) != (b >= k / 2)), lambda x: x)).cast("double")
+        high, low = a["high"], n - a["high"]
         expected = 2 * high * low / n + 1
         spread = F.sqrt(2 * high * low * (2 * high * low - n) / (n * n * (n - 1)))
-        z_runs = F.when(spread > 0, (changes + 1 - expected) / spread).otherwise(F.lit(8.0))
-        mean = F.aggregate(values, F.lit(0.0), lambda a, x: a + x) / n
-        z_serial = (let(mean, moments) + 1 / n) * F.sqrt(n)
+        z_runs = F.when(spread > 0, (a["changes"] + 1 - expected) / spread).otherwise(F.lit(8.0))
+        mean = a["total"] / n
+        centred = a["squares"] - n * mean * mean
+        lagged = a["lagged"] - mean * (2 * a["total"] - a["first"] - a["before"]) + (n - 1) * mean * mean
+        serial = F.when(centred > 1e-6, lagged / centred).otherwise(F.lit(1.0))
+        z_serial = (serial + 1 / n) * F.sqrt(n)
         p_chi, p_runs, p_serial = normal_tail(z_chi), 2 * normal_tail(F.abs(z_runs)), 2 * normal_tail(F.abs(z_serial))
         half = -(F.log(_clip(p_chi)) + F.log(_clip(p_runs)) + F.log(_clip(p_serial)))
         return let(half, lambda h: F.exp(-h) * (1 + h + h * h / 2))
 
-    return let(F.transform(F.filter(F.split(body, ""), lambda c: c != ""), lambda c: (F.instr(alphabet, c) - 1).cast("double")), tests)
+    def over(a: Column, block: Column) -> Column:
+        return F.aggregate(F.transform(chars(block), lambda c: (F.instr(alphabet, c) - 1).cast("double")), a, add)
+
+    nothing, nought = F.lit(None).cast("double"), F.lit(0.0)
+    zero = F.struct(nothing.alias("first"), nothing.alias("before"), *(nought.alias(x) for x in ("total", "squares", "lagged", "high", "changes")))
+    blocks = F.regexp_extract_all(body, F.lit(f".{{1,{BLOCK}}}"), F.lit(0))
+    return let(F.aggregate(blocks, zero, over), tests)
 
 
 def encoding_of(body: Column) -> Column:
@@ -173,7 +186,7 @@ def encoding_of(body: Column) -> Column:
 
 
 def candidates(text: Column) -> Column:
-    """array<array<struct<s, e, enc, len_class, p>>>: by run, the whole and its parts. Strings beyond LONGEST_TESTED characters are tested on evenly spaced characters."""
+    """array<array<struct<s, e, enc, len_class, p>>>: by run, the whole and its parts."""
     alphabets = F.array(*(F.lit(a) for _, _, a in ENCODINGS))
 
     def pieces(x: Column) -> Column:
@@ -187,9 +200,7 @@ def candidates(text: Column) -> Column:
 
     def tested(x: Column) -> Column:
         size = F.char_length(x["body"])
-        step = F.ceil(size / LONGEST_TESTED).cast("int")
-        body = F.when(size <= LONGEST_TESTED, x["body"]).otherwise(F.array_join(F.transform(F.sequence(F.lit(1), size, step), lambda i: F.substring(x["body"], i, F.lit(1))), ""))
-        p = let(body, lambda b: battery(b, F.get(alphabets, x["enc"])))
+        p = let(x["body"], lambda b: battery(b, F.get(alphabets, x["enc"])))
         return F.struct(x["s"].alias("s"), x["e"].alias("e"), x["enc"].alias("enc"), F.floor(F.log2(size) * 2).cast("int").alias("len_class"), p.alias("p"))
 
     runs = F.transform(F.filter(located(text, CANDIDATE), lambda x: F.char_length(x["hit"]) >= SHORTEST), lambda x: F.transform(known(pieces(x)), tested))

@@ -1,8 +1,11 @@
 import hashlib
+import math
 import random
 import re
 import string
 
+from pyspark.sql import functions as F
+
 from boundsketch.llm import secret_scan as s
 
 ASSIGN = re.compile(r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.A)
@@ -94,3 +97,30 @@ def test_values_behind_names_and_paths(spark):
         assert a <= start and e == start + len(v), row
     assert rows[5]["spans"] == "random:2:46" and rows[6]["spans"] == rows[7]["spans"] == ""
     assert s.redact(frame(spark, texts[:2])).orderBy("doc_id").first()["text"] == "x AWS_ACCESS_NAME=[SECRET] y"
+
+
+def p_value(body, alphabet):
+    n, k, v = len(body), len(alphabet), [alphabet.index(c) for c in body]
+    tail = lambda z: math.erfc(z / math.sqrt(2)) / 2
+    z_chi = (sum(v.count(x) ** 2 for x in set(v)) * k / n - n - (k - 1)) / math.sqrt(2 * (k - 1) * (n - 1) / n)
+    high = sum(x >= k / 2 for x in v)
+    both = 2 * high * (n - high)
+    z_runs = (1 + sum((a >= k / 2) != (b >= k / 2) for a, b in zip(v, v[1:], strict=False)) - both / n - 1) / math.sqrt(both * (both - n) / (n * n * (n - 1)))
+    mean = sum(v) / n
+    z_serial = (sum((a - mean) * (b - mean) for a, b in zip(v, v[1:], strict=False)) / sum((a - mean) ** 2 for a in v) + 1 / n) * math.sqrt(n)
+    h = -sum(math.log(max(1e-15, min(1, p))) for p in (tail(z_chi), 2 * tail(abs(z_runs)), 2 * tail(abs(z_serial))))
+    return math.exp(-h) * (1 + h + h * h / 2)
+
+
+def test_long_strings_are_tested_whole(spark):
+    r = random.Random(10)
+    noise = lambda n: "".join(r.choice(s.ALNUM) for _ in range(n))
+    pairs = lambda n: "".join(r.choice(s.ALNUM[:31]) + r.choice(s.ALNUM[31:]) for _ in range(n // 2))
+    bodies = [noise(n) for n in (20, 511, 512, 513, 1024, 1025, 5000)] + [pairs(512), pairs(514), pairs(5000), "ab1" * 400]
+    df = spark.createDataFrame([(k, b) for k, b in enumerate(bodies)], "k int, body string")
+    got = {x["k"]: x["p"] for x in df.select("k", s.battery(F.col("body"), F.lit(s.ALNUM)).alias("p")).collect()}
+    for k, b in enumerate(bodies[:-1]):
+        assert abs(got[k] - p_value(b, s.ALNUM)) < 1e-5, len(b)
+    assert max(got[k] for k in (7, 8, 9, 10)) < 1e-9
+    cands = spark.createDataFrame([(bodies[9],)], "body string").select(s.candidates(F.col("body")).alias("c")).first()["c"]
+    assert [x["p"] < 1e-9 for run in cands for x in run] == [True]
