@@ -4,8 +4,9 @@ Rules name a host suffix and a path prefix; of those that fit, the longest decid
 the labelled data: boosted regression trees (logistic loss) are trained on at most ``sample_rows`` of them, those with the smallest
 hashes. The trees become one sum of conditional expressions over the features, so scoring stays in the JVM.
 
-Suffix statistics are smoothed block rates of the last one and two host labels in the sample; suffixes
-not seen there get the overall rate. At most ``suffixes`` of each kind are kept, the most frequent ones.
+Suffix statistics are smoothed block rates of the last one and two host labels, counted over all labelled urls and
+joined by suffix; suffixes without a labelled url get the overall rate. A fifth of the urls, by hash, is held out: the trees
+are fitted and their accuracy is measured with rates that leave it out, and scores use the rates of all.
 
 Defined cases: a null url, or one without ``://``, has empty host and path and is judged by the trees; without
 labelled urls, or with one verdict alone, the trees are that constant (allow if there is none); rules of equal length
@@ -16,7 +17,6 @@ empty result; other columns are ignored.
 from __future__ import annotations
 
 import math
-from collections import Counter, defaultdict
 from collections.abc import Sequence
 from dataclasses import dataclass
 
@@ -24,9 +24,11 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, text_of
+from .common import ascii_lower, cut, text_of
 
 NUMERIC = ("url_chars", "host_chars", "path_chars", "depth", "digit_ratio", "entropy", "params", "host_labels", "hyphens", "fragment", "encoded")
+#: Suffix tables up to this size are broadcast.
+BROADCAST_ROWS = 50_000
 FEATURES = (*NUMERIC, "suffix1_rate", "suffix2_rate")
 
 
@@ -186,27 +188,27 @@ class Boosted:
 @dataclass
 class UrlModel:
     trees: Boosted
-    rates: tuple[dict[str, float], dict[str, float]]
+    rates: tuple[DataFrame, DataFrame]
     base_rate: float
     accuracy: float
 
-    def score(self, p: Column, of: dict[str, Column]) -> Column:
-        """Log-odds of block."""
-        columns = dict(of)
-        for k, table in enumerate(self.rates, 1):
-            case = None
-            for name, rate in table.items():
-                test = suffix(p["host"], k) == name
-                case = F.when(test, F.lit(rate)) if case is None else case.when(test, F.lit(rate))
-            columns[f"suffix{k}_rate"] = F.lit(self.base_rate) if case is None else case.otherwise(F.lit(self.base_rate))
-        return self.trees.column(FEATURES, columns)
 
+def _rates(labelled: DataFrame, k: int) -> DataFrame:
+    """Counts of labelled and blocked urls by suffix, of all and of those not held out; written once to the shared folder."""
+    bad = (F.col("__r.verdict") == "block").cast("long")
+    kept = (~F.col("__held")).cast("long")
+    each = labelled.select(suffix(F.col("__p.host"), k).alias(f"__s{k}"), bad.alias("bad"), kept.alias("kept"))
+    return cut(each.groupBy(f"__s{k}").agg(F.count("*").alias("n_all"), F.sum("bad").alias("bad_all"), F.sum("kept").alias("n_kept"), F.sum(F.col("bad") * F.col("kept")).alias("bad_kept")))
 
-def _rates(values: list[str], y: np.ndarray, base: float, most: int, prior: float = 10.0) -> dict[str, float]:
-    total, bad = Counter(values), defaultdict(float)
-    for v, is_bad in zip(values, y, strict=True):
-        bad[v] += is_bad
-    return {v: float((bad[v] + prior * base) / (n + prior)) for v, n in sorted(total.items(), key=lambda x: (-x[1], x[0]))[:most]}
+
+def with_rates(rows: DataFrame, rates: Sequence[DataFrame], base: float, over: str, prior: float = 10.0) -> DataFrame:
+    """``rows`` with suffix1_rate and suffix2_rate; ``over`` is all or kept. Small tables are broadcast, others shuffled."""
+    for k, table in enumerate(rates, 1):
+        rate = (F.col(f"bad_{over}") + prior * base) / (F.col(f"n_{over}") + prior)
+        known = table.filter(F.col(f"n_{over}") > 0).select(f"__s{k}", rate.alias(f"suffix{k}_rate"))
+        known = F.broadcast(known) if table.count() <= BROADCAST_ROWS else known
+        rows = rows.withColumn(f"__s{k}", suffix(F.col("__p.host"), k)).join(known, f"__s{k}", "left").withColumn(f"suffix{k}_rate", F.coalesce(f"suffix{k}_rate", F.lit(base)))
+    return rows
 
 
 def parsed(pages: DataFrame, rules: Sequence[UrlRule], key: str = "page_id", url: str = "url") -> DataFrame:
@@ -214,27 +216,31 @@ def parsed(pages: DataFrame, rules: Sequence[UrlRule], key: str = "page_id", url
     return rows.withColumn("__r", rule_of(F.col("__p.host"), F.col("__p.path"), rules))
 
 
-def train(pages: DataFrame, rules: Sequence[UrlRule], url: str = "url", sample_rows: int = 20_000, suffixes: int = 64, **options) -> UrlModel:
-    """Fit on a bounded sample of the urls that rules decide; a fifth of it is held out to measure accuracy."""
-    rows = parsed(pages.select(F.lit(0).alias("__key"), F.col(url)), rules, "__key", url).filter(F.col("__r.verdict").isNotNull())
-    rows = rows.orderBy(F.xxhash64("__url"), "__url").limit(sample_rows)
+def train(pages: DataFrame, rules: Sequence[UrlRule], url: str = "url", sample_rows: int = 20_000, **options) -> UrlModel:
+    """Suffix rates over all urls that rules decide, trees on a bounded sample of them; a fifth is held out to measure accuracy."""
+    labelled = parsed(pages.select(F.lit(0).alias("__key"), F.col(url)), rules, "__key", url).filter(F.col("__r.verdict").isNotNull())
+    labelled = labelled.withColumn("__hash", F.xxhash64("__url")).withColumn("__held", F.pmod(F.xxhash64(F.lit("held"), F.col("__url")), F.lit(5)) == 0)
+    rates = tuple(_rates(labelled, k) for k in (1, 2))
+    total = rates[0].agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_all", "bad_all", "n_kept", "bad_kept"))).first()
+    base, base_kept = ((total[f"bad_{over}"] + 0.5) / (total[f"n_{over}"] + 1) for over in ("all", "kept"))
+    rows = with_rates(labelled.orderBy("__hash", "__url").limit(sample_rows), rates, base_kept, "kept")
     of = numeric_features(F.col("__url"), F.col("__p"))
-    held = rows.select((F.col("__r.verdict") == "block").cast("double").alias("y"), suffix(F.col("__p.host"), 1).alias("s1"), suffix(F.col("__p.host"), 2).alias("s2"), *(of[n].alias(n) for n in NUMERIC)).collect()
+    held = rows.select("__hash", (F.col("__r.verdict") == "block").cast("double").alias("y"), F.col("__held").alias("held"), *(of[n].alias(n) for n in NUMERIC), "suffix1_rate", "suffix2_rate").collect()
+    held.sort()
     y = np.array([r["y"] for r in held], dtype=float)
-    base = float((y.sum() + 0.5) / (len(y) + 1))
-    part = np.arange(len(y)) % 5 == 0
-    rates = tuple(_rates([r[f"s{k}"] for r in held], y, base, suffixes) for k in (1, 2))
-    x = np.array([[*(r[n] for n in NUMERIC), *(rates[k].get(r[f"s{k + 1}"], base) for k in (0, 1))] for r in held], dtype=float).reshape(len(y), len(FEATURES))
+    part = np.array([r["held"] for r in held], dtype=bool)
+    x = np.array([[r[n] for n in FEATURES] for r in held], dtype=float).reshape(len(y), len(FEATURES))
     trees = Boosted(**options).fit(x[~part], y[~part])
     right = float(((trees.score(x[part]) > 0) == (y[part] > 0.5)).mean()) if part.any() else math.nan
     return UrlModel(trees, rates, base, right)
 
 
 def judge_urls(pages: DataFrame, rules: Sequence[UrlRule], model: UrlModel, key: str = "page_id", url: str = "url") -> DataFrame:
-    """key, host, path, rule, verdict and the trees' score. Map-only, JVM-only."""
+    """key, host, path, rule, verdict and the trees' score. JVM-only; map-only while the suffix tables are small."""
     rows = parsed(pages, rules, key, url)
     of = numeric_features(F.col("__url"), F.col("__p"))
     rows = rows.withColumns({f"__f_{n}": c for n, c in of.items()})
-    rows = rows.withColumn("score", model.score(F.col("__p"), {n: F.col(f"__f_{n}") for n in of}))
+    rows = with_rates(rows, model.rates, model.base_rate, "all")
+    rows = rows.withColumn("score", model.trees.column(FEATURES, {**{n: F.col(f"__f_{n}") for n in of}, "suffix1_rate": F.col("suffix1_rate"), "suffix2_rate": F.col("suffix2_rate")}))
     verdict = F.coalesce(F.col("__r.verdict"), F.when(F.col("score") > 0, "block").otherwise("allow"))
     return rows.select(key, F.col("__p.host").alias("host"), F.col("__p.path").alias("path"), F.col("__r.rule").alias("rule"), verdict.alias("verdict"), "score")

@@ -58,3 +58,20 @@ def test_defined_cases(spark):
     assert u.judge_urls(empty, RULES, u.train(empty, RULES)).count() == 0
     unlabelled = frame(spark, ["http://x.net/a", None])
     assert {r["verdict"] for r in u.judge_urls(unlabelled, RULES, u.train(unlabelled, RULES)).collect()} == {"allow"}
+
+
+def test_suffix_rates_cover_all_rows_and_suffixes(spark, monkeypatch):
+    urls = [f"http://a.h{k % 150}.com/{'de' if k % 3 else 'fr'}/{k}" for k in range(1200)] + ["http://u.net/1", None]
+    pages = frame(spark, urls)
+    model = u.train(pages, RULES, sample_rows=100)
+    got = {r["__s2"]: (r["n_all"], r["bad_all"]) for r in model.rates[1].collect()}
+    assert got == {f"h{h}.com": (8, sum(k % 3 != 0 for k in range(h, 1200, 150))) for h in range(150)}
+    kept = model.rates[0].first()
+    assert kept["n_all"] == 1200 and 0 < kept["bad_kept"] < kept["n_kept"] < 1100
+    rows = u.with_rates(u.parsed(pages, RULES), model.rates, model.base_rate, "all")
+    assert {r["page_id"]: round(r["suffix2_rate"], 12) for r in rows.collect()} == {
+        k: round((got[f"h{k % 150}.com"][1] + 10 * model.base_rate) / 18 if k < 1200 else model.base_rate, 12) for k in range(1202)
+    }
+    small = sorted(map(repr, u.judge_urls(pages, RULES, model).collect()))
+    monkeypatch.setattr(u, "BROADCAST_ROWS", 0)
+    assert sorted(map(repr, u.judge_urls(pages, RULES, model).collect())) == small
