@@ -111,6 +111,15 @@ TOP_DOMAINS = "com|org|net|edu|gov|mil|int|info|biz|name|pro|io|ai|app|dev|co|me
 _ODD = re.compile("[^\x00-\x9f\xa1-\xac\xae-\xff]")
 _BRACKETED = re.compile(r"\s*(?:\[\s*(at|dot|@|\.)\s*\]|\(\s*(at|dot|@|\.)\s*\)|\{\s*(at|dot|@|\.)\s*\}|<\s*(at|dot|@|\.)\s*>)\s*", re.I)
 _SPOKEN = re.compile(rf"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9_%+-]+)*(\s+at\s+|\s*@\s*)[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+|\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9-]+)*\s+(?:dot|punkt|punto|point)\s+(?:{TOP_DOMAINS})(?![A-Za-z0-9])", re.I)
+#: Other spoken addresses: plain dots, or a dot word before any label of two and more letters; ``addressed`` decides.
+_SPOKEN_ANY = re.compile(r"(?<![A-Za-z0-9._%+-])([A-Za-z0-9._%+-]+(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9_%+-]+)*)(?:\s+at\s+|\s*@\s*)([A-Za-z0-9-]+(?:(?:\.[A-Za-z0-9-]+)*(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9-]+)*\s+(?:dot|punkt|punto|point)\s+|(?:\.[A-Za-z0-9-]+)*\.)([A-Za-z]{2,}))(?![A-Za-z0-9])", re.I)
+_AT_DOMAIN = re.compile(r"(?:\s[aA][tT]\s+|@\s*)[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]|\s+(?:dot|punkt|punto|point)\s)", re.I)
+_MORE_LABELS = re.compile(r"(?:\s+dot\s+[A-Za-z0-9-]+)+", re.I)
+#: A local part that prose hardly has: a name with dots, underscores, plus signs or digits within or after letters.
+_MARKED = re.compile(r"[A-Za-z][A-Za-z0-9%+_-]*(?:[._+]|\s(?:dot|punkt|punto|point)\s|[0-9]).*(?<=[A-Za-z0-9])|[A-Za-z]{2,}[0-9]+", re.I | re.S)
+#: Words after which a plain name before 'at' is a local part.
+_CUE = re.compile(r"(?:e-?mails?|mail|contact|reach|write\s+to|address(?:\s+is)?)\s*:?\s*$", re.I)
+_PROSE = frozenset("a all am an and any are as available be been but by can do for found get go had has have he her here him his i if in is it its just listed located look me meet more my no not now of off on once one only or our out page posted published see she so some that the their them then there they this those to up us visit was we were what when where which who will with you your".split())
 _SPOKEN_WORD = re.compile(r"\s+(dot|punkt|punto|point)\s+|(\s+at\s+|\s*@\s*)", re.I)
 _SPACED_AT = re.compile(r"(?<=[A-Za-z0-9])[ \t]{1,3}@[ \t]{1,3}(?=[A-Za-z0-9-]+\.[A-Za-z])|(?<=[A-Za-z0-9])[ \t]{1,3}@(?=[A-Za-z0-9-]+\.[A-Za-z])|(?<=[A-Za-z0-9])@[ \t]{1,3}(?=[A-Za-z0-9-]+\.[A-Za-z])")
 _WORD = "|".join(sorted([*DIGIT_WORDS, *SIGN_WORDS, *REPEATS], key=len, reverse=True))
@@ -162,12 +171,32 @@ def bracketed(text: str) -> Iterator[tuple[int, int, str]]:
     return ((m.start(), m.end(), "@" if (m[1] or m[2] or m[3] or m[4]).lower() in ("at", "@") else ".") for m in _BRACKETED.finditer(text))
 
 
+def addressed(text: str, m: re.Match) -> bool:
+    """Whether a spoken address beyond the list of top domains is one: by its local part, the words before it, or a dot word."""
+    local, domain, top = m[1], m[2], m[3]
+    if top.lower() in _PROSE or domain.split()[0].lower() in _PROSE:
+        return False
+    if _MARKED.fullmatch(local):
+        return True
+    if not local.isalpha() or local.lower() in _PROSE:
+        return False
+    return bool(_CUE.search(text, max(0, m.start() - 30), m.start()) or re.search(r"\sdot\s", domain, re.I))
+
+
 def spoken(text: str) -> Iterator[tuple[int, int, str]]:
     """Bare at and dot words, only where both make up an address."""
-    low = text.lower()
-    if not any(w in low for w in ("dot", "punkt", "punto", "point")):
+    if not _AT_DOMAIN.search(text):
         return
-    for m in _SPOKEN.finditer(text):
+    found = {m.start(): m for m in _SPOKEN.finditer(text)}
+    taken, k = sorted((m.start(), m.end()) for m in found.values()), 0
+    for m in _SPOKEN_ANY.finditer(text):
+        while k < len(taken) and taken[k][1] <= m.start():
+            k += 1
+        apart = k == len(taken) or m.end() <= taken[k][0]
+        longer = m.start() in found and _MORE_LABELS.fullmatch(text, found[m.start()].end(), m.end())
+        if (apart or longer) and addressed(text, m):
+            found[m.start()] = m
+    for m in sorted(found.values(), key=lambda m: m.start()):
         for w in _SPOKEN_WORD.finditer(text, m.start(), m.end()):
             yield w.start(), w.end(), "." if w[1] else "@"
 

@@ -56,3 +56,22 @@ def test_frame(spark):
     got = pii.scan_pii(df).collect()
     assert sorted((r["spans"]) for r in got) == ["", "", "email:0:6", "email:0:6", "phone:0:15"]
     assert pii.scan_pii(df.limit(0)).count() == 0
+
+
+def test_spoken_addresses_with_plain_dots_and_any_top_domain():
+    cases = {
+        "ask jane.doe at example.com today": "jane.doe at example.com",
+        "jane dot doe at example.com": "jane dot doe at example.com",
+        "or jane at example dot xyz now": "jane at example dot xyz",
+        "joe_b at mail dot example dot online": "joe_b at mail dot example dot online",
+        "contact support at example.tech": "support at example.tech",
+        "jane.doe at example.com. Then": "jane.doe at example.com",
+    }
+    for text, want in cases.items():
+        _, found = pii.find_all(text)
+        assert [text[a:b] for v in found.values() for a, b in v] == [want], text
+    for text in ("it is available at example.com", "email us at example.com", "look at github.com", "e.g. at example.org", "version 3.8 at python.org", "look at the view dot of"):
+        plain, found = pii.find_all(text)
+        assert not any(plain.values()) and not found, text
+    for text in ("a at " * 50_000, "a.b at c." * 30_000, "a dot " * 50_000):
+        pii.find_all(text)
