@@ -7,29 +7,33 @@ pairs, and a link needs its Jaccard similarity confirmed on the full sets of str
 
 No step emits all pairs of a group, and no group meets in one task:
 
-1. Documents with equal sets form a class, found by a digest; from here on one document stands for each class.
+1. Documents with equal sets form a class, found by a digest; documents with the same words are equal, and of those with other
+   words one for each word sequence is compared with the class's document on full sets. From here on one document stands for each class.
 2. In each bucket of equal bands a leader is chosen, the member with the most neighbours over all its buckets, which
    in a family of copies is the one nearest to the others. Members are compared with leaders only.
 3. Buckets that still hold several components get further leaders (``rounds`` beyond 1), each from what their earlier leaders didn't join.
 4. What is left is settled exactly: members outside their bucket's main component against all members,
-   in large buckets in blocks of bounded size that any number of tasks share.
+   in large buckets in pairs of blocks; each pair of blocks is a group of its own that any task may take.
 
-Before a confirmation, one bit of each coordinate must agree as often as linked sets do but for one case in about ten million,
-and the set sizes must allow the similarity. After step 2, the shingles that no other document of the open buckets has are
+Joins on a bucket are salted by its size, so members of a large bucket are spread over many tasks. Documents to compare are streamed: a
+leader's text comes once for each part of its members, then theirs, one at a time.
+
+Before a confirmation, the set sizes must allow the similarity and, in steps 2 and 3, one bit of each coordinate must agree as often as linked
+sets do but for one case in a thousand million. After step 2, the shingles that no other document of the open buckets has are
 counted; they are outside every intersection, so they bound it, and most members of a family that are
 near but not near enough need no comparison. Band width is the widest at which a pair at the threshold shares no
-band in fewer than one case in a million.
+band in fewer than one case in a million. Set sizes are counted by 64-bit hashes of the shingles; links are confirmed on the shingles themselves.
 
 Defined cases: null and empty texts have an empty set, form components of their own and are kept; a null
-key is linked with nothing and kept (its component is null); rows that repeat a key are the same document and
-give equal results; texts of any length are read whole; ties between leaders go to the smallest key; an empty table gives
+key is linked with nothing and kept (its component is null); keys must be whole numbers, others are refused; rows that repeat a key are the
+same document and give equal results; texts of any length are read whole; ties between leaders go to the smallest key; an empty table gives
 an empty result; other columns are ignored (``near_duplicates``) or pass through (``keep_one``).
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections import OrderedDict
+import math
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -39,9 +43,13 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, settle, small_slices, text_of
+from .common import cut, settle, small_batches, small_slices, text_of
 
 COORDINATES = 120
+#: Members of a bucket that meet in one task at most, on average; larger buckets are salted.
+SPREAD = 256
+#: Columns that name a bucket; its size goes with them.
+BUCKET = ["band", "hash", "size"]
 
 
 @lru_cache(maxsize=8)
@@ -51,10 +59,14 @@ def band_rows(hundredths: int, coordinates: int = COORDINATES, missed: float = 1
     return max((r for r in range(1, 9) if coordinates % r == 0 and (1 - t**r) ** (coordinates // r) <= missed), default=1)
 
 
-def most_differing_bits(hundredths: int, coordinates: int = COORDINATES, deviations: float = 5.5) -> int:
-    """One-bit coordinates of linked sets differ at most so often, but for very rare cases."""
-    p = (1 - hundredths / 100) / 2
-    return int(coordinates * p + deviations * (coordinates * p * (1 - p)) ** 0.5)
+@lru_cache(maxsize=8)
+def most_differing_bits(hundredths: int, coordinates: int = COORDINATES, missed: float = 1e-9) -> int:
+    """The least count that the one-bit coordinates of sets at the threshold exceed rarely enough, by the binomial law."""
+    p, left, k = (1 - hundredths / 100) / 2, 1.0, -1
+    while left > missed:
+        k += 1
+        left -= math.comb(coordinates, k) * p**k * (1 - p) ** (coordinates - k)
+    return k
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -133,42 +145,52 @@ def bits_of(sig: np.ndarray) -> tuple[int, int]:
     return tuple(int("".join(map(str, part.tolist())), 2) for part in (low[:half], low[half:]))
 
 
+def texts(docs: DataFrame, key: str, text: str) -> DataFrame:
+    if docs.schema[key].dataType.typeName() not in ("byte", "short", "integer", "long"):
+        raise ValueError(f"the key column {key} must hold whole numbers")
+    return docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body"))
+
+
 def sketch(docs: DataFrame, key: str, text: str, size: int, hundredths: int) -> DataFrame:
-    """id, n (set size), cls (digest of the set, null if empty), b1, b2 and bands. Written once."""
+    """id, n (set size), cls (digest of the hashed set, null if empty), seq (digest of the words), b1, b2 and bands. Written once."""
     rows = band_rows(hundredths)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in small_slices(batches):
-            n, cls, b1, b2, bands = [], [], [], [], []
+            n, cls, seq, b1, b2, bands = [], [], [], [], [], []
             for body in batch.column(1).to_pylist():
-                hashes = hashed_set(words_of(body), size)
+                words = words_of(body)
+                hashes = hashed_set(words, size)
                 n.append(len(hashes))
                 if len(hashes):
                     sig = signature(hashes)
                     cls.append(hashlib.blake2b(hashes.tobytes(), digest_size=16).digest())
+                    seq.append(hashlib.blake2b(b" ".join(words), digest_size=16).digest())
                     one, two = bits_of(sig)
                     b1.append(one)
                     b2.append(two)
                     bands.append(bands_of(sig, rows).view(np.int64).tolist())
                 else:
-                    for column in (cls, b1, b2, bands):
+                    for column in (cls, seq, b1, b2, bands):
                         column.append(None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(cls, pa.binary()), pa.array(b1, pa.int64()), pa.array(b2, pa.int64()), pa.array(bands, pa.list_(pa.int64()))], names=["id", "n", "cls", "b1", "b2", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(cls, pa.binary()), pa.array(seq, pa.binary()), pa.array(b1, pa.int64()), pa.array(b2, pa.int64()), pa.array(bands, pa.list_(pa.int64()))], names=["id", "n", "cls", "seq", "b1", "b2", "bands"])
 
-    return cut(docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).mapInArrow(run, "id long, n long, cls binary, b1 long, b2 long, bands array<long>"))
+    with small_batches(docs.sparkSession):
+        return cut(texts(docs, key, text).mapInArrow(run, "id long, n long, cls binary, seq binary, b1 long, b2 long, bands array<long>"))
 
 
-def may_link(hundredths: int) -> Column:
-    """Whether sizes and bits of x and y allow a link."""
+def may_link(hundredths: int, by_bits: bool) -> Column:
+    """Whether sizes and, if asked, bits of x and y allow a link."""
     sizes = F.least("x_n", "y_n") * 100 >= F.greatest("x_n", "y_n") * hundredths
-    bits = F.bit_count(F.col("x_b1").bitwiseXOR(F.col("y_b1"))) + F.bit_count(F.col("x_b2").bitwiseXOR(F.col("y_b2")))
     common = F.least(F.col("x_n") - F.col("x_own"), F.col("y_n") - F.col("y_own"))
-    return sizes & (common * (100 + hundredths) >= (F.col("x_n") + F.col("y_n")) * hundredths) & (bits <= most_differing_bits(hundredths))
+    fits = sizes & (common * (100 + hundredths) >= (F.col("x_n") + F.col("y_n")) * hundredths)
+    bits = F.bit_count(F.col("x_b1").bitwiseXOR(F.col("y_b1"))) + F.bit_count(F.col("x_b2").bitwiseXOR(F.col("y_b2")))
+    return fits & (bits <= most_differing_bits(hundredths)) if by_bits else fits
 
 
 def own_shingles(ids: DataFrame, docs: DataFrame, key: str, text: str, size: int) -> DataFrame:
     """id, own: how many shingles of each document no other one of ``ids`` has."""
-    bodies = docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).join(ids, "id", "left_semi")
+    bodies = texts(docs, key, text).join(ids, "id", "left_semi")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in small_slices(batches, 64):
@@ -182,43 +204,53 @@ def own_shingles(ids: DataFrame, docs: DataFrame, key: str, text: str, size: int
 
 
 def confirm(pairs: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int) -> DataFrame:
-    """The pairs (x, y) whose full sets are similar enough. Rows that repeat a key count once."""
-    needed = pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct()
-    bodies = docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).join(needed, "id", "left_semi")
-    found = pairs.join(bodies.withColumnsRenamed({"id": "x", "body": "x_body"}), "x").join(bodies.withColumnsRenamed({"id": "y", "body": "y_body"}), "y")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: OrderedDict[int, set] = OrderedDict()
+    """The pairs (x, y) whose full sets are similar enough, written once. Rows that repeat a key count once.
 
-        def set_of(who: int, column: pa.Array, at: int) -> set:
-            held = known.get(who)
-            if held is None:
-                held = known[who] = shingles_of(words_of(column[at].as_py()), size)
-                if len(known) > 8:
-                    known.popitem(last=False)
-            return held
+    Each (y, salt) is a stream: the text of y, then those of its x, each compared as it comes.
+    """
+    bodies = texts(docs, key, text)
+    members = pairs.join(bodies.withColumnRenamed("id", "x"), "x").select("y", "salt", "x", "body")
+    leaders = pairs.select("y", "salt").distinct().join(bodies.withColumnRenamed("id", "y"), "y").select("y", "salt", F.lit(None).cast("long").alias("x"), "body")
+    streams = leaders.union(members).repartition("y", "salt").sortWithinPartitions("y", "salt", F.col("x").asc_nulls_first())
 
-        for batch in small_slices(batches):
-            xs, ys, keep = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
-            for at, (x, y) in enumerate(zip(xs, ys, strict=True)):
-                b = set_of(y, batch.column(3), at)
-                a = shingles_of(words_of(batch.column(2)[at].as_py()), size)
-                both = len(a & b)
-                if 100 * both >= hundredths * (len(a) + len(b) - both):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        leader, own = None, set()
+        for batch in small_slices(batches, 64):
+            keep = []
+            for y, x, body in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                if x is None:
+                    if y != leader:
+                        leader, own = y, shingles_of(words_of(body), size)
+                    continue
+                other = shingles_of(words_of(body), size)
+                both = len(own & other)
+                if y == leader and 100 * both >= hundredths * (len(own) + len(other) - both):
                     keep.append((x, y))
             yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in keep], pa.int64()), pa.array([p[1] for p in keep], pa.int64())], names=["x", "y"])
 
-    return found.select("x", "y", "x_body", "y_body").mapInArrow(run, "x long, y long").distinct()
+    with small_batches(docs.sparkSession):
+        return cut(streams.mapInArrow(run, "x long, y long").distinct())
+
+
+def salted(rows: DataFrame) -> DataFrame:
+    """Members of a bucket dealt to parts by its size."""
+    return rows.withColumn("salt", F.pmod(F.xxhash64("id"), F.ceil(F.col("size") / SPREAD)))
+
+
+def for_each_salt(buckets: DataFrame) -> DataFrame:
+    """One row per part of each bucket, to join with ``salted`` rows."""
+    return buckets.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("size") / SPREAD) - 1)))
 
 
-def block_pairs(crowded: DataFrame, rest: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, on: list[str], block: int) -> DataFrame:
-    """(x, y) for large buckets: blocks of ``rest`` against blocks of all members, by hashed sets.
+def block_pairs(placed: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, block: int, block_tokens: int = 400_000) -> DataFrame:
+    """(x, y) for large buckets: blocks of the members outside the main component against blocks of all, by hashed sets.
 
-    A task holds two blocks and counts all their intersections with one matrix product per stretch of shingles, so rows are
-    emitted for similar pairs only; memory is bounded by the blocks.
+    Each pair of blocks is a group of its own: its first block is held, the second passes by in short runs,
+    whose intersections with the first are counted with one matrix product per stretch of shingles. Rows come out for
+    similar pairs only; blocks hold ``block`` documents and ``block_tokens`` shingles on average.
     """
-    ids = crowded.select("id").distinct()
-    bodies = docs.select(F.col(key).cast("long").alias("id"), text_of(text).alias("body")).join(ids, "id", "left_semi").dropDuplicates(["id"])
+    ids = placed.select("id").distinct()
+    bodies = texts(docs, key, text).join(ids, "id", "left_semi").dropDuplicates(["id"])
 
     def hash_all(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in small_slices(batches, 64):
@@ -226,24 +258,43 @@ def block_pairs(crowded: DataFrame, rest: DataFrame, docs: DataFrame, key: str,
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["id", "tokens"])
 
     tokens = cut(bodies.mapInArrow(hash_all, "id long, tokens binary"))
+    parts = lambda n, t: F.ceil(F.greatest(F.col(n) / block, F.col(t) / block_tokens)).cast("long")
+    held = placed.join(tokens, "id").withColumn("nx", parts("rest_rows", "rest_tokens")).withColumn("ny", parts("size", "all_tokens"))
+    upto = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    mine = lambda n: F.pmod(F.xxhash64("id"), F.col(n))
+    rest = held.filter("comp <> main").select(*BUCKET, mine("nx").alias("bx"), upto("ny").alias("by"), F.lit(0).alias("side"), "id", "comp", "tokens")
+    every = held.select(*BUCKET, upto("nx").alias("bx"), mine("ny").alias("by"), F.lit(1).alias("side"), "id", "comp", "tokens")
+    group = [*BUCKET, "bx", "by"]
+    streams = rest.union(every).repartition(*group).sortWithinPartitions(*group, "side").select("band", "hash", "bx", "by", "side", "id", "comp", "tokens")
 
-    def dealt(rows: DataFrame, name: str) -> DataFrame:
-        parts = F.ceil(F.col("size") / block)
-        held = rows.join(tokens, "id").withColumn("slot", F.pmod(F.xxhash64("id"), parts))
-        return held.groupBy(*on, "slot").agg(F.collect_list(F.struct("id", "comp", "tokens")).alias(name)).drop("slot")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        here, xs, ys = None, [], []
+
+        def near() -> pa.RecordBatch:
+            i, j = similar(xs, ys, hundredths) if xs and ys else ((), ())
+            return pa.RecordBatch.from_arrays([pa.array([xs[k][0] for k in i], pa.int64()), pa.array([ys[k][0] for k in j], pa.int64())], names=["x", "y"])
+
+        for batch in small_slices(batches, 64):
+            columns = [c.to_pylist() for c in batch.columns]
+            for *at, side, who, comp, found in zip(*columns, strict=True):
+                if at != here:
+                    yield near()
+                    here, xs, ys = at, [], []
+                (ys if side else xs).append((who, comp, np.frombuffer(found, np.uint64)))
+                if len(ys) == 64:
+                    yield near()
+                    ys = []
+        yield near()
 
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in small_slices(batches, 1):
-            (xs,), (ys,) = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            sets = [[np.frombuffer(r["tokens"], np.uint64) for r in side] for side in (xs, ys)]
-            both = intersections(*sets)
-            n, m = (np.array([len(t) for t in side]) for side in sets)
-            other = np.array([r["comp"] for r in xs])[:, None] != np.array([r["comp"] for r in ys])[None, :]
-            near = other & (100 * both >= hundredths * (n[:, None] + m[None, :] - both))
-            i, j = np.nonzero(near)
-            yield pa.RecordBatch.from_arrays([pa.array([xs[k]["id"] for k in i], pa.int64()), pa.array([ys[k]["id"] for k in j], pa.int64())], names=["x", "y"])
+    return streams.mapInArrow(run, "x long, y long")
 
-    return dealt(rest, "xs").join(dealt(crowded, "ys"), on).select("xs", "ys").mapInArrow(compare, "x long, y long")
+
+def similar(xs: list[tuple], ys: list[tuple], hundredths: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the pairs of (id, component, hashed set) of different components that are similar enough."""
+    both = intersections([x[2] for x in xs], [y[2] for y in ys])
+    n, m = (np.array([len(s[2]) for s in side]) for side in (xs, ys))
+    other = np.array([x[1] for x in xs])[:, None] != np.array([y[1] for y in ys])[None, :]
+    return np.nonzero(other & (100 * both >= hundredths * (n[:, None] + m[None, :] - both)))
 
 
 def intersections(xs: list[np.ndarray], ys: list[np.ndarray], stretch: int = 4096) -> np.ndarray:
@@ -304,68 +355,94 @@ def relabel(members: DataFrame, labels: DataFrame | None) -> DataFrame:
     return members.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
 
 
-def as_pairs(left: DataFrame, right: DataFrame, on: list[str], hundredths: int) -> DataFrame:
-    """Distinct (x, y) of members of different components that share ``on`` and may link."""
+def as_pairs(left: DataFrame, right: DataFrame, on: list[str], hundredths: int, by_bits: bool) -> DataFrame:
+    """(x, y, salt) of members of different components that share ``on`` and may link."""
     x = left.select(*on, *(F.col(c).alias(f"x_{c}") for c in ("id", "comp", "n", "b1", "b2", "own")))
     y = right.select(*on, *(F.col(c).alias(f"y_{c}") for c in ("id", "comp", "n", "b1", "b2", "own")))
-    found = x.join(y, on).filter((F.col("x_comp") != F.col("y_comp")) & may_link(hundredths))
-    return found.select(F.col("x_id").alias("x"), F.col("y_id").alias("y"))
+    found = x.join(y, on).filter((F.col("x_comp") != F.col("y_comp")) & may_link(hundredths, by_bits))
+    return found.select(F.col("x_id").alias("x"), F.col("y_id").alias("y"), "salt")
 
 
-def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 1, block: int = 128) -> DataFrame:
-    """node and comp of the classes (id, n, b1, b2, bands) that are linked with others."""
+def once(pairs: DataFrame) -> DataFrame:
+    """Each pair once, whichever way round it was found."""
+    ends = (F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"))
+    return cut(pairs.groupBy(*ends).agg(F.min(F.struct("salt", "x", "y")).alias("p")).select("p.x", "p.y", "p.salt"))
+
+
+def buckets_of(classes: DataFrame) -> DataFrame:
+    """Members (id, n, b1, b2, crowd, band, hash, size) of the buckets that hold two classes or more. Written once."""
     banded = classes.select("id", F.posexplode("bands").alias("band", "hash"))
     shared = banded.groupBy("band", "hash").agg(F.count("*").alias("size")).filter("size > 1")
     crowd = banded.join(shared, ["band", "hash"]).groupBy("id").agg(F.sum("size").alias("crowd"), F.collect_list(F.struct("band", "hash", "size")).alias("buckets"))
     crowd = cut(crowd.join(classes.drop("bands"), "id"))
-    members = crowd.select("id", "n", "b1", "b2", "crowd", F.explode("buckets").alias("k")).select("id", "n", "b1", "b2", "crowd", F.col("k.band").alias("band"), F.col("k.hash").alias("hash"), F.col("k.size").alias("size"))
-    on = ["band", "hash"]
+    own = ("id", "n", "b1", "b2", "crowd")
+    return crowd.select(*own, F.explode("buckets").alias("k")).select(*own, "k.band", "k.hash", "k.size")
+
+
+def link_classes(classes: DataFrame, docs: DataFrame, key: str, text: str, size: int, hundredths: int, rounds: int = 1, few: int = SPREAD // 2, block: int = 512) -> DataFrame:
+    """node and comp of the classes (id, n, b1, b2, bands) that are linked with others."""
+    on = [*BUCKET, "salt"]
     labels = None
-    open_rows = members.withColumn("own", F.lit(0).cast("long"))
+    open_rows = salted(buckets_of(classes)).withColumn("own", F.lit(0).cast("long"))
+    state = F.struct("id", "comp", "n", "b1", "b2", "own")
     for turn in range(rounds + 1):
         held = cut(relabel(open_rows.drop("comp"), labels)) if turn else relabel(open_rows, None)
-        state = F.struct("id", "comp", "n", "b1", "b2", "own")
         if turn:
-            spread = held.groupBy(on).agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select(*on)
-            held = cut(held.join(spread, on, "left_semi"))
+            spread = held.groupBy(*BUCKET).agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select(*BUCKET)
+            held = cut(held.join(for_each_salt(spread), on, "left_semi"))
             if held.isEmpty():
                 break
             if turn == 1:
                 own = own_shingles(held.select("id").distinct(), docs, key, text, size)
                 held = cut(held.drop("own").join(own, "id", "left").withColumn("own", F.coalesce("own", F.lit(0))))
+            sizes = held.groupBy(*BUCKET, "comp").agg(F.count("*").alias("m"), F.sum("n").alias("t"))
+            order = F.struct("m", -F.col("comp"))
+            main = sizes.groupBy(*BUCKET).agg(F.max_by("comp", order).alias("main"), (F.sum("m") - F.max("m")).alias("rest_rows"), (F.sum("t") - F.max_by("t", order)).alias("rest_tokens"), F.sum("t").alias("all_tokens"))
+            placed = cut(held.join(for_each_salt(main), on))
+            rest = placed.filter("comp <> main")
         if turn < rounds:
-            if turn:
-                sizes = held.groupBy(*on, "comp").agg(F.count("*").alias("m"))
-                main = sizes.groupBy(on).agg(F.max_by("comp", F.struct("m", -F.col("comp"))).alias("main"))
-                rest = held.join(main, on).filter("comp <> main")
-                order = F.struct(F.xxhash64(F.lit(turn), "id", *on), -F.col("id"))
-            else:
-                rest, order = held, F.struct("crowd", -F.col("id"))
-            leaders = rest.groupBy(on).agg(F.max_by(state, order).alias("s")).select(*on, "s.*")
-            pairs = as_pairs(held, leaders, on, hundredths).filter("x <> y")
+            order = F.struct(F.xxhash64(F.lit(turn), "id", "band", "hash"), -F.col("id")) if turn else F.struct("crowd", -F.col("id"))
+            leaders = (rest if turn else held).groupBy(*BUCKET).agg(F.max_by(state, order).alias("s")).select(*BUCKET, "s.*")
+            pairs = as_pairs(held, for_each_salt(leaders), on, hundredths, True).filter("x <> y")
         else:
-            sizes = held.groupBy(*on, "comp").agg(F.count("*").alias("m"))
-            main = sizes.groupBy(on).agg(F.max_by("comp", F.struct("m", -F.col("comp"))).alias("main"))
-            rest = held.join(main, on).filter("comp <> main")
-            few = F.col("size") <= block
-            pairs = as_pairs(held.filter(few), rest.filter(few), on, hundredths)
-            pairs = pairs.union(block_pairs(held.filter(~few), rest.filter(~few), docs, key, text, size, hundredths, on, block))
-        pairs = cut(pairs.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"), "x", "y").groupBy("u", "v").agg(F.first("x").alias("x"), F.first("y").alias("y")).select("x", "y"))
-        links = cut(confirm(pairs, docs, key, text, size, hundredths))
+            small = F.col("size") <= few
+            pairs = as_pairs(placed.filter(small), rest.filter(small), on, hundredths, False)  # small ones have one part
+            large = placed.filter(~small)
+            if not large.isEmpty():
+                pairs = pairs.union(block_pairs(large, docs, key, text, size, hundredths, block).withColumn("salt", F.pmod(F.xxhash64("x"), F.lit(16))))
+        with small_batches(docs.sparkSession):
+            pairs = once(pairs)
+        links = confirm(pairs, docs, key, text, size, hundredths)
         labels = components(links) if labels is None else labels if links.isEmpty() else join_components(labels, links)
         open_rows = held
     return labels
 
 
+def equal_classes(some: DataFrame, docs: DataFrame, key: str, text: str, size: int) -> DataFrame:
+    """cls, seq, id, n, b1, b2, bands and class_id (smallest id with an equal set): one row per word sequence, written once.
+
+    Sequences of one hashed set are compared with the class's own on full sets; one that differs is a class of its own.
+    """
+    kinds = cut(some.groupBy("cls", "seq").agg(F.min("id").alias("id"), *(F.first(c).alias(c) for c in ("n", "b1", "b2", "bands"))))
+    reps = kinds.groupBy("cls").agg(F.min("id").alias("class_id"), F.count("*").alias("k"))
+    kinds = cut(kinds.join(reps, "cls"))
+    others = kinds.filter("k > 1 AND id <> class_id").select(F.col("id").alias("x"), F.col("class_id").alias("y"), F.pmod(F.xxhash64("id"), F.lit(64)).alias("salt"))
+    if others.isEmpty():
+        return kinds
+    equal = confirm(others, docs, key, text, size, 100).select(F.col("x").alias("id"), F.lit(True).alias("equal"))
+    same = F.col("equal") | (F.col("id") == F.col("class_id"))
+    return cut(kinds.join(equal, "id", "left").withColumn("class_id", F.when(same, F.col("class_id")).otherwise(F.col("id"))).drop("equal"))
+
+
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, threshold: float = 0.8, rounds: int = 1) -> DataFrame:
     """key, n_shingles, component_id (smallest key reachable), class_id (smallest key with an equal set) and kept, per row."""
     hundredths = round(threshold * 100)
     rows = sketch(docs, key, text, shingle, hundredths)
     some = rows.filter("cls IS NOT NULL AND id IS NOT NULL")
-    classes = cut(some.groupBy("cls").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("b1").alias("b1"), F.first("b2").alias("b2"), F.first("bands").alias("bands")))
-    labels = link_classes(classes.drop("cls"), docs, key, text, shingle, hundredths, rounds)
-    of_class = classes.select("cls", F.col("id").alias("class_id")).join(labels.withColumnRenamed("node", "class_id"), "class_id", "left").select("cls", "class_id", F.coalesce("comp", "class_id").alias("comp"))
-    joined = some.select("id", "n", "cls").join(of_class, "cls").select("id", "n", F.col("comp").alias("component_id"), "class_id")
+    kinds = equal_classes(some, docs, key, text, shingle)
+    labels = link_classes(kinds.filter("id = class_id").select("id", "n", "b1", "b2", "bands"), docs, key, text, shingle, hundredths, rounds)
+    of_kind = kinds.select("cls", "seq", "class_id").join(labels.withColumnRenamed("node", "class_id"), "class_id", "left").select("cls", "seq", "class_id", F.coalesce("comp", "class_id").alias("comp"))
+    joined = some.select("id", "n", "cls", "seq").join(of_kind, ["cls", "seq"]).select("id", "n", F.col("comp").alias("component_id"), "class_id")
     alone = rows.filter("cls IS NULL OR id IS NULL").select("id", "n", F.col("id").alias("component_id"), F.col("id").alias("class_id"))
     return joined.unionByName(alone).select(F.col("id").alias(key), F.col("n").alias("n_shingles"), "component_id", "class_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
