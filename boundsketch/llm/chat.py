@@ -3,10 +3,10 @@
 Every assistant turn becomes an example: all turns before it as context, then the reply,
 which alone is trainable. Turns after the last reply come as one more row without a target, so that no turn is lost.
 A turn is written ``<turn ROLE>TEXT</turn>`` and a line end. Backslashes in roles and texts are doubled and
-the template's own strings get a single backslash inside, so escaping is reversible.
+the template's own strings get a single backslash after their ``<``, which doubling never makes, so plain replacements undo them.
 
 A training example is one row, so a conversation's turns come together by its id; that is the
-unit the method defines. Nothing larger is gathered.
+unit the method defines. Nothing larger is gathered. A conversation of k replies repeats its first turns in k rows.
 
 Defined cases: null roles and texts are empty; turns sort by turn, role and text, nulls first; repeated rows
 are turns of their own; a null id is a conversation; a conversation without assistant turns gives only the row
@@ -34,13 +34,11 @@ def unescape(text: Column) -> Column:
 
 
 def escape_role(role: Column) -> Column:
-    return F.replace(escape(role), F.lit(">"), F.lit("\\g"))
+    return F.replace(escape(role), F.lit(">"), F.lit("<\\g"))
 
 
 def unescape_role(role: Column) -> Column:
-    """``\\g`` is the bracket only where its backslash is not the second of a pair."""
-    marked = F.regexp_replace(role, r"\G((?:[^\\]|\\\\|\\[^g\\])*?)\\g", "$1>")
-    return unescape(marked)
+    return unescape(F.replace(role, F.lit("<\\g"), F.lit(">")))
 
 
 def expand(turns: DataFrame, conversation: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", target: str = "assistant") -> DataFrame:

@@ -23,6 +23,9 @@ ROWS = [
     (4, None, "assistant", "no turn"),
     (5, 0, "we\\gird>\n", "role with signs"),
     (6, 0, "assistant", "x" * 300_000),
+    (7, 0, "r\\g>" * 60_000, "a long role"),
+    (7, 1, "\\" * 99_999 + ">", "backslashes"),
+    (8, 0, "<>\\><\\g<\\>g</turn <turn>", "signs side by side"),
 ]
 
 
