@@ -44,7 +44,7 @@ def texts():
     return [" ".join(r.choice(parts) for _ in range(r.randint(0, 30))) for _ in range(150)] + [None, "", "!!", "b " * 5000, "same", "same"]
 
 
-@pytest.mark.parametrize("block", [5_000_000, 6])
+@pytest.mark.parametrize("block", [1_000_000, 6])
 def test_hits_agree_with_brute_force(spark, block):
     docs, items = frames(spark, texts())
     found = d.search_overlap(docs.select("doc_id", "text"), items, "text", 13, block_words=block).withColumn("c", d.is_contaminated())
@@ -65,4 +65,31 @@ def test_defined_cases(spark):
     docs, items = frames(spark, ["a", None])
     assert d.scan_overlap(docs, items.limit(0)).agg(F.sum("n_hit")).first()[0] == 0
     assert d.scan_overlap(docs.limit(0), items).count() == 0
-    assert d.decontaminate(docs.drop("__n_hit"), items).columns == ["doc_id", "text", "n_words"]
+    odd = docs.withColumn("__item_ids", F.lit(1)).withColumn("__hit_words", F.lit("x"))
+    assert d.decontaminate(odd, items).columns == [*docs.columns, "__item_ids", "__hit_words"]
+    with pytest.raises(ValueError, match="__n_hit"):
+        d.search_overlap(docs, items, "text")
+
+
+def test_ids_may_be_strings(spark):
+    docs, items = frames(spark, texts())
+    named = items.withColumn("item_id", F.concat(F.lit("item "), "item_id"))
+    got = {r["doc_id"]: r["item_ids"] for r in d.scan_overlap(docs, named).collect()}
+    want = {r["doc_id"]: sorted(f"item {i}" for i in r["item_ids"]) for r in d.scan_overlap(docs, items).collect()}
+    assert got == want and any(want.values())
+
+
+def test_tables_are_small_and_exact_for_many_items():
+    r = random.Random(3)
+    items = [(k, [b"w%d" % r.randrange(5000) for _ in range(r.randint(1, 60))]) for k in range(4000)]
+    searches = d.build_searches(items, 13)
+    held = sum(len(s.shift) + s.bucket.nbytes + s.ends.nbytes + s.owner.nbytes for s in searches)
+    assert held < 80 * sum(len(w) for _, w in items)
+    text = [w for k in r.sample(range(4000), 300) for w in items[k][1][r.randint(0, 3) :]]
+    at = {}
+    for k, words in items:
+        n = min(13, len(words))
+        for a in range(len(words) - n + 1):
+            at.setdefault((n, tuple(words[a : a + n])), set()).add(k)
+    want = {(a, n, k) for n in range(1, 14) for a in range(len(text) - n + 1) for k in at.get((n, tuple(text[a : a + n])), ())}
+    assert {(a, s.length, k) for s in searches for a, k in s.find(text)} == want
