@@ -2,7 +2,8 @@
 
 Rules name a host suffix and a path prefix; of those that fit, the longest decides. URLs that rules decide are
 the labelled data: boosted regression trees (logistic loss) are trained on at most ``sample_rows`` of them, those with the smallest
-hashes. The trees become one sum of conditional expressions over the features, so scoring stays in the JVM.
+hashes of key and url; a threshold from their count cuts the rest on the executors, so the driver receives little more than the sample.
+The trees become one sum of conditional expressions over the features, so scoring stays in the JVM.
 
 Suffix statistics are smoothed block rates of the last one and two host labels, counted over all labelled urls and
 joined by suffix; suffixes without a labelled url get the overall rate. A fifth of the urls, by hash, is held out: the trees
@@ -190,7 +191,9 @@ class UrlModel:
     trees: Boosted
     rates: tuple[DataFrame, DataFrame]
     base_rate: float
+    #: Of the held-out fifth: the trees' accuracy, and that of the commoner verdict alone.
     accuracy: float
+    majority: float
 
 
 def _rates(labelled: DataFrame, k: int) -> DataFrame:
@@ -216,14 +219,17 @@ def parsed(pages: DataFrame, rules: Sequence[UrlRule], key: str = "page_id", url
     return rows.withColumn("__r", rule_of(F.col("__p.host"), F.col("__p.path"), rules))
 
 
-def train(pages: DataFrame, rules: Sequence[UrlRule], url: str = "url", sample_rows: int = 20_000, **options) -> UrlModel:
+def train(pages: DataFrame, rules: Sequence[UrlRule], url: str = "url", key: str = "page_id", sample_rows: int = 20_000, **options) -> UrlModel:
     """Suffix rates over all urls that rules decide, trees on a bounded sample of them; a fifth is held out to measure accuracy."""
-    labelled = parsed(pages.select(F.lit(0).alias("__key"), F.col(url)), rules, "__key", url).filter(F.col("__r.verdict").isNotNull())
-    labelled = labelled.withColumn("__hash", F.xxhash64("__url")).withColumn("__held", F.pmod(F.xxhash64(F.lit("held"), F.col("__url")), F.lit(5)) == 0)
+    labelled = parsed(pages.select(F.col(key).alias("__key"), F.col(url)), rules, "__key", url).filter(F.col("__r.verdict").isNotNull())
+    labelled = labelled.withColumn("__hash", F.xxhash64("__key", "__url")).withColumn("__held", F.pmod(F.xxhash64(F.lit("held"), F.col("__url")), F.lit(5)) == 0)
     rates = tuple(_rates(labelled, k) for k in (1, 2))
     total = rates[0].agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_all", "bad_all", "n_kept", "bad_kept"))).first()
     base, base_kept = ((total[f"bad_{over}"] + 0.5) / (total[f"n_{over}"] + 1) for over in ("all", "kept"))
-    rows = with_rates(labelled.orderBy("__hash", "__url").limit(sample_rows), rates, base_kept, "kept")
+    # As many rows as the sample and six deviations more lie below the threshold; rows that repeat key and url share a hash.
+    share = (sample_rows + 6 * math.sqrt(sample_rows) + 10) / max(total["n_all"], 1)
+    near = labelled.filter(F.col("__hash") < int((min(share, 1.0) - 0.5) * 2**64)) if share < 1 else labelled
+    rows = with_rates(near.orderBy("__hash", "__url").limit(sample_rows), rates, base_kept, "kept")
     of = numeric_features(F.col("__url"), F.col("__p"))
     held = rows.select("__hash", (F.col("__r.verdict") == "block").cast("double").alias("y"), F.col("__held").alias("held"), *(of[n].alias(n) for n in NUMERIC), "suffix1_rate", "suffix2_rate").collect()
     held.sort()
@@ -232,7 +238,7 @@ def train(pages: DataFrame, rules: Sequence[UrlRule], url: str = "url", sample_r
     x = np.array([[r[n] for n in FEATURES] for r in held], dtype=float).reshape(len(y), len(FEATURES))
     trees = Boosted(**options).fit(x[~part], y[~part])
     right = float(((trees.score(x[part]) > 0) == (y[part] > 0.5)).mean()) if part.any() else math.nan
-    return UrlModel(trees, rates, base, right)
+    return UrlModel(trees, rates, base, right, float(max(y[part].mean(), 1 - y[part].mean())) if part.any() else math.nan)
 
 
 def judge_urls(pages: DataFrame, rules: Sequence[UrlRule], model: UrlModel, key: str = "page_id", url: str = "url") -> DataFrame:

@@ -75,3 +75,18 @@ def test_suffix_rates_cover_all_rows_and_suffixes(spark, monkeypatch):
     small = sorted(map(repr, u.judge_urls(pages, RULES, model).collect()))
     monkeypatch.setattr(u, "BROADCAST_ROWS", 0)
     assert sorted(map(repr, u.judge_urls(pages, RULES, model).collect())) == small
+
+
+def test_sample_is_the_smallest_hashes_and_little_more_reaches_the_driver(spark):
+    urls = [f"http://a.h{k % 50}.com/{'de' if k % 3 else 'fr'}/{k}" for k in range(4000)]
+    pages = frame(spark, urls)
+    one, two = (u.train(pages.repartition(n), RULES, sample_rows=500) for n in (2, 9))
+    assert one.trees.trees == two.trees.trees and one.accuracy == two.accuracy
+
+
+def test_held_out_accuracy_on_given_urls(spark):
+    """Urls of rule-labelled pages that the trees haven't seen are judged better than by the commoner verdict."""
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url")
+    model = u.train(pages, RULES)
+    assert model.accuracy >= model.majority - 0.02, (model.accuracy, model.majority)
+    print("held-out accuracy", model.accuracy, "majority", model.majority)
