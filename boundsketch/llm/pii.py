@@ -6,6 +6,9 @@ stand for digits, at/dot words, spelled digits. Each output character carries th
 came from, so identifiers found in the rewritten text map back to source characters. A mapped span
 counts if a rewritten character is in it and no plain span of its kind overlaps it.
 
+Every step is linear in the text: bracketed signs and at words are found first, and blanks and
+dot-words around them are read outwards from there, so chains and blanks are read a bounded number of times.
+
 Defined cases: a null or empty text has no spans; texts of any length are searched whole;
 repeated rows are searched one by one; an empty table gives an empty result; other columns are ignored.
 """
@@ -107,23 +110,26 @@ REPEATS = {"double": 2, "triple": 3}
 
 #: Top-level domains that a spoken address may end with; others are taken as prose.
 TOP_DOMAINS = "com|org|net|edu|gov|mil|int|info|biz|name|pro|io|ai|app|dev|co|me|tv|eu|de|at|ch|fr|be|es|it|pt|nl|uk|ie|us|ca|mx|ar|br|au|nz|in|jp|cn|ru|pl|se|fi|dk|cz|example|test|local"
+_TOPS = frozenset(TOP_DOMAINS.split("|"))
 #: Characters beyond plain and accented Latin letters; the table decides which of them are rewritten.
 _ODD = re.compile("[^\x00-\x9f\xa1-\xac\xae-\xff]")
-_BRACKETED = re.compile(r"\s*(?:\[\s*(at|dot|@|\.)\s*\]|\(\s*(at|dot|@|\.)\s*\)|\{\s*(at|dot|@|\.)\s*\}|<\s*(at|dot|@|\.)\s*>)\s*", re.I)
-_SPOKEN = re.compile(rf"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9_%+-]+)*(\s+at\s+|\s*@\s*)[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+|\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9-]+)*\s+(?:dot|punkt|punto|point)\s+(?:{TOP_DOMAINS})(?![A-Za-z0-9])", re.I)
-#: Other spoken addresses: plain dots, or a dot word before any label of two and more letters; ``addressed`` decides.
-_SPOKEN_ANY = re.compile(r"(?<![A-Za-z0-9._%+-])([A-Za-z0-9._%+-]+(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9_%+-]+)*)(?:\s+at\s+|\s*@\s*)([A-Za-z0-9-]+(?:(?:\.[A-Za-z0-9-]+)*(?:\s+(?:dot|punkt|punto|point)\s+[A-Za-z0-9-]+)*\s+(?:dot|punkt|punto|point)\s+|(?:\.[A-Za-z0-9-]+)*\.)([A-Za-z]{2,}))(?![A-Za-z0-9])", re.I)
-_AT_DOMAIN = re.compile(r"(?:\s[aA][tT]\s+|@\s*)[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]|\s+(?:dot|punkt|punto|point)\s)", re.I)
-_MORE_LABELS = re.compile(r"(?:\s+dot\s+[A-Za-z0-9-]+)+", re.I)
+_BRACKETED = re.compile(r"\[\s*+(at|dot|@|\.)\s*+\]|\(\s*+(at|dot|@|\.)\s*+\)|\{\s*+(at|dot|@|\.)\s*+\}|<\s*+(at|dot|@|\.)\s*+>", re.I)
+_AT_MARK = re.compile(r"@|(?<=\s)at(?=\s)", re.I)
+_DOT = r"\s++(?:dot|punkt|punto|point)\s++"
+_LABEL_AFTER = re.compile(rf"(\.|{_DOT})([A-Za-z0-9-]++)", re.I)
+_LABEL = re.compile(r"[A-Za-z0-9-]++")
+_AT_DOMAIN = re.compile(rf"(?:\s[aA][tT]\s++|@\s*+)[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]|{_DOT})", re.I)
+_DOT_WORDS = frozenset(("dot", "punkt", "punto", "point"))
 #: A local part that prose hardly has: a name with dots, underscores, plus signs or digits within or after letters.
 _MARKED = re.compile(r"[A-Za-z][A-Za-z0-9%+_-]*(?:[._+]|\s(?:dot|punkt|punto|point)\s|[0-9]).*(?<=[A-Za-z0-9])|[A-Za-z]{2,}[0-9]+", re.I | re.S)
 #: Words after which a plain name before 'at' is a local part.
 _CUE = re.compile(r"(?:e-?mails?|mail|contact|reach|write\s+to|address(?:\s+is)?)\s*:?\s*$", re.I)
 _PROSE = frozenset("a all am an and any are as available be been but by can do for found get go had has have he her here him his i if in is it its just listed located look me meet more my no not now of off on once one only or our out page posted published see she so some that the their them then there they this those to up us visit was we were what when where which who will with you your".split())
-_SPOKEN_WORD = re.compile(r"\s+(dot|punkt|punto|point)\s+|(\s+at\s+|\s*@\s*)", re.I)
+#: Longer local parts are in no address.
+LONGEST_LOCAL = 256
 _SPACED_AT = re.compile(r"(?<=[A-Za-z0-9])[ \t]{1,3}@[ \t]{1,3}(?=[A-Za-z0-9-]+\.[A-Za-z])|(?<=[A-Za-z0-9])[ \t]{1,3}@(?=[A-Za-z0-9-]+\.[A-Za-z])|(?<=[A-Za-z0-9])@[ \t]{1,3}(?=[A-Za-z0-9-]+\.[A-Za-z])")
 _WORD = "|".join(sorted([*DIGIT_WORDS, *SIGN_WORDS, *REPEATS], key=len, reverse=True))
-_SPELLED = re.compile(rf"(?<!\w)(?:(?:{_WORD})(?!\w)|[0-9+](?!\w))(?:[\s,-]+(?:(?:{_WORD})(?!\w)|[0-9](?!\w))){{5,}}", re.I)
+_SPELLED = re.compile(rf"(?<!\w)(?:(?:{_WORD})(?!\w)|[0-9+](?!\w))(?:[\s,-]++(?:(?:{_WORD})(?!\w)|[0-9](?!\w))){{5,}}+", re.I)
 _SPELLED_PART = re.compile(rf"({_WORD})(?!\w)|[\s,-]+", re.I)
 _DIGIT_LETTER = re.compile(r"(?<=[0-9])[OolI]{1,4}(?=[ ().-]{0,2}[0-9])|(?<=[0-9][ (.-])[OolI]{1,4}(?=[0-9])|(?<=[0-9])[OolI]{1,4}(?![A-Za-z])")
 
@@ -167,38 +173,95 @@ def lookalikes(text: str) -> Iterator[tuple[int, int, str]]:
             yield m.start(), m.end(), put or ""
 
 
+def blanks_before(text: str, at: int, least: int = 0) -> int:
+    """Where the blanks that end at ``at`` begin."""
+    while at > least and text[at - 1].isspace():
+        at -= 1
+    return at
+
+
+def blanks_after(text: str, at: int) -> int:
+    while at < len(text) and text[at].isspace():
+        at += 1
+    return at
+
+
 def bracketed(text: str) -> Iterator[tuple[int, int, str]]:
-    return ((m.start(), m.end(), "@" if (m[1] or m[2] or m[3] or m[4]).lower() in ("at", "@") else ".") for m in _BRACKETED.finditer(text))
+    done = 0
+    for m in _BRACKETED.finditer(text):
+        start = blanks_before(text, m.start(), done)
+        done = blanks_after(text, m.end())
+        yield start, done, "@" if (m[1] or m[2] or m[3] or m[4]).lower() in ("at", "@") else "."
 
 
-def addressed(text: str, m: re.Match) -> bool:
+def addressed(text: str, start: int, local: str, domain: str, top: str) -> bool:
     """Whether a spoken address beyond the list of top domains is one: by its local part, the words before it, or a dot word."""
-    local, domain, top = m[1], m[2], m[3]
-    if top.lower() in _PROSE or domain.split()[0].lower() in _PROSE:
+    if top.lower() in _PROSE or domain.split()[0].lower() in _PROSE or len(local) > LONGEST_LOCAL:
         return False
     if _MARKED.fullmatch(local):
         return True
     if not local.isalpha() or local.lower() in _PROSE:
         return False
-    return bool(_CUE.search(text, max(0, m.start() - 30), m.start()) or re.search(r"\sdot\s", domain, re.I))
+    return bool(_CUE.search(text, max(0, start - 30), start) or re.search(r"\sdot\s", domain, re.I))
+
+
+def local_part(text: str, end: int, least: int) -> tuple[int, list[tuple[int, int]]]:
+    """The start of the local part that ends at ``end``, and its dot-words with their blanks, read leftwards."""
+    start, dots = end, []
+    while True:
+        at = start
+        while at > least and text[at - 1] in _LOCAL:
+            at -= 1
+        if at == start:  # no label before this dot-word
+            return (dots.pop()[1] if dots else end), dots
+        start = at
+        if "." in text[start:end if not dots else dots[-1][0]]:
+            return start, dots
+        gap = blanks_before(text, start, least)
+        word = gap
+        while word > least and text[word - 1].isalpha() and gap - word < 6:
+            word -= 1
+        before = blanks_before(text, word, least)
+        if gap == start or before == word or text[word:gap].lower() not in _DOT_WORDS:
+            return start, dots
+        dots.append((before, start))
+        start = before
+
+
+def domain_part(text: str, start: int) -> list[tuple[int, int, int, int]]:
+    """Labels of the domain that starts here: (start of the dot, start, end, whether a dot-word stands before)."""
+    m = _LABEL.match(text, start)
+    labels = [(start, start, m.end(), 0)] if m else []
+    while m and (m := _LABEL_AFTER.match(text, m.end())):
+        labels.append((m.start(), m.start(2), m.end(), int(m[1] != ".")))
+    return labels
 
 
 def spoken(text: str) -> Iterator[tuple[int, int, str]]:
     """Bare at and dot words, only where both make up an address."""
     if not _AT_DOMAIN.search(text):
         return
-    found = {m.start(): m for m in _SPOKEN.finditer(text)}
-    taken, k = sorted((m.start(), m.end()) for m in found.values()), 0
-    for m in _SPOKEN_ANY.finditer(text):
-        while k < len(taken) and taken[k][1] <= m.start():
-            k += 1
-        apart = k == len(taken) or m.end() <= taken[k][0]
-        longer = m.start() in found and _MORE_LABELS.fullmatch(text, found[m.start()].end(), m.end())
-        if (apart or longer) and addressed(text, m):
-            found[m.start()] = m
-    for m in sorted(found.values(), key=lambda m: m.start()):
-        for w in _SPOKEN_WORD.finditer(text, m.start(), m.end()):
-            yield w.start(), w.end(), "." if w[1] else "@"
+    done = 0
+    for mark in _AT_MARK.finditer(text):
+        if mark.start() < done:
+            continue
+        end, domain_start = blanks_before(text, mark.start(), done), blanks_after(text, mark.end())
+        labels = domain_part(text, domain_start)
+        start, dots = local_part(text, end, done) if len(labels) > 1 else (end, [])
+        if start == end:
+            continue
+        # The last label after a dot-word that is a known top domain, and the last of two and more letters.
+        known = next((k for k in range(len(labels) - 1, 0, -1) if labels[k][3] and text[labels[k][1] : labels[k][2]].partition("-")[0].lower() in _TOPS), 0)
+        other = next((k for k in range(len(labels) - 1, 0, -1) if labels[k][2] - labels[k][1] > 1 and text[labels[k][1] : labels[k][2]].isalpha()), 0)
+        longer = not known or other > known and all(x[3] for x in labels[known + 1 : other + 1])
+        if other and longer and addressed(text, start, text[start:end], text[domain_start : labels[other][2]], text[labels[other][1] : labels[other][2]]):
+            known = other
+        if not known:
+            continue
+        yield from ((a, b, ".") for a, b in reversed(dots))
+        yield end, domain_start, "@"
+        yield from ((a, b, ".") for a, b, _, word in labels[1 : known + 1] if word)
+        done = labels[known][2]
 
 
 def spaced_at(text: str) -> Iterator[tuple[int, int, str]]:

@@ -75,3 +75,19 @@ def test_spoken_addresses_with_plain_dots_and_any_top_domain():
         assert not any(plain.values()) and not found, text
     for text in ("a at " * 50_000, "a.b at c." * 30_000, "a dot " * 50_000):
         pii.find_all(text)
+
+
+def test_a_million_characters_of_any_kind_stay_linear():
+    """Blanks, brackets, chains of dot-words and at words: each within seconds, where rescanning took hours."""
+    import time
+
+    texts = [" " * 10**6, ("[" + " " * 50) * 20_000, "a dot " * 170_000, "a dot b at " * 90_000, "at dot " * 140_000, "x @ " * 250_000, "x at a dot " + "dot at " * 140_000, "one " * 250_000, ("one" + " " * 1000) * 1000, "a1" * 250_000 + "- at b.com", "( at ) " * 140_000, "at " * 300_000]
+    for text in texts:
+        began = time.process_time()
+        pii.find_all(text)
+        assert time.process_time() - began < 10, text[:20]
+
+
+def test_clashing_columns(spark):
+    df = spark.createDataFrame([(1, "a@b.co", "s", 1, "f", 2)], "doc_id long, text string, spans string, n_email int, found string, __body int")
+    assert pii.scan_pii(df).first()["spans"] == "email:0:6"
