@@ -5,7 +5,9 @@ its attempt that is moved into place when complete, so a repeated task leaves on
 equal payloads the one with the largest id is a response, the others refer to it.
 
 Reading: each archive is read front to back in small pieces. A member is inflated incrementally, the
-record head parsed, the block taken by its Content-Length, and block and payload digests verified.
+record head parsed, the block taken by its Content-Length, and block and payload digests verified. Archives of other writers are read as well:
+digests in base32 or hex of any algorithm that hashlib knows, HTTP blocks without a length of their own, and ids of other forms
+(their page_id is null). Of a block in transfer chunks only the block digest is verified; unknown algorithms are passed over.
 
 Defined cases: a null payload is empty; payloads below the minimum are never revisits; rows that share
 the largest id of their payload are all responses; a row without id refers to the response, or is one if no
@@ -17,6 +19,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import os
+import re
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -32,6 +35,8 @@ from .common import cut, shared_dir, small_slices, text_of
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 PIECE = 1 << 16
 HEAD_LIMIT = 1 << 20
+#: Schemes that Spark's file systems use, and Arrow's names for the same stores.
+ALSO_KNOWN_AS = {"s3a": "s3", "s3n": "s3", "wasb": "abfs", "wasbs": "abfss"}
 
 
 def filesystem(uri: str):
@@ -40,7 +45,8 @@ def filesystem(uri: str):
 
     if "://" not in uri:
         uri = "file://" + os.path.abspath(uri.removeprefix("file:"))
-    return fs.FileSystem.from_uri(uri)
+    scheme, _, rest = uri.partition("://")
+    return fs.FileSystem.from_uri(f"{ALSO_KNOWN_AS.get(scheme, scheme)}://{rest}")
 
 
 def sha1_label(data: bytes) -> str:
@@ -158,12 +164,11 @@ class ArchiveReader:
         left = int(head["content-length"])
         held = held[at + 4 :]
         is_http = head.get("content-type", "").startswith("application/http")
-        block_sum, payload_sum, payload, size, http = hashlib.sha1(), hashlib.sha1(), bytearray(), 0, None if is_http else {}
-        http_held = bytearray()
-        while left or not held:
+        told, told_block = (digest_of(head.get(f"warc-{x}-digest")) for x in ("payload", "block"))
+        block_sum, payload_sum, own_sum = new_sum(told_block), new_sum(told), hashlib.sha1()
+        payload, size, http, http_held = bytearray(), 0, None if is_http else {}, bytearray()
+        while left:
             if not held:
-                if not left:
-                    break
                 held += self._next(pieces)
             piece, held = held[:left], held[left:]
             left -= len(piece)
@@ -171,10 +176,13 @@ class ArchiveReader:
             if http is None:
                 http_held += piece
                 if (at := http_held.find(b"\r\n\r\n")) < 0:
+                    if len(http_held) > HEAD_LIMIT:
+                        raise ValueError("an HTTP head is too long")
                     continue
                 http = {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in bytes(http_held[:at]).decode("latin-1").split("\r\n")[1:])}
                 piece = http_held[at + 4 :]
             payload_sum.update(piece)
+            own_sum.update(piece)
             size += len(piece)
             if self.keep:
                 payload += piece
@@ -182,13 +190,14 @@ class ArchiveReader:
             held += piece
         if bytes(held) != b"\r\n\r\n":
             raise ValueError("a record does not end where its length says")
-        kind = head["warc-type"]
-        told = bytes.fromhex(_hex(head["warc-payload-digest"])) if "warc-payload-digest" in head else None
-        if "warc-block-digest" in head and _hex(head["warc-block-digest"]) != block_sum.hexdigest():
+        kind, http = head.get("warc-type", ""), http or {}
+        if told_block and told_block[1] != block_sum.digest():
             raise ValueError("block digest differs")
-        if kind == "response" and (told != payload_sum.digest() or size != int(http["content-length"])):
+        length = int(http["content-length"]) if http.get("content-length", "").isdigit() else None
+        if kind == "response" and "transfer-encoding" not in http and (told and told[1] != payload_sum.digest() or length not in (None, size)):
             raise ValueError("payload digest or length differs")
-        return {"head": head, "type": kind, "payload": bytes(payload), "digest": told.hex() if told else None, "size": int(http["content-length"]) if is_http else size}
+        own = own_sum.hexdigest() if kind != "revisit" else told[1].hex() if told and told[0] == "sha1" else None
+        return {"head": head, "type": kind, "payload": bytes(payload), "digest": own, "size": length if kind == "revisit" else size}
 
     @staticmethod
     def _next(pieces: Iterator[bytes]) -> bytes:
@@ -198,13 +207,28 @@ class ArchiveReader:
         return piece
 
 
-def _hex(label: str) -> str:
-    return base64.b32decode(label.partition(":")[2]).hex()
+def digest_of(label: str | None) -> tuple[str, bytes] | None:
+    """(algorithm, digest) of ``algorithm:value`` in hex or base32; None for unknown algorithms and malformed values."""
+    name, _, value = (label or "").partition(":")
+    name = name.strip().lower().replace("-", "")
+    if name not in hashlib.algorithms_guaranteed or not (size := hashlib.new(name).digest_size):
+        return None
+    try:
+        if len(value) == 2 * size:
+            return name, bytes.fromhex(value)
+        found = base64.b32decode(value.upper() + "=" * (-len(value) % 8))
+    except ValueError:
+        return None
+    return (name, found) if len(found) == size else None
+
+
+def new_sum(told: tuple[str, bytes] | None):
+    return hashlib.new(told[0]) if told else hashlib.sha1()
 
 
 def _key(urn: str | None) -> int | None:
     digits = (urn or "").removeprefix("<urn:page:").removesuffix(">")
-    return int(digits) if digits else None
+    return int(digits) if re.fullmatch("-?[0-9]{1,18}", digits) else None
 
 
 def read_archives(manifest: DataFrame, folder: str, keep_payload: bool = True) -> DataFrame:
@@ -218,7 +242,7 @@ def read_archives(manifest: DataFrame, folder: str, keep_payload: bool = True) -
                 with files.open_input_stream(path, compression=None) as stream:
                     for r in ArchiveReader(stream, keep_payload):
                         if r["type"] in ("response", "revisit"):
-                            rows.append((_key(r["head"]["warc-record-id"]), r["head"]["warc-target-uri"], r["size"], r["digest"], r["type"], _key(r["head"].get("warc-refers-to")), r["payload"] if keep_payload and r["type"] == "response" else None))
+                            rows.append((_key(r["head"].get("warc-record-id")), r["head"].get("warc-target-uri"), r["size"], r["digest"], r["type"], _key(r["head"].get("warc-refers-to")), r["payload"] if keep_payload and r["type"] == "response" else None))
                         if len(rows) >= 256:
                             yield _rows(rows, keep_payload)
                             rows = []

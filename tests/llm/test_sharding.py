@@ -1,5 +1,8 @@
+import math
 import zlib
 
+import xxhash
+
 from boundsketch.llm import sharding as s
 
 
@@ -36,3 +39,20 @@ def test_weights(spark):
 
 def test_empty_table(spark):
     assert s.number_slots(s.assign_shards(frame(spark, []))).count() == 0
+
+
+def race(key, shard, weight):
+    """The race time by another implementation: the engine hashes column after column, the hash before as seed."""
+    held = 42
+    for part in (b"rendezvous", None if key is None else key.to_bytes(8, "little", signed=True), shard.to_bytes(4, "little")):
+        held = held if part is None else xxhash.xxh64_intdigest(part, seed=held)
+    return -math.log(((held >> 11) + 0.5) / 2**53) / weight
+
+
+def test_shards_agree_with_brute_force(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").unionByName(frame(spark, [(None, "x"), (-5, None), (2**62, "long " * 200_000)]).select("doc_id", "text"))
+    for weights in ((1.0,) * 8, (0.5, 2.0, 0.0, 3.0)):
+        for r in s.assign_shards(docs, weights=weights, added_weight=1.5).collect():
+            times = [race(r["doc_id"], k, w) if w else math.inf for k, w in enumerate([*weights, 1.5])]
+            assert r["shard"] == min(range(len(weights)), key=times.__getitem__)
+            assert r["grown_shard"] == min(range(len(weights) + 1), key=times.__getitem__)

@@ -53,3 +53,41 @@ def test_one_member_per_record(tmp_path):
 def test_empty_table(spark):
     folder = warc.archive_folder(spark)
     assert warc.read_archives(warc.write_archives(frame(spark, []), folder), folder).count() == 0
+
+
+def foreign(kind, head, block):
+    fields = [("WARC-Type", kind), ("WARC-Record-ID", "<urn:uuid:0e1b>"), ("WARC-Date", "d"), ("WARC-Target-URI", "http://x/"), *head]
+    return warc.member(warc.record_bytes(fields, block), 6)
+
+
+def test_archives_of_other_writers(tmp_path):
+    http, body = b"HTTP/1.1 200 OK\r\nX: y\r\n\r\n", b"hello"
+    page = ("Content-Type", "application/http; msgtype=response")
+    hexed, long = "sha1:" + hashlib.sha1(body).hexdigest(), "sha-256:" + hashlib.sha256(body).hexdigest()
+    chunked = b"HTTP/1.1 200 OK\r\nTransfer-Encoding: chunked\r\n\r\n5\r\nhello\r\n0\r\n\r\n"
+    members = [
+        foreign("response", [page, ("WARC-Payload-Digest", hexed)], http + body),
+        foreign("response", [page, ("WARC-Payload-Digest", long), ("WARC-Block-Digest", "crc32:00")], http + body),
+        foreign("response", [page], http + body),
+        foreign("response", [page, ("WARC-Payload-Digest", hexed)], chunked),
+        foreign("resource", [("Content-Type", "text/plain")], b"plain"),
+        foreign("metadata", [], b""),
+        foreign("revisit", [page, ("WARC-Payload-Digest", warc.sha1_label(body))], http),
+        foreign("request", [("Content-Type", "application/http; msgtype=request")], b"GET / HTTP/1.1\r\n\r\n"),
+    ]
+    (tmp_path / "x").write_bytes(b"".join(members))
+    got = list(warc.ArchiveReader(open(tmp_path / "x", "rb")))
+    assert [r["type"] for r in got] == ["response"] * 4 + ["resource", "metadata", "revisit", "request"]
+    assert [r["payload"] for r in got[:3]] == [body] * 3 and [r["size"] for r in got[:3]] == [5] * 3
+    assert all(r["digest"] == hashlib.sha1(body).hexdigest() for r in (*got[:3], got[6])) and got[6]["size"] is None
+    assert got[4]["payload"] == b"plain" and warc._key("<urn:uuid:0e1b>") is None and warc._key("<urn:page:-7>") == -7
+    bad = foreign("response", [page, ("WARC-Payload-Digest", "sha1:" + hashlib.sha1(b"other").hexdigest())], http + body)
+    (tmp_path / "y").write_bytes(bad)
+    with pytest.raises(ValueError, match="payload"):
+        list(warc.ArchiveReader(open(tmp_path / "y", "rb")))
+
+
+def test_file_systems_by_the_names_that_spark_uses(tmp_path):
+    assert warc.filesystem(f"file://{tmp_path}")[1] == warc.filesystem(str(tmp_path))[1] == str(tmp_path)
+    store, path = warc.filesystem("s3a://bucket/folder?region=us-east-1")
+    assert store.type_name == "s3" and path == "bucket/folder"
