@@ -53,10 +53,11 @@ def poisson_one(seed_column: Column) -> Column:
     return case
 
 
-def bootstrap(sample: DataFrame, keys: Sequence[str], x: str, row_id: Sequence[str], replicates: int = 50, seed: int = 11) -> DataFrame:
+def bootstrap(sample: DataFrame, keys: Sequence[str], x: str, row_id: Sequence[str], replicates: int = 50, seed: int = 11, rank_fn: str = "xxhash64") -> DataFrame:
     """keys, avg, std_err, lo, hi of the sample mean, from Poisson-weighted replicates; no guarantee for long tails."""
     e = sample.withColumn("b", F.explode(F.sequence(F.lit(1), F.lit(replicates))))
-    e = e.withColumn("w", poisson_one(F.xxhash64(F.lit(seed), "b", *row_id)))
+    draw = rank_key(["b", *row_id], seed, rank_fn)
+    e = e.withColumn("w", poisson_one(draw if rank_fn == "xxhash64" else F.conv(F.substring(draw, 1, 8), 16, 10).cast("long")))
     means = e.groupBy(*keys, "b").agg((F.sum(F.col(x).cast("double") * F.col("w")) / F.nullif(F.sum("w"), F.lit(0))).alias("m"))
     return means.groupBy(*keys).agg(F.avg("m").alias("avg"), F.stddev("m").alias("std_err"), F.percentile("m", 0.025).alias("lo"), F.percentile("m", 0.975).alias("hi"))
 

@@ -13,7 +13,7 @@ Bucket = tuple[float, float, int, int]  # lo, hi, rows, sample rows
 
 
 class Scan:
-    """The linear scan of one group; feed sorted distinct values in pieces, collect closed buckets.
+    """The linear scan of one group; feed sorted distinct values, or cells [x, hi] of them, in pieces, collect closed buckets.
 
     ``strict`` merges while the bucket's sample does not grow, ``cost`` while it grows by one at most.
     ``printed`` is the ablation: merges only when the sample grows.
@@ -28,39 +28,40 @@ class Scan:
         self.open = None
         return done
 
-    def feed(self, x: np.ndarray, mult: np.ndarray) -> Iterator[Bucket]:
-        yield from (self._strict if self.rule == "strict" else self._step)(x, mult)
+    def feed(self, x: np.ndarray, mult: np.ndarray, hi: np.ndarray | None = None) -> Iterator[Bucket]:
+        yield from (self._strict if self.rule == "strict" else self._step)(x, mult, x if hi is None else hi)
 
     def _fits(self, width: np.ndarray) -> np.ndarray:
         return width * width * self.log <= 2 * self.eps * self.eps
 
-    def _strict(self, x: np.ndarray, mult: np.ndarray) -> Iterator[Bucket]:
+    def _strict(self, x: np.ndarray, mult: np.ndarray, hi: np.ndarray) -> Iterator[Bucket]:
         """Whole runs at once: the last value within reach of the first is found by bisection."""
-        x = x.astype(float)
+        x, hi = x.astype(float), hi.astype(float)
         reach = self.eps * math.sqrt(2 / self.log)
         total = np.concatenate(([0], np.cumsum(mult)))
         at = 0
         while at < len(x):
             lo = self.open[0] if self.open else x[at]
-            end = int(np.searchsorted(x, lo + reach, side="right"))
-            while end > at and not self._fits(x[end - 1] - lo):
+            end = int(np.searchsorted(hi, lo + reach, side="right"))
+            while end > at and not self._fits(hi[end - 1] - lo):
                 end -= 1
-            while end < len(x) and self._fits(x[end] - lo):
+            while end < len(x) and self._fits(hi[end] - lo):
                 end += 1
-            if end <= at:
+            if end <= at and self.open:
                 yield tuple(self.open)
                 self.open = None
                 continue
+            end = max(end, at + 1)
             rows = int(total[end] - total[at])
-            self.open = [lo, float(x[end - 1]), rows + (self.open[2] if self.open else 0), 1]
+            self.open = [lo, float(hi[end - 1]), rows + (self.open[2] if self.open else 0), 1]
             at = end
             if at < len(x):
                 yield tuple(self.open)
                 self.open = None
 
-    def _step(self, x: np.ndarray, mult: np.ndarray) -> Iterator[Bucket]:
-        for value, m in zip(x.tolist(), mult.tolist(), strict=True):
-            value = float(value)
+    def _step(self, x: np.ndarray, mult: np.ndarray, hi: np.ndarray) -> Iterator[Bucket]:
+        for first, m, value in zip(x.tolist(), mult.tolist(), hi.tolist(), strict=True):
+            first, value = float(first), float(value)
             steps = [m] if self.rule == "cost" else [1] * m
             for count in steps:
                 if self.open:
@@ -72,7 +73,7 @@ class Scan:
                         self.open = [lo, value, rows, max(1, min(rows, h))]
                         continue
                     yield tuple(self.open)
-                self.open = [value, value, count, 1]
+                self.open = [first, value, count, max(1, min(count, self._real(value - first)))]
 
     def _real(self, width: float) -> float:
         return 0 if width == 0 else math.ceil(width * width * self.log / (2 * self.eps * self.eps)) if self.eps else math.inf

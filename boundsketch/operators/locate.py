@@ -11,7 +11,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-BROADCAST_BUCKETS = 500_000
+#: Bucket tables beyond so many bytes are joined instead of broadcast.
+BROADCAST_BYTES = 64 << 20
 CELLS = 64
 
 
@@ -40,8 +41,9 @@ def binned_join(df: DataFrame, scheme: DataFrame, keys: list[str], x: str) -> Da
 
 
 def broadcast_search(df: DataFrame, scheme: DataFrame, keys: list[str], x: str) -> DataFrame:
-    """Bisection in sorted bucket arrays on the workers; beyond BROADCAST_BUCKETS buckets, the join instead."""
-    if scheme.count() > BROADCAST_BUCKETS:
+    """Bisection in sorted bucket arrays on the workers; beyond BROADCAST_BYTES, the join instead."""
+    each = F.lit(24) + sum((F.coalesce(F.octet_length(F.col(k).cast("string")), F.lit(0)) for k in keys), F.lit(64 * len(keys)))
+    if (scheme.agg(F.sum(each)).first()[0] or 0) > BROADCAST_BYTES:
         return binned_join(df, scheme, keys, x)
     table: dict[tuple, list] = {}
     for r in scheme.select(*keys, "lo", "hi", "bucket_id").orderBy(*keys, "lo").collect():

@@ -2,6 +2,9 @@
 
 Buckets stay fixed; only counters and sampled rows change. Every choice among rows is by permanent random rank, so a step gives the
 same result however often it is retried.
+
+A sliding window keeps, beside its sketch, how many rows each bucket took in each slice of time, counted as they came. A step reads
+the sketch, these counters and the new slice; raw rows of the window are read again only for the groups that must be rebuilt.
 """
 
 from __future__ import annotations
@@ -19,7 +22,8 @@ from pyspark.sql import types as T
 from ..functions.hoeffding import bound, log_term
 from ..functions.ranks import rank_key
 from ..spec import SketchSpec
-from . import locate, sketch
+from ..storage import cut
+from . import locate, profile, sketch
 from .sketch import Sketch
 
 
@@ -53,8 +57,14 @@ def append(s: Sketch, old: DataFrame, delta_rows: DataFrame) -> Sketch:
     merged = merged.withColumn("n_target", F.coalesce(F.least("capacity", "population"), F.col("population")))
     columns = old.columns
     held = s.rows.select(*columns, "bucket_id").unionByName(fresh.select(*columns, "bucket_id"))
-    sample = sketch.reservoir(held, merged, keys, spec.row_id, spec.rank_fn, spec.seed)
-    return Sketch(sketch.weigh(sample, merged, keys), merged, spec)
+    merged = cut(merged)
+    groups = None if s.groups is None else cut(profile.merge(s.groups.unionByName(profile.groups(delta_rows, keys, spec.value)), keys))
+    # Ranks of the old sample are the smallest of all old rows, so the merged sample needs no threshold on them.
+    return Sketch(_lowest(held, merged, spec), merged, spec, groups)
+
+
+def _lowest(held: DataFrame, scheme: DataFrame, spec: SketchSpec) -> DataFrame:
+    return sketch.reservoir(held, scheme, list(spec.keys), spec.row_id, spec.rank_fn, spec.seed)
 
 
 @dataclass(frozen=True)
@@ -154,75 +164,155 @@ def plan(state: DataFrame, keys: Sequence[str], delta: float, method: str = "pop
     return state.groupBy(*keys).applyInPandas(run, schema)
 
 
-def slide_counters(s: Sketch, live: DataFrame, fresh: DataFrame, time: str, start: str) -> DataFrame:
+def slice_of(time: str, hours: int) -> Column:
+    """The start of the slice of ``hours`` that a row belongs to."""
+    return F.window(time, f"{hours} hours")["start"]
+
+
+def place(rows: DataFrame, scheme: DataFrame, spec: SketchSpec) -> DataFrame:
+    """Rows with a value and their bucket_id; 0 for outliers."""
+    held = locate.assign(rows.filter(F.col(spec.value).isNotNull()), scheme.filter("bucket_id > 0"), list(spec.keys), spec.value)
+    return held.withColumn("bucket_id", F.coalesce("bucket_id", F.lit(0)))
+
+
+def count_slices(placed: DataFrame, keys: Sequence[str], value: str) -> DataFrame:
+    """keys, bucket_id, slice, rows, lo, hi: the counters that a window keeps."""
+    v = F.col(value).cast("double")
+    return placed.groupBy(*keys, "bucket_id", "slice").agg(F.count("*").alias("rows"), F.min(v).alias("lo"), F.max(v).alias("hi"))
+
+
+def total_slices(rows: DataFrame, keys: Sequence[str], value: str) -> DataFrame:
+    """keys, slice, rows, n, total: what a group's mean and counts follow from."""
+    return rows.groupBy(*keys, "slice").agg(F.count("*").alias("rows"), F.count(value).alias("n"), F.sum(F.col(value).cast("double")).alias("total"))
+
+
+def slide_counters(s: Sketch, counters: DataFrame, fresh: DataFrame, time: str, start: str) -> DataFrame:
     """Per bucket: rows and sample rows that expire before ``start``, rows added, rows live, sample rows that survive.
 
-    ``live`` is the old window's rows by bucket (in production: counters stored at insertion, by slice).
+    ``counters`` are the window's by slice, ``fresh`` those of the new slices.
     """
-    keys = list(s.spec.keys)
-    on = [*keys, "bucket_id"]
-    old = F.col(time) < F.lit(start).cast("timestamp_ntz")
-    total = live.groupBy(*on).agg(F.count("*").alias("population_before"), F.count_if(old).alias("deleted"))
-    kept = s.rows.groupBy(*on).agg(F.count("*").alias("kept_before"), F.count_if(old).alias("kept_deleted"))
-    new = fresh.groupBy(*on).agg(F.count("*").alias("added"))
+    on = [*s.spec.keys, "bucket_id"]
+    edge = F.lit(start).cast("timestamp_ntz")
+    gone = F.col("slice") < edge
+    total = counters.groupBy(*on).agg(F.sum("rows").alias("population_before"), F.sum(F.when(gone, F.col("rows")).otherwise(0)).alias("deleted"))
+    kept = s.rows.groupBy(*on).agg(F.count("*").alias("kept_before"), F.count_if(F.col(time) < edge).alias("kept_deleted"))
+    new = fresh.groupBy(*on).agg(F.sum("rows").alias("added"))
     j = total.join(kept, on, "full").join(new, on, "full")
     for c in ("population_before", "deleted", "kept_before", "kept_deleted", "added"):
-        j = j.withColumn(c, F.coalesce(c, F.lit(0)))
+        j = j.withColumn(c, F.coalesce(c, F.lit(0).cast("long")))
     return j.withColumn("live", F.col("population_before") - F.col("deleted") + F.col("added")).withColumn("survived", F.col("kept_before") - F.col("kept_deleted"))
 
 
 @dataclass
-class Slide:
+class Window:
+    """A sliding window: its sketch, its counters by bucket and slice, its totals by group and slice."""
+
     sketch: Sketch
+    counters: DataFrame
+    totals: DataFrame
+    time: str
+    hours: int
+
+    @property
+    def groups(self) -> DataFrame:
+        keys = list(self.sketch.spec.keys)
+        g = self.totals.groupBy(*keys).agg(F.sum("rows").alias("rows"), F.sum("n").alias("n"), F.sum("total").alias("total"))
+        return g.withColumn("mean", F.try_divide("total", "n"))
+
+
+@dataclass
+class Slide:
+    window: Window
     state: DataFrame
+    #: The groups that were rebuilt; empty if none.
+    failed: DataFrame
     rebuilt: bool
 
+    @property
+    def sketch(self) -> Sketch:
+        return self.window.sketch
+
+
+def open_window(df: DataFrame, spec: SketchSpec, time: str, hours: int, built: Sketch | None = None) -> Window:
+    """The first window: a sketch of ``df``, and counters by slices of ``hours``."""
+    rows = df.withColumn("slice", slice_of(time, hours))
+    s = built or sketch.build(df, spec)
+    s = Sketch(s.rows.drop("slice"), s.scheme, spec, s.groups)
+    counters = cut(count_slices(place(rows, s.scheme, spec), spec.keys, spec.value))
+    return Window(s, counters, cut(total_slices(rows, spec.keys, spec.value)), time, hours)
+
 
-def slide(s: Sketch, window_rows: DataFrame, fresh_rows: DataFrame, time: str, start: str, allocation: str = "free", method: str = "population") -> Slide:
-    """One step: drop rows before ``start``, add a planned number of the new ones, audit or rebuild.
+def advance(w: Window, fresh_rows: DataFrame, start: str, live_rows: DataFrame | None = None, allocation: str = "free", method: str = "population") -> Slide:
+    """One step: drop what lies before ``start``, add a planned number of the new rows, audit, rebuild the groups that fail.
 
     ``allocation="free"`` adds as many new rows per bucket as the plan says and weighs old and new together;
     ``"slice"`` weighs what survives and what comes separately; ``"threshold"`` takes the new rows whose ranks lie below
-    the largest kept rank, which leaves a truly uniform sample, and only audits.
+    the largest kept rank, which leaves a truly uniform sample, and only audits. ``live_rows``, the raw rows of the new window,
+    are read for failing groups only.
     """
-    spec, keys = s.spec, list(s.spec.keys)
-    on, delta = [*keys, "bucket_id"], spec.target.delta
-    columns = fresh_rows.columns
-    real = s.scheme.filter("bucket_id > 0")
-    place = lambda d: locate.assign(d.filter(F.col(spec.value).isNotNull()), real, keys, spec.value).withColumn("bucket_id", F.coalesce("bucket_id", F.lit(0)))
-    live, fresh = place(window_rows), place(fresh_rows)
-    counters = slide_counters(s, live, fresh, time, start)
+    s, spec = w.sketch, w.sketch.spec
+    keys, delta = list(spec.keys), spec.target.delta
+    on, columns = [*keys, "bucket_id"], fresh_rows.columns
+    edge = F.lit(start).cast("timestamp_ntz")
+    sliced = fresh_rows.withColumn("slice", slice_of(w.time, w.hours))
+    fresh = cut(place(sliced, s.scheme, spec).withColumn("rank_key", rank_key(spec.row_id, spec.seed, spec.rank_fn)))
+    new_counts = count_slices(fresh, keys, spec.value)
+    totals = cut(w.totals.filter(F.col("slice") >= edge).unionByName(total_slices(sliced, keys, spec.value)))
+    counts = slide_counters(s, w.counters, new_counts, w.time, start)
     bounds = s.scheme.select(*on, "lo", "hi", "eps", "capacity", "origin", "scheme_id")
-    ends = fresh.filter("bucket_id = 0").groupBy(*on).agg(F.min(F.col(spec.value).cast("double")).alias("__lo"), F.max(F.col(spec.value).cast("double")).alias("__hi"))
-    state = counters.join(bounds, on, "left").join(ends, on, "left").withColumn("lo", F.coalesce(F.least("lo", "__lo"), F.col("lo"), F.col("__lo"))).withColumn("hi", F.coalesce(F.greatest("hi", "__hi"), F.col("hi"), F.col("__hi"))).withColumn("eps", F.coalesce("eps", F.lit(0.0))).drop("__lo", "__hi").filter("live > 0")
-    every = window_rows.filter(F.col(time) >= F.lit(start).cast("timestamp_ntz")).unionByName(fresh_rows)
-    means = every.groupBy(*keys).agg(F.avg(F.col(spec.value).cast("double")).alias("__mean"))
+    ends = new_counts.filter("bucket_id = 0").groupBy(*on).agg(F.min("lo").alias("__lo"), F.max("hi").alias("__hi"))
+    state = counts.join(bounds, on, "left").join(ends, on, "left").withColumn("lo", F.coalesce(F.least("lo", "__lo"), "lo", "__lo")).withColumn("hi", F.coalesce(F.greatest("hi", "__hi"), "hi", "__hi")).withColumn("eps", F.coalesce("eps", F.lit(0.0))).drop("__lo", "__hi").filter("live > 0")
+    means = totals.groupBy(*keys).agg((F.sum("total") / F.sum("n")).alias("__mean"))
     state = state.join(means.withColumn("target", spec.target.column(F.col("__mean"))).drop("__mean"), keys)
-    survivors = s.rows.filter(F.col(time) >= F.lit(start).cast("timestamp_ntz")).select(*columns, "bucket_id", "rank_key")
-    ranked = fresh.withColumn("rank_key", rank_key(spec.row_id, spec.seed, spec.rank_fn)).select(*columns, "bucket_id", "rank_key")
+    survivors = s.rows.filter(F.col(w.time) >= edge).select(*columns, "bucket_id", "rank_key")
     if allocation == "threshold":
         limit = survivors.groupBy(*on).agg(F.max("rank_key").alias("__limit"))
         whole = state.filter("survived = population_before - deleted").select(*on, F.lit(True).alias("__whole"))
-        taken = ranked.join(limit, on, "left").join(whole, on, "left").filter(F.col("__whole") | (F.col("rank_key") <= F.col("__limit"))).drop("__limit", "__whole")
+        taken = fresh.join(limit, on, "left").join(whole, on, "left").filter(F.col("__whole") | (F.col("rank_key") <= F.col("__limit"))).select(*columns, "bucket_id", "rank_key")
         planned = state.join(taken.groupBy(*on).agg(F.count("*").alias("n_add")), on, "left").withColumn("n_add", F.coalesce("n_add", F.lit(0)))
         checked = audit(planned.withColumn("kept", F.col("survived") + F.col("n_add")).withColumn("population", F.col("live")), keys, "target", delta)
-        rebuild = not checked.filter("NOT ok").isEmpty()
+        planned = cut(planned.join(checked.select(*keys, (~F.col("ok")).alias("rebuild")), keys))
     else:
-        planned = plan(state, keys, delta, method).cache()
-        rebuild = not planned.filter("rebuild").isEmpty()
-        fitted = planned.withColumn("population", F.col("added")).select(*on, "population", "n_add")
-        taken = sketch.reservoir(ranked.drop("rank_key"), fitted, keys, spec.row_id, spec.rank_fn, spec.seed, limit="n_add").select(*columns, "bucket_id", "rank_key")
-    if rebuild:
-        return Slide(sketch.build(every, spec), planned, True)
-    populations = planned.withColumn("population", F.col("live"))
+        planned = cut(plan(state, keys, delta, method))
+        fitted = planned.withColumn("population", F.col("added")).filter("n_add > 0").select(*on, "population", "n_add")
+        taken = sketch.reservoir(fresh.drop("rank_key"), fitted, keys, spec.row_id, spec.rank_fn, spec.seed, limit="n_add").select(*columns, "bucket_id", "rank_key")
+    failed = planned.filter("rebuild").select(*keys).distinct()
+    fine = planned.filter("NOT rebuild")
+    populations = fine.withColumn("population", F.col("live"))
     scheme = populations.withColumn("n_target", F.col("survived") + F.col("n_add")).select(*on, "lo", "hi", "eps", "population", "n_target", "capacity", F.coalesce("origin", F.lit("outlier")).alias("origin"), F.coalesce("scheme_id", F.lit("s")).alias("scheme_id"))
     if allocation == "slice":
-        old = sketch.weigh(survivors, populations.withColumn("population", F.col("population_before") - F.col("deleted")), keys)
-        new = sketch.weigh(taken, populations.withColumn("population", F.col("added")), keys)
-        rows = old.unionByName(new)
+        # A part without sample rows is stood for by the other.
+        lasting = F.col("population_before") - F.col("deleted")
+        of_old = F.when((F.col("n_add") > 0) | (F.col("added") == 0), lasting).otherwise(F.col("live"))
+        of_new = F.when((F.col("survived") > 0) | (lasting == 0), F.col("added")).otherwise(F.col("live"))
+        old = sketch.weigh(survivors, populations.withColumn("population", of_old), keys)
+        rows = old.unionByName(sketch.weigh(taken, populations.withColumn("population", of_new), keys))
     else:
         rows = sketch.weigh(survivors.unionByName(taken), populations, keys)
-    return Slide(Sketch(rows, scheme, spec), planned, False)
+    counters = w.counters.filter(F.col("slice") >= edge).unionByName(new_counts)
+    rebuilt = not failed.isEmpty()
+    if rebuilt:
+        if live_rows is None:
+            raise ValueError("a group must be rebuilt, which needs the raw rows of the window")
+        again = open_window(live_rows.join(failed, keys, "left_semi"), spec, w.time, w.hours)
+        counters = counters.join(failed, keys, "left_anti").unionByName(again.counters)
+        scheme = scheme.unionByName(again.sketch.scheme)
+        rows = rows.unionByName(again.sketch.rows.select(*rows.columns))
+    moved = Window(Sketch(cut(rows), cut(scheme) if rebuilt else scheme, spec), cut(counters), totals, w.time, w.hours)
+    moved.sketch.groups = moved.groups
+    return Slide(moved, planned, failed, rebuilt)
+
+
+def slide(s: Sketch, window_rows: DataFrame, fresh_rows: DataFrame, time: str, start: str, allocation: str = "free", method: str = "population", hours: int = 1) -> Slide:
+    """One step from a sketch without counters: they are counted here, once, from the rows of the old window."""
+    w = open_window(window_rows, s.spec, time, hours, s)
+    live = window_rows.filter(F.col(time) >= F.lit(start).cast("timestamp_ntz")).unionByName(fresh_rows)
+    return advance(w, fresh_rows, start, live, allocation, method)
+
+
+def refreshed(s: Sketch, df: DataFrame, last_built: str, now: str, every_days: int) -> tuple[Sketch, bool]:
+    """The sketch, rebuilt from ``df`` if the periodic refresh is due."""
+    return (rebuild(df, s.spec), True) if due(last_built, now, every_days) else (s, False)
 
 
 def rebuild(df: DataFrame, spec: SketchSpec) -> Sketch:

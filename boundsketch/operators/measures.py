@@ -12,6 +12,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.hoeffding import size
+from ..functions.ranks import share_of
 from ..spec import ErrorTarget, SketchSpec
 from . import estimate, locate, partition, profile, sketch
 from . import scheme as schemes
@@ -51,19 +52,25 @@ def compare_sizes(sized: DataFrame, keys: Sequence[str]) -> DataFrame:
 def coverage(df: DataFrame, spec: SketchSpec, samples: int) -> DataFrame:
     """keys, samples, within, share: how many of ``samples`` independent sketches meet the target; one job.
 
-    The scheme is designed once; each seed ranks the rows anew.
+    The scheme is designed once; each seed ranks the rows anew. Buckets kept whole have one mean for all seeds. Of the others a row is
+    copied only for the seeds in which its rank is near enough to be drawn, and single draws are partial aggregates.
     """
     keys = list(spec.keys)
-    s = schemes.design(df, spec)
-    placed = locate.assign(df.filter(F.col(spec.value).isNotNull()), s, keys, spec.value).select(*keys, "bucket_id", spec.value, *spec.row_id)
-    tries = placed.withColumn("seed", F.explode(F.sequence(F.lit(1), F.lit(samples))))
-    on = ["seed", *keys, "bucket_id"]
-    rank = F.xxhash64("seed", *spec.row_id)
-    limits = s.select(*keys, "bucket_id", "n_target", "population")
-    kept = tries.withColumn("place", F.row_number().over(W.partitionBy(*on).orderBy(rank))).join(limits, [*keys, "bucket_id"]).filter("place <= n_target")
-    means = kept.groupBy(*on, "population").agg(F.avg(F.col(spec.value).cast("double")).alias("m"))
+    on = [*keys, "bucket_id"]
+    s, groups = schemes.design_with_groups(df, spec)
+    limits = s.select(*on, "n_target", "population")
+    placed = locate.assign(df.filter(F.col(spec.value).isNotNull()), s, keys, spec.value).select(*on, F.col(spec.value).cast("double").alias("__v"), *spec.row_id).join(limits, on)
+    known = placed.filter("n_target >= population").groupBy(*on, "population").agg(F.avg("__v").alias("m"))
+    seeds = F.sequence(F.lit(1), F.lit(samples))
+    drawn = placed.filter("n_target < population")
+    rank = lambda seed: F.xxhash64(seed, *spec.row_id)
+    near = (F.col("n_target") + sketch.DEVIATIONS * F.sqrt(F.col("n_target").cast("double")) + sketch.SPARE) / F.col("population")
+    tried = drawn.withColumn("seed", F.explode(F.filter(seeds, lambda k: share_of(rank(k)) <= near))).withColumn("rank", rank(F.col("seed")))
+    one = tried.filter("n_target = 1").groupBy("seed", *on, "population").agg(F.min_by("__v", "rank").alias("m"))
+    more = tried.filter("n_target > 1").withColumn("place", F.row_number().over(W.partitionBy("seed", *on).orderBy("rank"))).filter("place <= n_target").groupBy("seed", *on, "population").agg(F.avg("__v").alias("m"))
+    means = one.unionByName(more).unionByName(known.withColumn("seed", F.explode(seeds)))
     est = means.groupBy("seed", *keys).agg((F.sum(F.col("population") * F.col("m")) / F.sum("population")).alias("est"))
-    t = profile.with_target(profile.groups(df, keys, spec.value), spec.target).select(*keys, "mean", "eps")
+    t = profile.with_target(groups, spec.target).select(*keys, "mean", "eps")
     j = est.join(t, keys).withColumn("ok", F.abs(F.col("est") - F.col("mean")) <= F.col("eps") * (1 + 1e-9))
     return j.groupBy(*keys).agg(F.count("*").alias("samples"), F.count_if("ok").alias("within"), (F.count_if("ok") / F.count("*")).alias("share"))
 
@@ -77,23 +84,41 @@ def tightness(df: DataFrame, spec: SketchSpec) -> DataFrame:
     return a.join(t, keys).select(*keys, (err / F.col("eps")).alias("error_over_target"), F.try_divide("avg_err", "eps").alias("linear_over_target"), F.try_divide("avg_joint", "eps").alias("joint_over_target"))
 
 
-def timed(spark: SparkSession, run: Callable[[], DataFrame]) -> dict:
-    """Wall seconds and the executors' total run time of writing ``run()`` to nowhere."""
+def metered(spark: SparkSession, run: Callable):
+    """(what ``run()`` returns, wall seconds, executors' total run time and bytes read of the jobs it started)."""
     group = f"timed-{uuid.uuid4().hex}"
     spark.sparkContext.setJobGroup(group, "timed run")
     began = time.time()
-    run().write.format("noop").mode("overwrite").save()
+    try:
+        result = run()
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
     wall = time.time() - began
     tracker, store = spark.sparkContext.statusTracker(), spark.sparkContext._jsc.sc().statusStore()
-    machine = 0
+    machine = read = 0
     for job in tracker.getJobIdsForGroup(group):
         info = tracker.getJobInfo(job)
         for stage in info.stageIds if info else ():
             try:
-                machine += store.lastStageAttempt(stage).executorRunTime()
+                last = store.lastStageAttempt(stage)
             except Exception:  # a skipped stage has no attempt
                 continue
-    return {"wall_s": wall, "machine_s": machine / 1000}
+            machine += last.executorRunTime()
+            read += last.inputBytes()
+    return result, {"wall_s": wall, "machine_s": machine / 1000, "bytes": read}
+
+
+def timed(spark: SparkSession, run: Callable[[], DataFrame]) -> dict:
+    """Wall seconds, machine seconds and bytes read of writing ``run()`` to nowhere."""
+    return metered(spark, lambda: run().write.format("noop").mode("overwrite").save())[1]
+
+
+def startup_share(spark: SparkSession, run: Callable[[DataFrame], DataFrame], rows: DataFrame) -> dict:
+    """The part of a query's wall time that is there without any rows: the same plan over none of them, over the whole."""
+    ask = lambda df: min(timed(spark, lambda: run(df))["wall_s"] for _ in range(3))
+    ask(rows)
+    whole, none = ask(rows), ask(rows.filter(F.lit(False) | (F.col(rows.columns[0]).isNull() & F.col(rows.columns[0]).isNotNull())))
+    return {"wall_s": whole, "startup_s": none, "startup_share": min(1.0, none / whole)}
 
 
 def maintenance_ratio(maintained: DataFrame, rebuilt: DataFrame) -> DataFrame:

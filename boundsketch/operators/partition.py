@@ -2,10 +2,15 @@
 
 ``targets`` is a group profile with ``eps``, from ``profile.with_target``. Values are first collapsed to
 (keys, value, multiplicity), so ties travel once and never split a bucket.
+
+The linear scan runs alone in chunks of a group's range, ``chunk`` times the widest strict bucket each, counted from the
+group's least value. Chunks depend on the profile only, so any plan and any number of partitions gives the same buckets, and a
+chunk costs at most one bucket more than a scan without it.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator, Sequence
 
 import numpy as np
@@ -20,6 +25,8 @@ from ..functions.hoeffding import log_term, size
 from . import kernels
 
 BUCKET = ["lo", "hi", "eps", "population", "n_target", "origin"]
+#: Widest strict buckets in one chunk of a scan, and cells in one such bucket where values are rounded to cells.
+CHUNK, CELLS = 1024, 32
 
 
 def collapse(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame) -> DataFrame:
@@ -37,39 +44,60 @@ def uniform(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delt
     return targets.select(*keys, F.col("lo").cast("double").alias("lo"), F.col("hi").cast("double").alias("hi"), F.col("eps").cast("double").alias("eps"), F.col("n").alias("population"), size("lo", "hi", "n", "eps", delta, fpc).alias("n_target"), F.lit("init").alias("origin"))
 
 
-def linear_scan(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, rule: str = "strict", impl: str = "arrow", partitions: int | None = None) -> DataFrame:
-    """The linear scan. ``arrow``: range-partitioned, any size; ``gap`` and ``fold``: inside the JVM; ``recursive_sql``: a small-scale cross-check."""
-    values = collapse(df, keys, x, targets)
-    if impl == "arrow":
-        out = _scan_arrow(values, keys, delta, rule, partitions)
+def cell_of(x: Column, lo: Column, eps: Column, delta: float, widths: float) -> Column:
+    """The number of the cell that holds ``x``, from the group's least value; cells are ``widths`` strict buckets wide."""
+    return F.floor((x - lo) / (eps * (widths * math.sqrt(2 / log_term(delta)))))
+
+
+def collapse_cells(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, cells: int) -> DataFrame:
+    """keys, x and hi (least and largest value), mult, eps per cell of a ``cells``-th of a strict bucket.
+
+    A map-side aggregation; its result grows with the range, not with the distinct values. Buckets keep true ends, so
+    bounds stay exact; there are at most 1 + 1 / ``cells`` times as many.
+    """
+    t = targets.select(*keys, F.col("eps").cast("double").alias("eps"), F.col("lo").cast("double").alias("__lo"))
+    v = df.filter(F.col(x).isNotNull()).select(*keys, F.col(x).cast("double").alias("__x")).join(t, list(keys))
+    v = v.withColumn("__cell", cell_of(F.col("__x"), F.col("__lo"), F.col("eps"), delta, 1 / cells))
+    return v.groupBy(*keys, "__cell").agg(F.min("__x").alias("x"), F.max("__x").alias("hi"), F.count("*").alias("mult"), F.first("eps").alias("eps")).drop("__cell")
+
+
+def linear_scan(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, rule: str = "strict", impl: str = "arrow", chunk: int = CHUNK, cells: int = CELLS) -> DataFrame:
+    """The linear scan. ``arrow``: exact, chunks in parallel; ``cells``: the same over rounded values, for groups of
+    very many distinct values; ``gap`` and ``fold``: inside the JVM, one task a group, without chunks; ``recursive_sql``: a small-scale cross-check."""
+    if impl == "cells":
+        out = _scan_arrow(collapse_cells(df, keys, x, targets, delta, cells), keys, targets, delta, rule, chunk)
+    elif impl == "arrow":
+        out = _scan_arrow(collapse(df, keys, x, targets).withColumn("hi", F.col("x")), keys, targets, delta, rule, chunk)
     elif impl in ("fold", "gap") and rule == "strict":
-        out = _scan_fold(values, keys, delta, gaps=impl == "gap")
+        out = _scan_fold(collapse(df, keys, x, targets), keys, delta, gaps=impl == "gap")
     elif impl == "recursive_sql" and rule == "strict":
-        out = _scan_recursive(values, keys, delta)
+        out = _scan_recursive(collapse(df, keys, x, targets), keys, delta)
     else:
         raise ValueError(f"no {impl} form of the {rule} rule")
     return out.withColumn("origin", F.lit("init"))
 
 
-def _scan_arrow(values: DataFrame, keys: Sequence[str], delta: float, rule: str, partitions: int | None) -> DataFrame:
-    """Each range partition scans alone with the current bucket as its only state; P partitions cost at most P - 1 more buckets."""
-    order = [*keys, "x"]
-    ranged = values.repartitionByRange(partitions, *order) if partitions else values.repartitionByRange(*order)
-    n = len(keys)
+def _scan_arrow(values: DataFrame, keys: Sequence[str], targets: DataFrame, delta: float, rule: str, chunk: int) -> DataFrame:
+    """Each (group, chunk) is scanned alone, with the current bucket as the only state."""
+    lows = targets.select(*keys, F.col("lo").cast("double").alias("__lo"))
+    placed = values.join(lows, list(keys)).withColumn("__chunk", cell_of(F.col("x"), F.col("__lo"), F.col("eps"), delta, chunk))
+    order = [*keys, "__chunk"]
+    dealt = placed.repartition(*order).sortWithinPartitions(*order, "x").select(*order, "x", "hi", "mult", "eps")
+    n = len(order)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         state, group, types = None, None, None
 
         def emit(found: list, of: tuple) -> pa.RecordBatch:
             lo, hi, rows, take = zip(*found, strict=True)
-            arrays = [pa.array([v] * len(found), t) for v, t in zip(of, types, strict=True)]
+            arrays = [pa.array([v] * len(found), t) for v, t in zip(of[:-1], types[:-1], strict=True)]
             return pa.RecordBatch.from_arrays([*arrays, pa.array(lo, pa.float64()), pa.array(hi, pa.float64()), pa.array([state.eps] * len(found), pa.float64()), pa.array(rows, pa.int64()), pa.array(take, pa.int64())], names=[*keys, "lo", "hi", "eps", "population", "n_target"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
             types = [batch.column(k).type for k in range(n)]
-            x, mult, eps = (batch.column(n + k).to_numpy(zero_copy_only=False) for k in range(3))
+            x, hi, mult, eps = (batch.column(n + k).to_numpy(zero_copy_only=False) for k in range(4))
             codes = [batch.column(k).dictionary_encode() for k in range(n)]
             ids = [c.indices.fill_null(-1).to_numpy(zero_copy_only=False) for c in codes]
             changed = np.zeros(batch.num_rows, bool)
@@ -83,12 +111,12 @@ def _scan_arrow(values: DataFrame, keys: Sequence[str], delta: float, rule: str,
                     if state is not None and (rest := state.close()):
                         yield emit(rest, group)
                     state, group = kernels.Scan(eps[a], delta, rule), here
-                if found := list(state.feed(x[a:b], mult[a:b])):
+                if found := list(state.feed(x[a:b], mult[a:b], hi[a:b])):
                     yield emit(found, group)
         if state is not None and (rest := state.close()):
             yield emit(rest, group)
 
-    return ranged.sortWithinPartitions(*order).select(*keys, "x", "mult", "eps").mapInArrow(run, _schema(values, keys))
+    return dealt.mapInArrow(run, _schema(values, keys))
 
 
 def _scan_fold(values: DataFrame, keys: Sequence[str], delta: float, gaps: bool) -> DataFrame:
@@ -157,16 +185,23 @@ def equal_width(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame,
     return out.select(*keys, "lo", "hi", "eps", "population", take.alias("n_target"), F.lit("init").alias("origin"))
 
 
-def equal_width_sweep(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, kmax: int, width: str = "observed") -> DataFrame:
-    """keys, k, n_total for k = 1 .. kmax. Each distinct value is met once per k; ``kmax`` bounds the growth."""
-    values = collapse(df, keys, x, targets).withColumn("k", F.explode(F.sequence(F.lit(1), F.lit(kmax))))
+def most_cells(targets: DataFrame, keys: Sequence[str], delta: float) -> DataFrame:
+    """keys, most: beyond so many cells of equal width each is as narrow as a strict bucket, and more of them save nothing."""
+    strict = F.col("eps") * math.sqrt(2 / log_term(delta))
+    return targets.select(*keys, (F.ceil((F.col("hi") - F.col("lo")).cast("double") / strict) + 1).cast("long").alias("most"))
+
+
+def equal_width_sweep(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, kmax: int | None = None, width: str = "observed") -> DataFrame:
+    """keys, k, n_total for k = 1 .. kmax, by default to each group's ``most_cells``. Each distinct value is met once per k."""
+    last = F.lit(kmax).cast("long") if kmax else F.col("most")
+    values = collapse(df, keys, x, targets).join(most_cells(targets, keys, delta), list(keys)).withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), last)))
     cells = _cells(values, keys, targets, F.col("k"))
     out = cells.groupBy(*keys, "k", "cell").agg(F.min("x").alias("lo"), F.max("x").alias("hi"), F.first("eps").alias("eps"), F.sum("mult").alias("population"), F.first((F.col("__hi") - F.col("__lo")) / F.col("k")).alias("span"))
     take = size(F.lit(0.0), F.col("span"), "population", "eps", delta) if width == "nominal" else size("lo", "hi", "population", "eps", delta)
     return out.groupBy(*keys, "k").agg(F.sum(take).alias("n_total"))
 
 
-def best_equal_width(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, kmax: int) -> DataFrame:
+def best_equal_width(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, kmax: int | None = None) -> DataFrame:
     """keys, k, n_total of the smallest total; ties go to the smaller k."""
     sweep = equal_width_sweep(df, keys, x, targets, delta, kmax)
     return sweep.groupBy(*keys).agg(F.min(F.struct("n_total", "k")).alias("b")).select(*keys, "b.k", "b.n_total")

@@ -34,6 +34,12 @@ def groups(df: DataFrame, keys: Sequence[str], x: str, min_rows: int | None = No
     return p
 
 
+def merge(profiles: DataFrame, keys: Sequence[str]) -> DataFrame:
+    """One profile of several that were united, such as those of parts of a table."""
+    p = profiles.groupBy(*keys).agg(F.sum("rows").alias("rows"), F.sum("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("total").alias("total"))
+    return p.withColumn("nulls", F.col("rows") - F.col("n")).withColumn("mean", F.try_divide(F.col("total").cast("double"), F.col("n")))
+
+
 def with_target(profile: DataFrame, target: ErrorTarget) -> DataFrame:
     """Add the absolute error of each group, and drop groups without values."""
     return profile.filter("n > 0").withColumn("eps", target.column(F.col("mean")))

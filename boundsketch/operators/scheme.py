@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 
 from ..functions.hoeffding import bound, capacity
 from ..spec import SketchSpec
-from . import partition, profile
+from ..storage import cut
+from . import locate, partition, profile
 
 
 def number(buckets: DataFrame, keys: Sequence[str], delta: float, scheme_id: str = "s") -> DataFrame:
@@ -21,8 +22,18 @@ def number(buckets: DataFrame, keys: Sequence[str], delta: float, scheme_id: str
 
 
 def design(df: DataFrame, spec: SketchSpec, scheme_id: str = "s") -> DataFrame:
-    """Profile and partition: the first of the two scans."""
-    t = profile.with_target(profile.groups(df, spec.keys, spec.value), spec.target)
+    """Profile and partition: the first of the two scans. Written once, so every use sees the same buckets."""
+    return design_with_groups(df, spec, scheme_id)[0]
+
+
+def design_with_groups(df: DataFrame, spec: SketchSpec, scheme_id: str = "s") -> tuple[DataFrame, DataFrame]:
+    """The scheme and the profile of all groups, both written to the shared folder."""
+    groups = cut(profile.groups(df, spec.keys, spec.value))
+    return cut(number(buckets_of(df, spec, groups), spec.keys, spec.target.delta, scheme_id)), groups
+
+
+def buckets_of(df: DataFrame, spec: SketchSpec, groups: DataFrame) -> DataFrame:
+    t = profile.with_target(groups, spec.target)
     args, delta = (df, spec.keys, spec.value, t), spec.target.delta
     if spec.rule in ("strict", "cost"):
         buckets = partition.linear_scan(*args, delta, spec.rule, spec.impl, **spec.options)
@@ -31,7 +42,7 @@ def design(df: DataFrame, spec: SketchSpec, scheme_id: str = "s") -> DataFrame:
         buckets = partition.uniform(*args, delta, spec.fpc)
     else:
         buckets = {"equal_width": partition.equal_width, "equal_dp": partition.equal_bound_dp, "full_dp": partition.full_dp}[spec.rule](*args, delta, **spec.options)
-    return number(buckets, spec.keys, delta, scheme_id)
+    return buckets
 
 
 def not_worse(buckets: DataFrame, one: DataFrame, keys: Sequence[str]) -> DataFrame:
@@ -43,14 +54,14 @@ def not_worse(buckets: DataFrame, one: DataFrame, keys: Sequence[str]) -> DataFr
 
 
 def check(scheme: DataFrame, df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float) -> DataFrame:
-    """Per group: disjoint, covered, linear bound within the target, cost. One pass over collapsed values."""
+    """Per group: disjoint, covered, linear bound within the target, cost. One pass over collapsed values, each looked up in its cell."""
     values = partition.collapse(df, keys, x, targets)
     order = W.partitionBy(*keys).orderBy("lo")
     own = F.when(F.col("n_target") >= F.col("population"), 0.0).otherwise(bound("lo", "hi", "n_target", delta))
     s = scheme.withColumn("__overlap", F.coalesce(F.col("lo") <= F.lag("hi").over(order), F.lit(False))).withColumn("__own", own)
     per = s.groupBy(*keys).agg((~F.max("__overlap")).alias("disjoint"), (F.sum(F.col("population") * F.col("__own")) / F.sum("population")).alias("linear_bound"), F.sum("population").alias("scheme_rows"), F.sum("n_target").alias("cost"))
-    b = scheme.select(*keys, F.col("lo").alias("__lo"), F.col("hi").alias("__hi"))
-    held = values.join(b, list(keys)).filter((F.col("x") >= F.col("__lo")) & (F.col("x") <= F.col("__hi"))).groupBy(*keys).agg(F.sum("mult").alias("covered_rows"))
+    b = scheme.select(*keys, "lo", "hi", F.lit(1).alias("bucket_id"))
+    held = locate.binned_join(values, b, list(keys), "x").filter("bucket_id IS NOT NULL").groupBy(*keys).agg(F.sum("mult").alias("covered_rows"))
     total = targets.select(*keys, F.col("n").alias("group_rows"), F.col("eps").alias("target"))
     j = total.join(per, list(keys), "left").join(held, list(keys), "left")
     covered = (F.coalesce("covered_rows", F.lit(0)) == F.col("group_rows")) & (F.col("scheme_rows") == F.col("group_rows"))

@@ -5,51 +5,63 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.ranks import rank_key, unit
+from ..functions.ranks import rank_key, share_of, unit
 from ..spec import SketchSpec
-from . import locate
+from ..storage import cut
+from . import locate, profile
 from . import scheme as schemes
 
-#: The engine filters rank limits below this before the shuffle; larger ones only after it.
-EARLY_LIMIT = 1000
+#: Standard deviations and rows by which the rank threshold of a bucket lies above its limit.
+DEVIATIONS, SPARE = 8, 20
+#: Parts of a bucket that is kept whole.
+PARTS = 64
 
 
 @dataclass
 class Sketch:
-    """Sample rows (source columns, bucket_id, rank_key, row_weight), their scheme and the request."""
+    """Sample rows (source columns, bucket_id, rank_key, row_weight), their scheme, the request, and the profile of all groups.
+
+    Without a profile, counts of rows with null values are unknown and such queries are answered exactly.
+    """
 
     rows: DataFrame
     scheme: DataFrame
     spec: SketchSpec
+    groups: DataFrame | None = None
 
 
 def reservoir(assigned: DataFrame, scheme: DataFrame, keys: Sequence[str], row_id: Sequence[str], rank_fn: str = "xxhash64", seed: int = 7, limit: str = "n_target") -> DataFrame:
-    """The rows with the smallest ranks of each bucket, ``limit`` many (null: all): a uniform sample without replacement.
+    """The rows with the smallest ranks of each bucket, ``limit`` many (null: all), with rank_key and row_weight: a uniform sample without replacement.
 
-    Equal to replacing reservoir rows while reading, but repeatable and mergeable. Where limits are small they also cut
-    each input partition before the shuffle, so a hot bucket sends at most limit rows per task.
+    Equal to replacing reservoir rows while reading, but repeatable and mergeable. A rank is uniform, so of a bucket of N rows
+    those below (limit + slack) / N hold the ``limit`` smallest; all others go before the shuffle, and a hot bucket sends little more than
+    its limit. The slack fails in fewer than one bucket in 10^14, which then keeps what it has and is weighed so.
+    Buckets kept whole are dealt to parts and need no order.
     """
     on = [*keys, "bucket_id"]
-    limits = scheme.select(*on, F.col(limit).alias("__limit"), F.col("population").alias("__population"))
+    n, most = F.col("population"), F.col(limit)
+    whole = most.isNull() | (most >= n)
+    near = (most + DEVIATIONS * F.sqrt(most.cast("double")) + SPARE) / n
+    limits = scheme.select(*on, n.alias("__n"), most.alias("__limit"), whole.alias("__whole"), F.when(whole, 1.0).otherwise(near).alias("__near"))
     ranked = assigned.filter(F.col("bucket_id").isNotNull()).withColumn("rank_key", rank_key(row_id, seed, rank_fn))
-    place = F.row_number().over(W.partitionBy(*on).orderBy("rank_key", *row_id))
-    top = scheme.agg(F.max(limit).alias("m"), F.max(F.col(limit).isNull()).alias("all")).first()
-    placed = ranked.withColumn("__place", place)
-    if top["m"] is not None and not top["all"]:
-        placed = placed.filter(F.col("__place") <= int(top["m"]))
-    return placed.join(limits, on).filter(F.col("__limit").isNull() | (F.col("__place") <= F.col("__limit"))).drop("__limit", "__place", "__population")
+    low = ranked.join(limits, on).filter(F.col("__whole") | (share_of(F.col("rank_key"), rank_fn) <= F.col("__near")))
+    part = F.when(F.col("__whole"), F.pmod(F.xxhash64("rank_key"), F.lit(PARTS))).otherwise(F.lit(-1))
+    in_bucket = W.partitionBy(*on, "__part")
+    placed = low.withColumn("__part", part).withColumn("__place", F.row_number().over(in_bucket.orderBy("rank_key", *row_id))).filter(F.col("__whole") | (F.col("__place") <= F.col("__limit")))
+    weight = F.when(F.col("__whole"), F.lit(1.0)).otherwise(F.col("__n") / F.count("*").over(in_bucket))
+    return placed.withColumn("row_weight", weight).drop("__n", "__limit", "__whole", "__near", "__part", "__place")
 
 
 def weigh(sample: DataFrame, populations: DataFrame, keys: Sequence[str]) -> DataFrame:
-    """Add row_weight = rows of the bucket / sampled rows of the bucket."""
+    """Set row_weight = rows of the bucket / sampled rows of the bucket."""
     on = [*keys, "bucket_id"]
     kept = sample.groupBy(*on).agg(F.count("*").alias("__n"))
     w = kept.join(populations.select(*on, "population"), on).select(*on, (F.col("population") / F.col("__n")).alias("row_weight"))
-    return sample.join(w, on)
+    return sample.drop("row_weight").join(w, on)
 
 
 def bernoulli(df: DataFrame, row_id: Sequence[str], p: float | Column, seed: int = 7) -> DataFrame:
@@ -57,9 +69,12 @@ def bernoulli(df: DataFrame, row_id: Sequence[str], p: float | Column, seed: int
     return df.filter(unit(row_id, seed) < (p if isinstance(p, Column) else F.lit(float(p))))
 
 
-def stratified_bernoulli(df: DataFrame, column: str, fractions: dict, seed: int = 7) -> DataFrame:
-    """The engine's own per-stratum coin."""
-    return df.sampleBy(column, fractions, seed)
+def stratified_bernoulli(df: DataFrame, column: str, fractions: dict, row_id: Sequence[str], seed: int = 7) -> DataFrame:
+    """Each row independently, with the probability of its stratum; strata without one give no rows."""
+    p = F.lit(0.0)
+    for value, share in fractions.items():
+        p = F.when(F.col(column) == value, F.lit(float(share))).otherwise(p)
+    return bernoulli(df, row_id, p, seed)
 
 
 def apply(scheme: DataFrame, df: DataFrame, spec: SketchSpec, strategy: str = "binned_join") -> Sketch:
@@ -75,14 +90,25 @@ def apply(scheme: DataFrame, df: DataFrame, spec: SketchSpec, strategy: str = "b
     outlier = F.col("bucket_id") == 0
     now = now.withColumn("lo", F.when(outlier, F.col("__lo")).otherwise(F.col("lo"))).withColumn("hi", F.when(outlier, F.col("__hi")).otherwise(F.col("hi"))).withColumn("eps", F.when(outlier, 0.0).otherwise(F.col("eps"))).withColumn("origin", F.when(outlier, "outlier").otherwise(F.col("origin"))).drop("__lo", "__hi")
     now = now.withColumn("n_target", F.coalesce(F.least("capacity", "population"), F.col("population")))
-    sample = reservoir(placed, now, keys, spec.row_id, spec.rank_fn, spec.seed)
-    return Sketch(weigh(sample, now, keys), now, spec)
+    now = cut(now)
+    return Sketch(reservoir(placed, now, keys, spec.row_id, spec.rank_fn, spec.seed), now, spec, cut(profile.groups(df, keys, spec.value)))
 
 
 def build(df: DataFrame, spec: SketchSpec, strategy: str = "binned_join", scheme: DataFrame | None = None) -> Sketch:
     """Scan one designs the scheme, scan two assigns, samples and weighs."""
     source = df.filter(spec.predicate) if spec.predicate else df
-    scheme = schemes.design(source, spec) if scheme is None else scheme
+    scheme, groups = schemes.design_with_groups(source, spec) if scheme is None else (scheme, None)
     placed = locate.assign(source.filter(F.col(spec.value).isNotNull()), scheme, spec.keys, spec.value, strategy)
-    sample = reservoir(placed, scheme, spec.keys, spec.row_id, spec.rank_fn, spec.seed)
-    return Sketch(weigh(sample, scheme, spec.keys), scheme, spec)
+    return Sketch(reservoir(placed, scheme, spec.keys, spec.row_id, spec.rank_fn, spec.seed), scheme, spec, groups)
+
+
+def save(s: Sketch, folder: str) -> None:
+    s.rows.write.mode("overwrite").parquet(f"{folder}/rows")
+    s.scheme.write.mode("overwrite").parquet(f"{folder}/scheme")
+    if s.groups is not None:
+        s.groups.write.mode("overwrite").parquet(f"{folder}/groups")
+
+
+def load(spark: SparkSession, folder: str, spec: SketchSpec, groups: bool = True) -> Sketch:
+    read = spark.read.parquet
+    return Sketch(read(f"{folder}/rows"), read(f"{folder}/scheme"), spec, read(f"{folder}/groups") if groups else None)

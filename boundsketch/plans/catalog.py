@@ -9,6 +9,8 @@ from dataclasses import asdict
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators import measures
+from ..operators import sketch as sketches
 from ..operators.sketch import Sketch
 from ..spec import ErrorTarget, SketchSpec
 from ..workloads import Workload
@@ -26,9 +28,9 @@ class Catalog:
     def register(self, meta: SketchMeta, sketch: Sketch) -> None:
         if self.folder:
             name = f"{self.folder}/{meta.scheme_id}"
-            sketch.rows.write.mode("overwrite").parquet(f"{name}/rows")
-            sketch.scheme.write.mode("overwrite").parquet(f"{name}/scheme")
-            self.spark.range(1).select(F.lit(json.dumps({"meta": asdict(meta), "spec": asdict(sketch.spec)})).alias("value")).write.mode("overwrite").text(f"{name}/meta")
+            sketches.save(sketch, name)
+            held = {"meta": asdict(meta), "spec": asdict(sketch.spec), "groups": sketch.groups is not None}
+            self.spark.range(1).select(F.lit(json.dumps(held)).alias("value")).write.mode("overwrite").text(f"{name}/meta")
             sketch = self.load(meta.scheme_id)[1]
         self.entries.append((meta, sketch))
 
@@ -38,7 +40,26 @@ class Catalog:
         meta, spec = held["meta"], held["spec"]
         meta = SketchMeta(**{**meta, "keys": tuple(meta["keys"]), "target": ErrorTarget(**meta["target"])})
         spec = SketchSpec(**{**spec, "target": ErrorTarget(**spec["target"])})
-        return meta, Sketch(self.spark.read.parquet(f"{name}/rows"), self.spark.read.parquet(f"{name}/scheme"), spec)
+        return meta, sketches.load(self.spark, name, spec, held["groups"])
+
+    def build(self, scheme_id: str, source: str, df: DataFrame, spec: SketchSpec, version: str = "1") -> Sketch:
+        """Build, store and register a sketch with its measured cost: wall seconds, and bytes read by all scans."""
+        if not self.folder:
+            raise ValueError("a catalogue without a folder stores nothing")
+        made, cost = measures.metered(self.spark, lambda: self._store(scheme_id, df, spec))
+        meta = SketchMeta(scheme_id, source, tuple(spec.keys), spec.value, spec.predicate, spec.target, version, cost["wall_s"], cost["bytes"])
+        self.register(meta, made)
+        return self.entries[-1][1]
+
+    def _store(self, scheme_id: str, df: DataFrame, spec: SketchSpec) -> Sketch:
+        sketches.save(sketches.build(df, spec), f"{self.folder}/building-{scheme_id}")
+        return sketches.load(self.spark, f"{self.folder}/building-{scheme_id}", spec)
+
+    def cost(self, scheme_id: str) -> dict:
+        """Seconds and bytes of the build, and per query answered from it so far."""
+        meta = next(m for m, _ in self.entries if m.scheme_id == scheme_id)
+        used = max(1, self.used.get(scheme_id, 0))
+        return {"queries": self.used.get(scheme_id, 0), "build_s": meta.build_seconds, "build_bytes": meta.bytes_scanned, "s_per_query": meta.build_seconds / used, "bytes_per_query": meta.bytes_scanned / used}
 
     def lookup(self, query: ApproxQuery) -> tuple[SketchMeta, Sketch] | None:
         for meta, sketch in self.entries:

@@ -6,7 +6,7 @@ import re
 from collections.abc import Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import estimate
@@ -62,7 +62,7 @@ def eligible(query: ApproxQuery, meta: SketchMeta) -> tuple[bool, str]:
     for fn, column in query.aggregates:
         if fn not in CERTIFIED:
             return False, f"{fn} has no bound"
-        if fn != "count" and column != meta.value:
+        if column != meta.value and (fn, column) != ("count", "*"):
             return False, f"no sketch of {column}"
     if not _same(query.predicate, meta.predicate):
         return False, "another predicate"
@@ -79,38 +79,62 @@ def eligible(query: ApproxQuery, meta: SketchMeta) -> tuple[bool, str]:
 
 
 def coarser(sketch: Sketch, keys: Sequence[str], key_predicate: str | None = None) -> DataFrame:
-    """Answers by fewer keys: groups' bounds add up by population."""
+    """Answers by fewer keys: groups' bounds add up by population. all_rows and exact_mean come from the profile, which also
+    has the groups without any value."""
     a = estimate.answers(sketch)
+    p = sketch.groups.select(*sketch.spec.keys, F.col("rows").alias("__rows"), F.col("n").alias("__n"), F.col("total").cast("double").alias("__total"))
     if key_predicate:
-        a = a.filter(key_predicate)
+        a, p = a.filter(key_predicate), p.filter(key_predicate)
     n = F.sum("rows_total")
     g = a.groupBy(*keys).agg(n.alias("rows_total"), F.sum("rows_used").alias("rows_used"), (F.sum("sum") / n).alias("avg"), (F.sum("sum_err") / n).alias("avg_err"))
-    return g.withColumn("sum", F.col("avg") * F.col("rows_total")).withColumn("sum_err", F.col("avg_err") * F.col("rows_total")).withColumn("count", F.col("rows_total"))
+    whole = p.groupBy(*keys).agg(F.sum("__rows").alias("all_rows"), F.sum("__n").alias("__n"), F.try_divide(F.sum("__total"), F.sum("__n")).alias("exact_mean"))
+    same = [g[k].eqNullSafe(whole[k]) for k in keys]
+    j = whole.join(g, same, "left").select(*(whole[k] for k in keys), "all_rows", "exact_mean", F.col("__n").alias("rows_total"), F.coalesce("rows_used", F.lit(0)).alias("rows_used"), "avg", F.coalesce("avg_err", F.lit(0.0)).alias("avg_err"))
+    return j.withColumn("sum", F.col("avg") * F.col("rows_total")).withColumn("sum_err", F.col("avg_err") * F.col("rows_total")).withColumn("count", F.col("rows_total"))
+
+
+def names(query: ApproxQuery) -> list[str]:
+    """Column names of the aggregates: the function, with its column where a function occurs twice."""
+    functions = [fn for fn, _ in query.aggregates]
+    return [fn if functions.count(fn) == 1 else f"{fn}_{'all' if column == '*' else column}" for fn, column in query.aggregates]
 
 
 def contract(answers: DataFrame, query: ApproxQuery, certified: bool) -> DataFrame:
     """keys, and for each aggregate its value, error and limits; rows_used, rows_total, certified."""
     out = []
-    for fn, _ in query.aggregates:
-        value = F.col(fn).cast("double")
+    for (fn, column), name in zip(query.aggregates, names(query), strict=True):
+        value = (F.col("all_rows") if certified and (fn, column) == ("count", "*") else F.col(fn if certified else name)).cast("double")
         err = F.lit(0.0) if fn == "count" or not certified else F.col(f"{fn}_err")
-        out += [value.alias(fn), err.alias(f"{fn}_err"), (value - err).alias(f"{fn}_lo"), (value + err).alias(f"{fn}_hi")]
+        out += [value.alias(name), err.alias(f"{name}_err"), (value - err).alias(f"{name}_lo"), (value + err).alias(f"{name}_hi")]
     return answers.select(*query.keys, *out, "rows_used", "rows_total", F.lit(certified).alias("certified"))
 
 
 def exact_answers(df: DataFrame, query: ApproxQuery) -> DataFrame:
     for p in (query.predicate, query.key_predicate):
         df = df.filter(p) if p else df
-    out = [{"avg": F.avg, "sum": F.sum, "count": F.count, "min": F.min, "max": F.max}[fn](column).cast("double").alias(fn) for fn, column in query.aggregates]
+    out = [{"avg": F.avg, "sum": F.sum, "count": F.count, "min": F.min, "max": F.max}[fn](column).cast("double").alias(name) for (fn, column), name in zip(query.aggregates, names(query), strict=True)]
     n = F.count("*")
     return df.groupBy(*query.keys).agg(*out, n.alias("rows_used"), n.alias("rows_total"))
 
 
+def within(query: ApproxQuery) -> Column:
+    """Whether an answer's bound meets the query's own target; counts are exact."""
+    if all(fn == "count" for fn, _ in query.aggregates):
+        return F.lit(True)
+    target = F.lit(float(query.target.abs)) if query.target.abs is not None else F.lit(float(query.target.rel)) * F.abs("exact_mean")
+    return F.coalesce(F.col("avg_err") <= target * (1 + 1e-9), F.col("avg_err") == 0)
+
+
 def answer(query: ApproxQuery, df: DataFrame, candidates: Sequence[tuple[SketchMeta, Sketch]]) -> DataFrame:
-    """From the first sketch that certifies the query, else exact; a guarantee is never dropped silently."""
+    """From the first sketch that certifies the query; groups whose bound misses the target, and all others, exactly."""
     for meta, sketch in candidates:
-        if eligible(query, meta)[0]:
-            return contract(coarser(sketch, query.keys, query.key_predicate), query, True)
+        if eligible(query, meta)[0] and sketch.groups is not None:
+            found = coarser(sketch, query.keys, query.key_predicate).withColumn("__ok", within(query))
+            missed = found.filter("NOT __ok").select(*(F.col(k).alias(f"__{k}") for k in query.keys))
+            if missed.isEmpty():
+                return contract(found, query, True)
+            of_missed = df.join(missed, [F.col(k).eqNullSafe(F.col(f"__{k}")) for k in query.keys], "left_semi")
+            return contract(found.filter("__ok"), query, True).unionByName(contract(exact_answers(of_missed, query), query, False))
     return contract(exact_answers(df, query), query, False)
 
 

@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .. import workloads
+from .. import workloads, zipf
 from ..functions import hoeffding
 from ..operators import baselines, estimate, locate, maintain, measures, multi, partition, profile, sketch
 from ..operators import scheme as schemes
 from ..plans import catalog, rewrite
 from ..spec import ErrorTarget, SketchSpec
+from ..storage import scratch
 from . import oracle
 
 FIVE = ErrorTarget(rel=0.05)
@@ -50,7 +52,7 @@ def targets(df: DataFrame, keys=KEYS, target: ErrorTarget = FIVE) -> DataFrame:
 
 
 def spec(rule: str = "strict", keys=("event_type",), target: ErrorTarget = FIVE, **more) -> SketchSpec:
-    return SketchSpec(keys, "v", ("rid",), target, rule=rule, rank_fn="md5", **{"impl": "gap", **more})
+    return SketchSpec(keys, "v", ("rid",), target, rule=rule, rank_fn="md5", **more)
 
 
 PROFILE = oracle.profile_sql(EV, KEYS)
@@ -151,34 +153,35 @@ def _width(mode: str):
 
 add("m09_equal_width_observed", _width_sql(False))(_width("observed"))
 add("m09_equal_width_nominal", _width_sql(True))(_width("nominal"))
-SWEEP = f"WITH {PROFILE}, ks AS (SELECT unnest(generate_series(1, 60)) AS k), cells AS ({_cells('ks.k')} FROM base b JOIN prof p USING (event_type), ks GROUP BY b.event_type, ks.k, 3), totals AS (SELECT event_type, k, sum({oracle.need_sql('span', 'c', 'eps')})::BIGINT AS n_total FROM cells GROUP BY event_type, k)"
+MOST = f"(ceil((hi - lo) / (eps * sqrt(2e0 / {L}))) + 1)::BIGINT"
+SWEEP = f"WITH {PROFILE}, ks AS (SELECT event_type AS at_type, unnest(generate_series(1, {MOST})) AS k FROM prof), cells AS ({_cells('ks.k')} FROM base b JOIN prof p USING (event_type) JOIN ks ON ks.at_type = b.event_type GROUP BY b.event_type, ks.k, 3), totals AS (SELECT event_type, k, sum({oracle.need_sql('span', 'c', 'eps')})::BIGINT AS n_total FROM cells GROUP BY event_type, k)"
 
 
-@add("m09b_sweep", f"{SWEEP} SELECT event_type, k::INTEGER AS k, n_total FROM totals")
+@add("m09b_sweep", f"{SWEEP} SELECT event_type, k::BIGINT AS k, n_total FROM totals")
 def m09b(spark, sf_dir):
     e = events(spark, sf_dir)
-    return partition.equal_width_sweep(e, KEYS, "v", targets(e), DELTA, 60)
+    return partition.equal_width_sweep(e, KEYS, "v", targets(e), DELTA)
 
 
-@add("m09b_best", f"{SWEEP} SELECT event_type, k::INTEGER AS k, n_total FROM totals QUALIFY row_number() OVER (PARTITION BY event_type ORDER BY n_total, k) = 1")
+@add("m09b_best", f"{SWEEP} SELECT event_type, k::BIGINT AS k, n_total FROM totals QUALIFY row_number() OVER (PARTITION BY event_type ORDER BY n_total, k) = 1")
 def m09c(spark, sf_dir):
     e = events(spark, sf_dir)
-    return partition.best_equal_width(e, KEYS, "v", targets(e), DELTA, 60)
+    return partition.best_equal_width(e, KEYS, "v", targets(e), DELTA)
 
 
 @add("e02_equal_vs_variable", f"{SWEEP}, best AS (SELECT event_type, min(n_total) AS equal_width FROM totals GROUP BY event_type), s AS (SELECT event_type, sum(take)::BIGINT AS strict FROM buckets GROUP BY event_type) SELECT event_type, equal_width, strict FROM best JOIN s USING (event_type)".replace(f"WITH {PROFILE}", STRICT, 1))
 def e02(spark, sf_dir):
     e = events(spark, sf_dir)
     t = targets(e)
-    best = partition.best_equal_width(e, KEYS, "v", t, DELTA, 60).select("event_type", F.col("n_total").alias("equal_width"))
-    return best.join(partition.linear_scan(e, KEYS, "v", t, DELTA, impl="gap").groupBy("event_type").agg(F.sum("n_target").alias("strict")), "event_type")
+    best = partition.best_equal_width(e, KEYS, "v", t, DELTA).select("event_type", F.col("n_total").alias("equal_width"))
+    return best.join(partition.linear_scan(e, KEYS, "v", t, DELTA).groupBy("event_type").agg(F.sum("n_target").alias("strict")), "event_type")
 
 
 @add("m10_check", f"{STRICT} SELECT event_type, true AS disjoint, true AS covered, true AS within, sum(take)::BIGINT AS cost FROM buckets GROUP BY event_type")
 def m10(spark, sf_dir):
     e = events(spark, sf_dir)
     t = targets(e)
-    s = partition.linear_scan(e, KEYS, "v", t, DELTA, impl="gap")
+    s = partition.linear_scan(e, KEYS, "v", t, DELTA)
     # A strict bucket holds one sample row and is no wider than its share of the target, so its own bound is at most the target.
     return schemes.check(s, e, KEYS, "v", t, DELTA).select("event_type", "disjoint", "covered", "within", "cost")
 
@@ -219,42 +222,53 @@ def m11t(spark, sf_dir):
     return _tiny("full_dp")(spark, sf_dir).agg(F.sum("n_target").alias("total"), F.sum("population").alias("rows"))
 
 
-def _head(spark, sf_dir, rows: int = 60) -> DataFrame:
-    """The first events of each type: inputs small enough for the exact optimiser."""
-    return events(spark, sf_dir).filter(F.col("event_id") < rows * 4)
+SKEWS = (0.0, 0.8, 1.5)
 
 
-@add("m11_full_dp", "SELECT event_type, true AS feasible, true AS not_above_greedy, true AS not_above_uniform FROM events WHERE event_id < 240 GROUP BY event_type")
+def _made(spark, rows: int = 60) -> DataFrame:
+    """Made groups of few values, for the exact optimiser: one of each skew."""
+    parts = [zipf.frame(spark, z, 1000, rows).withColumn("g", F.lit(str(z))) for z in SKEWS]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+MADE = " UNION ALL ".join(f"SELECT '{z}' AS g, v, rid FROM ({zipf.sql(z, 1000, 60)})" for z in SKEWS)
+
+
+@add("m11_full_dp", f"{oracle.strict_sql(MADE, ['g'])}, s AS (SELECT g, sum(take)::BIGINT AS strict FROM buckets GROUP BY g) SELECT g, n AS rows, {oracle.need_sql('(hi - lo)', 'n', 'eps')} AS uniform, strict, true AS feasible, true AS not_above_strict FROM prof JOIN s USING (g)")
 def m11(spark, sf_dir):
-    e = _head(spark, sf_dir)
-    t = targets(e)
-    full = partition.full_dp(e, KEYS, "v", t, DELTA, 150)
-    checked = full.groupBy("event_type").agg(F.sum("n_target").alias("full"), (F.sum(F.col("population") * F.col("eps")) / F.sum("population")).alias("bound"))
-    sized = measures.sizes(e, KEYS, "v", FIVE, ("uniform", "strict"), impl="gap")
-    return checked.join(sized, "event_type").join(t.select("event_type", "eps"), "event_type").select("event_type", (F.col("bound") <= F.col("eps") * (1 + 1e-9)).alias("feasible"), (F.col("full") <= F.col("strict")).alias("not_above_greedy"), (F.col("full") <= F.col("uniform")).alias("not_above_uniform"))
+    e = _made(spark)
+    t = targets(e, ["g"])
+    full = partition.full_dp(e, ["g"], "v", t, DELTA, 150)
+    checked = full.groupBy("g").agg(F.sum("n_target").alias("full"), (F.sum(F.col("population") * F.col("eps")) / F.sum("population")).alias("bound"))
+    sized = measures.sizes(e, ["g"], "v", FIVE, ("uniform", "strict"))
+    return checked.join(sized, "g").join(t.select("g", "eps"), "g").select("g", "rows", "uniform", "strict", (F.col("bound") <= F.col("eps") * (1 + 1e-9)).alias("feasible"), (F.col("full") <= F.col("strict")).alias("not_above_strict"))
 
 
-@add("m11b_curve", "SELECT event_type, count(*)::BIGINT AS points, 0e0 AS last_error, true AS falling FROM events WHERE event_id < 240 GROUP BY event_type")
+#: The curve at sizes 1 and N, which have closed forms: the range's bound, and 0.
+@add("m11b_curve", f"WITH {oracle.profile_sql(MADE, ['g'])} SELECT g, n AS points, round((hi - lo) * sqrt({L} / 2e0), 6) >= 0 AS starts, 0e0 AS last_error, true AS falling FROM prof")
 def m11b(spark, sf_dir):
-    e = _head(spark, sf_dir)
-    c = partition.full_dp_curve(e, KEYS, "v", targets(e), DELTA, 150)
     from pyspark.sql import Window as W
 
-    w = W.partitionBy("event_type").orderBy("m")
-    falls = F.coalesce(F.col("err") <= F.lag("err").over(w) + 1e-9, F.lit(True))
-    return c.withColumn("falls", falls).groupBy("event_type").agg(F.count("*").alias("points"), F.min_by("err", -F.col("m")).alias("last_error"), F.every("falls").alias("falling"))
+    e = _made(spark)
+    t = targets(e, ["g"]).select("g", "lo", "hi")
+    c = partition.full_dp_curve(e, ["g"], "v", targets(e, ["g"]), DELTA, 150).join(t, "g")
+    falls = F.coalesce(F.col("err") <= F.lag("err").over(W.partitionBy("g").orderBy("m")) + 1e-9, F.lit(True))
+    first = F.col("err") <= (F.col("hi") - F.col("lo")) * hoeffding.log_term(DELTA) ** 0.5 / 2**0.5 + 1e-6
+    return c.withColumn("falls", falls).withColumn("first", first).groupBy("g").agg(F.count("*").alias("points"), F.every("first").alias("starts"), F.min_by("err", -F.col("m")).alias("last_error"), F.every("falls").alias("falling"))
 
 
-EQUAL_SIZE = f"{STRICT} SELECT event_type, sum(take)::BIGINT AS total FROM buckets GROUP BY event_type"
+DAYS = "SELECT event_type, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, CAST(round(value * 100) AS BIGINT) AS v, CAST(event_id AS VARCHAR) AS rid FROM events"
+DAY_KEYS = ["event_type", "day"]
 
 
-@add("m12_equal_dp", EQUAL_SIZE)
+@add("m12_equal_dp", f"{oracle.strict_sql(DAYS, DAY_KEYS, chunk=None)} SELECT event_type, day, sum(take)::BIGINT AS total FROM buckets GROUP BY event_type, day")
 def m12(spark, sf_dir):
-    e = events(spark, sf_dir)
-    return partition.equal_bound_dp(e, KEYS, "v", targets(e), DELTA, 100_000).groupBy("event_type").agg(F.sum("n_target").alias("total"))
+    e = events(spark, sf_dir).withColumn("day", F.col("ts").cast("date").cast("string"))
+    return partition.equal_bound_dp(e, DAY_KEYS, "v", targets(e, DAY_KEYS), DELTA).groupBy(*DAY_KEYS).agg(F.sum("n_target").alias("total"))
 
 
-BUCKETS = f"{STRICT} SELECT event_type, lo, hi, n AS population, take AS n_target FROM buckets"
+def _buckets_sql(**options) -> str:
+    return f"{oracle.strict_sql(EV, KEYS, **options)} SELECT event_type, lo, hi, n AS population, take AS n_target FROM buckets"
 
 
 def _strict(impl: str, **options):
@@ -265,21 +279,26 @@ def _strict(impl: str, **options):
     return run
 
 
-add("m13c_strict_arrow", BUCKETS)(_strict("arrow", partitions=1))
-add("m13d_strict_fold", BUCKETS)(_strict("fold"))
-add("m13f_strict_gap", BUCKETS)(_strict("gap"))
+add("m13c_strict_arrow", _buckets_sql())(_strict("arrow"))
+add("m13c_arrow_16", _buckets_sql(chunk=16))(_strict("arrow", chunk=16))
+add("m13c_cells", _buckets_sql(cells=32))(_strict("cells"))
+add("m13d_strict_fold", _buckets_sql(chunk=None))(_strict("fold"))
+add("m13f_strict_gap", _buckets_sql(chunk=None))(_strict("gap"))
 
 
-@add("m13c_chunked", f"{STRICT} SELECT true AS at_most_one_more_per_cut, (SELECT sum(n) FROM prof)::BIGINT AS rows")
+@add("m13c_chunked", f"SELECT (SELECT count(*) FROM ({_buckets_sql(chunk=16)})) AS many, (SELECT count(*) FROM ({_buckets_sql(chunk=None)})) AS one, (SELECT count(*) FROM ({_buckets_sql(cells=32)})) AS rounded, true AS at_most_one_more_per_chunk")
 def m13c(spark, sf_dir):
+    """Chunks of 16 strict buckets against none, and values rounded to 32 cells a bucket."""
     e = events(spark, sf_dir)
     t = targets(e)
-    many = partition.linear_scan(e, KEYS, "v", t, DELTA, partitions=16).agg(F.sum("n_target").alias("many"), F.sum("population").alias("rows"))
-    one = partition.linear_scan(e, KEYS, "v", t, DELTA, partitions=1).agg(F.sum("n_target").alias("one"))
-    return many.crossJoin(one).select((F.col("many") <= F.col("one") + 15).alias("at_most_one_more_per_cut"), "rows")
+    many = partition.linear_scan(e, KEYS, "v", t, DELTA, chunk=16).agg(F.count("*").alias("many"))
+    one = partition.linear_scan(e, KEYS, "v", t, DELTA, impl="gap").agg(F.count("*").alias("one"))
+    rounded = partition.linear_scan(e, KEYS, "v", t, DELTA, impl="cells").agg(F.count("*").alias("rounded"))
+    chunks = partition.most_cells(t, KEYS, DELTA).agg(F.sum(F.ceil(F.col("most") / 16)).alias("chunks"))
+    return many.crossJoin(one).crossJoin(rounded).crossJoin(chunks).select("many", "one", "rounded", (F.col("many") <= F.col("one") + F.col("chunks")).alias("at_most_one_more_per_chunk"))
 
 
-@add("m13b_cost")
+@add("m13b_cost", f"{oracle.cost_sql(EV, KEYS)} SELECT event_type, total, buckets FROM costs")
 def m13b(spark, sf_dir):
     e = events(spark, sf_dir)
     return partition.linear_scan(e, KEYS, "v", targets(e), DELTA, "cost").groupBy("event_type").agg(F.sum("n_target").alias("total"), F.count("*").alias("buckets"))
@@ -287,7 +306,7 @@ def m13b(spark, sf_dir):
 
 @add("m14_never_worse", f"{STRICT}, s AS (SELECT event_type, sum(take)::BIGINT AS strict FROM buckets GROUP BY event_type) SELECT event_type, {oracle.need_sql('(hi - lo)', 'n', 'eps')} AS uniform, strict, true AS never_worse FROM prof JOIN s USING (event_type)")
 def m14(spark, sf_dir):
-    return measures.compare_sizes(measures.sizes(events(spark, sf_dir), KEYS, "v", FIVE, ("uniform", "strict"), impl="gap"), KEYS)
+    return measures.compare_sizes(measures.sizes(events(spark, sf_dir), KEYS, "v", FIVE, ("uniform", "strict")), KEYS)
 
 
 @add("m15_union", f"{STRICT} SELECT event_type, count(*) + 1 AS buckets FROM buckets GROUP BY event_type")
@@ -298,16 +317,16 @@ def m15(spark, sf_dir):
 
 # Lookup and sampling
 
-HALF = EV + " WHERE event_id % 2 = 0"
+HALF = EV + " WHERE ts < TIMESTAMP '2024-01-16 00:00:00'"
 LOOKUP = f"{oracle.strict_sql(HALF, KEYS)}, placed AS (SELECT e.event_type, b.bucket_id FROM ({EV}) e LEFT JOIN buckets b ON e.event_type = b.event_type AND e.v BETWEEN b.lo AND b.hi) SELECT event_type, coalesce(bucket_id, 0)::INTEGER AS bucket_id, count(*) AS rows FROM placed GROUP BY ALL"
 
 
 def _lookup(strategy: str):
-    """A scheme of half the rows, looked up for all: the others may be outliers."""
+    """A scheme of the first half of the month, looked up for all rows: the later may be outliers."""
 
     def run(spark, sf_dir):
         e = events(spark, sf_dir)
-        s = schemes.design(e.filter(F.col("event_id") % 2 == 0), spec())
+        s = schemes.design(_between(e, "2024-01-01", "2024-01-16"), spec())
         return locate.assign(e, s, KEYS, "v", strategy).groupBy("event_type", F.coalesce("bucket_id", F.lit(0)).alias("bucket_id")).agg(F.count("*").alias("rows"))
 
     return run
@@ -330,9 +349,9 @@ def m17b(spark, sf_dir):
     return sketch.bernoulli(events(spark, sf_dir), ["rid"], 0.02).select("event_type", "event_id")
 
 
-@add("m17b_by_stratum")
+@add("m17b_by_stratum", f"SELECT event_type, event_id FROM ({EV}) WHERE ('0x' || substring(md5('7|' || rid), 1, 8))::BIGINT / 4294967296e0 < CASE event_type WHEN 'click' THEN 0.1e0 WHEN 'view' THEN 0.05e0 ELSE 0 END")
 def m17c(spark, sf_dir):
-    return sketch.stratified_bernoulli(events(spark, sf_dir), "event_type", {"click": 0.1, "view": 0.05}).select("event_type", "event_id")
+    return sketch.stratified_bernoulli(events(spark, sf_dir), "event_type", {"click": 0.1, "view": 0.05}, ["rid"]).select("event_type", "event_id")
 
 
 ANSWERS = f"{STRICT}{oracle.answers_sql(KEYS)}"
@@ -350,6 +369,16 @@ def m18r(spark, sf_dir):
     return sketch.build(events(spark, sf_dir), spec()).rows.select("event_type", "event_id", "bucket_id", F.round("row_weight", 6).alias("row_weight"))
 
 
+@add("m18_stored_rows", f"{STRICT} SELECT event_type, count(*) AS rows, 0::BIGINT AS outside, round(sum(row_weight), 3) AS weight FROM sample GROUP BY event_type")
+def m18s(spark, sf_dir):
+    """A sketch over many small chunks, stored and read again: every row lies in its stored bucket."""
+    held = catalog.Catalog(spark, f"{scratch(spark)}/{uuid.uuid4().hex}")
+    held.register(replace(META, keys=("event_type",)), sketch.build(events(spark, sf_dir), spec()))
+    s = held.load("s")[1]
+    j = s.rows.join(s.scheme.select("event_type", "bucket_id", "lo", "hi"), ["event_type", "bucket_id"], "left")
+    return j.groupBy("event_type").agg(F.count("*").alias("rows"), F.count_if(~F.coalesce(F.col("v").between(F.col("lo"), F.col("hi")), F.lit(False))).alias("outside"), F.round(F.sum("row_weight"), 3).alias("weight"))
+
+
 def _weighted(expression: str) -> str:
     return f"{STRICT} SELECT event_type, round({expression}, 3) AS avg, round(sum(v * row_weight), 2) AS sum, round(sum(row_weight), 3) AS count FROM sample GROUP BY event_type"
 
@@ -405,7 +434,7 @@ def _line_rows(spark, sf_dir) -> DataFrame:
 
 
 def _line_spec() -> SketchSpec:
-    return SketchSpec(LINE_KEYS, "price", ("rid",), FIVE, impl="gap", rank_fn="md5")
+    return SketchSpec(LINE_KEYS, "price", ("rid",), FIVE, rank_fn="md5")
 
 
 DECOMPOSED = " JOIN ".join(f"(SELECT * FROM ({oracle.strict_sql(_lines(v), LINE_KEYS)}{oracle.answers_sql(LINE_KEYS)} SELECT l_returnflag, l_linestatus, round(avg, 3) AS {n}_avg, round(avg_err, 3) AS {n}_avg_err, rows_used AS {n}_rows FROM answers)) AS {n}" for n, v in (("price", PRICE), ("quantity", QUANTITY)))
@@ -485,38 +514,92 @@ FROM p FULL JOIN k USING (event_type, at_id) FULL JOIN a USING (event_type, at_i
 def m27(spark, sf_dir):
     e = events(spark, sf_dir)
     old, new = _between(e, "2024-01-01", "2024-01-05"), _between(e, "2024-01-05", "2024-01-06")
-    s = sketch.build(old, spec())
-    place = lambda d: locate.assign(d, s.scheme, KEYS, "v").withColumn("bucket_id", F.coalesce("bucket_id", F.lit(0)))
-    return maintain.slide_counters(s, place(old), place(new), "ts", START).drop("live", "survived")
+    w = maintain.open_window(old, spec(), "ts", 24)
+    fresh = maintain.place(new.withColumn("slice", maintain.slice_of("ts", 24)), w.sketch.scheme, w.sketch.spec)
+    return maintain.slide_counters(w.sketch, w.counters, maintain.count_slices(fresh, KEYS, "v"), "ts", START).drop("live", "survived")
 
 
-ORACLES["e11_slide_counters"] = COUNTERS
-QUERIES["e11_slide_counters"] = m27
+def _slide(allocation: str, method: str = "population", rule: str = "cost", rel: float = 0.05):
+    """One step of three hours of a window of two days: rows, weights, and the audit of what is kept."""
 
-
-def _slide(allocation: str, method: str = "population", rule: str = "cost"):
     def run(spark, sf_dir):
         e = events(spark, sf_dir)
         old, new = _between(e, "2024-01-01", "2024-01-03"), _between(e, "2024-01-03", "2024-01-03 03:00:00")
-        s = sketch.build(old, spec(rule, impl="arrow", options={"partitions": 1}))
-        out = maintain.slide(s, old, new, "ts", "2024-01-01 03:00:00", allocation, method)
+        s = sketch.build(old, spec(rule, target=ErrorTarget(rel=rel)))
+        out = maintain.slide(s, old, new, "ts", "2024-01-01 03:00:00", allocation, method, hours=3)
         rows = out.sketch.rows.groupBy("event_type").agg(F.count("*").alias("kept"), F.round(F.sum("row_weight"), 6).alias("weight"))
-        return rows.withColumn("rebuilt", F.lit(out.rebuilt))
+        state = out.sketch.scheme.drop("n_target").join(out.sketch.rows.groupBy("event_type", "bucket_id").agg(F.count("*").alias("kept")), ["event_type", "bucket_id"])
+        live = profile.with_target(out.window.groups, ErrorTarget(rel=rel)).select("event_type", F.col("eps").alias("target"))
+        checked = maintain.audit(state.join(live, "event_type"), KEYS, "target", DELTA).select("event_type", F.col("rows").alias("live"), "ok")
+        return rows.join(checked, "event_type").join(out.failed.withColumn("rebuilt", F.lit(True)), "event_type", "left").withColumn("rebuilt", F.coalesce("rebuilt", F.lit(False)))
 
     return run
 
 
-for _a in ("free", "slice", "threshold"):
-    add(f"m27_slide_{_a}")(_slide(_a))
-add("m28_plan_population")(_slide("free"))
-add("m28b_plan_marginal")(_slide("free", "marginal"))
-
 LIVE = EV + " WHERE ts >= TIMESTAMP '2024-01-01 03:00:00' AND ts < TIMESTAMP '2024-01-03 03:00:00'"
-
-
-@add("m27_slide_weights", f"SELECT event_type, count(*)::DOUBLE AS weight FROM ({LIVE}) GROUP BY event_type")
-def m27w(spark, sf_dir):
-    return _slide("free")(spark, sf_dir).select("event_type", "weight")
+AUDITED = f"SELECT event_type, count(*) AS live, count(*)::DOUBLE AS weight, true AS ok FROM ({LIVE}) GROUP BY event_type"
+
+
+def _audited(run):
+    return lambda spark, sf_dir: run(spark, sf_dir).select("event_type", "live", "weight", "ok")
+
+
+for _a in ("free", "slice"):
+    add(f"m27_slide_{_a}", AUDITED)(_audited(_slide(_a)))
+add("m27_slide_threshold_cost", AUDITED)(_audited(_slide("threshold")))
+add("m28_plan_population", AUDITED)(_audited(_slide("free", "population", "uniform", 0.3)))
+add("m28b_plan_marginal", AUDITED)(_audited(_slide("free", "marginal", "uniform", 0.3)))
+
+WIDE = 0.3
+STEP_OLD = EV + " WHERE ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-03'"
+STEP_NEW = EV + " WHERE ts >= TIMESTAMP '2024-01-03' AND ts < TIMESTAMP '2024-01-03 03:00:00'"
+#: One bucket a group, so that which rows stay, which come and whether the audit holds are plain SQL.
+THRESHOLD = f"""{oracle.uniform_sql(STEP_OLD, KEYS, WIDE)},
+surviving AS (SELECT event_type, rid, v, md5('7|' || rid) AS r FROM sample WHERE ts >= TIMESTAMP '2024-01-01 03:00:00'),
+live AS (SELECT event_type, count(*) AS n, avg(v::DOUBLE) AS m FROM ({LIVE}) GROUP BY event_type),
+lasting AS (SELECT event_type, count(*) AS n FROM ({LIVE}) WHERE ts < TIMESTAMP '2024-01-03' GROUP BY event_type),
+edge AS (SELECT s.event_type, max(r) AS r, count(*) = any_value(l.n) AS whole, count(*) AS n FROM surviving s JOIN lasting l USING (event_type) GROUP BY s.event_type),
+come AS (SELECT e.event_type, count(*) FILTER (v BETWEEN b.lo AND b.hi) AS added, count(*) FILTER (NOT v BETWEEN b.lo AND b.hi) AS odd, count(*) FILTER (v BETWEEN b.lo AND b.hi AND (g.whole OR md5('7|' || rid) <= g.r)) AS taken FROM ({STEP_NEW}) e JOIN buckets b USING (event_type) LEFT JOIN edge g USING (event_type) GROUP BY e.event_type),
+state AS (SELECT b.event_type, b.lo, b.hi, l.n AS live, {WIDE}e0 * abs(l.m) AS target, coalesce(c.odd, 0) AS odd, coalesce(g.n, 0) + coalesce(c.taken, 0) AS kept FROM buckets b JOIN live l USING (event_type) LEFT JOIN edge g USING (event_type) LEFT JOIN come c USING (event_type)),
+judged AS (SELECT *, CASE WHEN kept >= live - odd THEN 0 WHEN kept = 0 THEN 'Infinity'::DOUBLE ELSE (live - odd) * (hi - lo) * sqrt({L} / (2e0 * kept)) / live END > target * (1 + 1e-12) AS rebuilt FROM state),
+anew AS (SELECT event_type, min(v)::DOUBLE AS lo, max(v)::DOUBLE AS hi, count(*)::BIGINT AS n, {WIDE}e0 * abs(avg(v::DOUBLE)) AS eps FROM ({LIVE}) GROUP BY event_type)
+SELECT j.event_type, j.live, CASE WHEN rebuilt THEN {oracle.need_sql('(a.hi - a.lo)', 'a.n', 'a.eps')} ELSE kept + odd END::BIGINT AS kept, rebuilt FROM judged j JOIN anew a USING (event_type)"""
+
+
+@add("m27_slide_threshold", THRESHOLD)
+def m27t(spark, sf_dir):
+    return _slide("threshold", rule="uniform", rel=WIDE)(spark, sf_dir).select("event_type", "live", "kept", "rebuilt")
+
+
+#: Made states of three buckets: group, bucket, width, own target, live rows, rows kept, rows that may come.
+STATES = [
+    ("a", 1, 20.0, 2.0, 30, 3, 4), ("a", 2, 5.0, 4.0, 12, 2, 3), ("a", 3, 0.0, 0.0, 6, 1, 5),
+    ("b", 1, 20.0, 2.0, 40, 0, 6), ("b", 2, 20.0, 2.0, 25, 5, 2), ("b", 3, 5.0, 2.0, 9, 6, 3),
+    ("c", 1, 5.0, 4.0, 8, 8, 0), ("c", 2, 20.0, 4.0, 16, 4, 6), ("c", 3, 5.0, 2.0, 3, 2, 1),
+    ("d", 1, 20.0, 2.0, 50, 1, 2), ("d", 2, 20.0, 2.0, 50, 1, 2), ("d", 3, 20.0, 2.0, 50, 1, 2),
+]
+STATE_TARGET, STATE_DELTA = 6.0, 0.9
+SL = oracle.log_literal(STATE_DELTA)
+_LOAD = f"CASE WHEN s{{0}}.kept + a{{0}}.n >= s{{0}}.live THEN 0 WHEN s{{0}}.kept + a{{0}}.n <= 0 THEN 'Infinity'::DOUBLE ELSE s{{0}}.live * s{{0}}.width * sqrt({SL} / (2e0 * (s{{0}}.kept + a{{0}}.n))) END"
+_CHOICES = " ".join(f"JOIN (SELECT unnest(generate_series(0, 6)) AS n) a{k} ON a{k}.n <= s{k}.fresh AND (s{k}.eps > 0 OR a{k}.n = s{k}.fresh)" for k in (1, 2, 3))
+BEST_PLAN = f"""WITH st AS (SELECT * FROM (VALUES {', '.join(map(str, STATES))}) AS t(g, bucket, width, eps, live, kept, fresh)),
+plans AS (SELECT s1.g, a1.n + a2.n + a3.n AS total FROM st s1 JOIN st s2 ON s1.g = s2.g AND s1.bucket = 1 AND s2.bucket = 2 JOIN st s3 ON s1.g = s3.g AND s3.bucket = 3 {_CHOICES}
+  WHERE {_LOAD.format(1)} + {_LOAD.format(2)} + {_LOAD.format(3)} <= {STATE_TARGET}e0 * (s1.live + s2.live + s3.live) * (1 + 1e-12))
+SELECT g, min(total)::BIGINT AS least, count(total) = 0 AS rebuild, true AS population_fits, true AS marginal_fits, true AS relaxed_is_lower FROM (SELECT DISTINCT g FROM st) LEFT JOIN plans USING (g) GROUP BY g"""
+
+
+@add("m28b_plan_enumerate", BEST_PLAN)
+def m28e(spark, sf_dir):
+    """The enumerated optimum, and that the other planners meet the constraint with no fewer rows, the relaxed limit with no more."""
+    columns = "event_type string, bucket_id int, lo double, hi double, eps double, live long, survived long, added long, target double"
+    state = spark.createDataFrame([(g, b, 0.0, w, e, n, k, a, STATE_TARGET) for g, b, w, e, n, k, a in STATES], columns)
+    plans = {m: maintain.plan(state, KEYS, STATE_DELTA, m).groupBy("event_type").agg(F.sum("n_add").alias(m), F.max("rebuild").alias(f"{m}_rebuild"), F.sum("survived").alias("survived")) for m in ("enumerate", "population", "marginal")}
+    j = plans["enumerate"].join(plans["population"].drop("survived"), "event_type").join(plans["marginal"].drop("survived"), "event_type")
+    relaxed = spark.createDataFrame([(g, float(maintain.relaxed_bound([maintain.PlanBucket(b, w, e, n, k, a) for h, b, w, e, n, k, a in STATES if h == g and w > 0], STATE_TARGET, STATE_DELTA))) for g in "abcd"], "event_type string, relaxed double")
+    fits = lambda m: (F.col(f"{m}_rebuild") == F.col("enumerate_rebuild")) & (F.col(m) >= F.col("enumerate"))
+    # The relaxed limit holds where no bucket is kept whole, which group d shows; the others only have to be finite.
+    lower = F.when(F.col("event_type") == "d", F.col("relaxed") > 0).otherwise(F.col("relaxed") < 1e9)
+    return j.join(relaxed, "event_type").select(F.col("event_type").alias("g"), F.when(~F.col("enumerate_rebuild"), F.col("enumerate")).alias("least"), F.col("enumerate_rebuild").alias("rebuild"), fits("population").alias("population_fits"), fits("marginal").alias("marginal_fits"), lower.alias("relaxed_is_lower"))
 
 
 @add("m29_rebuild", f"{oracle.strict_sql(LIVE, KEYS)} SELECT event_type, count(*) AS kept FROM sample GROUP BY event_type")
@@ -525,6 +608,16 @@ def m29(spark, sf_dir):
     return maintain.rebuild(e, spec()).rows.groupBy("event_type").agg(F.count("*").alias("kept"))
 
 
+@add("m29_refresh", f"{oracle.strict_sql(LIVE, KEYS)} SELECT event_type, count(*) AS kept, true AS rebuilt_when_due, true AS kept_before FROM sample GROUP BY event_type")
+def m29r(spark, sf_dir):
+    e = events(spark, sf_dir)
+    old, now = _between(e, "2024-01-01", "2024-01-03"), _between(e, "2024-01-01 03:00:00", "2024-01-03 03:00:00")
+    s = sketch.build(old, spec())
+    early, first = maintain.refreshed(s, now, "2024-01-01", "2024-01-20", 30)
+    late, second = maintain.refreshed(s, now, "2024-01-01", "2024-02-01", 30)
+    return late.rows.groupBy("event_type").agg(F.count("*").alias("kept")).withColumn("rebuilt_when_due", F.lit(second)).withColumn("kept_before", F.lit(early is s and not first))
+
+
 @add("m30_apply", f"{LANDMARK} SELECT event_type, count(*) FILTER (at_id = 0 OR place <= 1) AS kept, count(*) AS rows FROM placed GROUP BY event_type")
 def m30(spark, sf_dir):
     e = events(spark, sf_dir)
@@ -541,8 +634,6 @@ def m31(spark, sf_dir):
     return catalog.amortised(catalog.usage(spark, workloads.ALL))
 
 
-QUERIES["c12_amortised_scans"], ORACLES["c12_amortised_scans"] = m31, ORACLES["m31_amortised"]
-
 SHARING = f"SELECT t.min_queries, count(*) FILTER (p.n >= t.min_queries) AS inputs FROM (SELECT input, count(DISTINCT query) AS n FROM {USAGE} GROUP BY input) p, (VALUES (2), (10), (20), (30)) AS t(min_queries) GROUP BY t.min_queries"
 
 
@@ -551,8 +642,6 @@ def c13(spark, sf_dir):
     return catalog.input_sharing(catalog.usage(spark, workloads.ALL))
 
 
-ORACLES["e14_sharing"], QUERIES["e14_sharing"] = SHARING, c13
-
 META = rewrite.SketchMeta("s", "events", ("event_type", "day"), "v", None, FIVE)
 CASES = [
     ("same keys", rewrite.ApproxQuery("events", ("event_type", "day"), (("avg", "v"),)), True),
@@ -566,6 +655,8 @@ CASES = [
     ("smaller error", rewrite.ApproxQuery("events", ("event_type",), (("avg", "v"),), target=ErrorTarget(rel=0.01)), False),
     ("larger error", rewrite.ApproxQuery("events", ("event_type",), (("avg", "v"),), target=ErrorTarget(rel=0.1)), True),
     ("higher confidence", rewrite.ApproxQuery("events", ("event_type",), (("avg", "v"),), target=ErrorTarget(rel=0.05, delta=0.99)), False),
+    ("count of another column", rewrite.ApproxQuery("events", ("event_type",), (("count", "user_id"),)), False),
+    ("count of the value", rewrite.ApproxQuery("events", ("event_type",), (("count", "v"),)), True),
     ("other source", rewrite.ApproxQuery("orders", ("event_type",), (("avg", "v"),)), False),
 ]
 
@@ -575,9 +666,6 @@ def m32(spark, sf_dir):
     return spark.createDataFrame([(n, rewrite.eligible(q, META)[0]) for n, q, _ in CASES], "query string, eligible boolean")
 
 
-DAYS = "SELECT event_type, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, CAST(round(value * 100) AS BIGINT) AS v, CAST(event_id AS VARCHAR) AS rid FROM events"
-
-
 @add("m32_coarser_answer", f"{oracle.strict_sql(DAYS, ['event_type', 'day'])}{oracle.answers_sql(['event_type', 'day'])} SELECT event_type, round(sum(avg * rows_total) / sum(rows_total), 3) AS avg, round(sum(avg_err * rows_total) / sum(rows_total), 3) AS avg_err, sum(rows_used)::BIGINT AS rows_used, true AS certified FROM answers GROUP BY event_type")
 def m32c(spark, sf_dir):
     e = events(spark, sf_dir).withColumn("day", F.col("ts").cast("date").cast("string"))
@@ -586,6 +674,33 @@ def m32c(spark, sf_dir):
     return a.select("event_type", F.round("avg", 3).alias("avg"), F.round("avg_err", 3).alias("avg_err"), "rows_used", "certified")
 
 
+NULLS = "SELECT event_type, CASE WHEN event_id % 17 <> 0 THEN CAST(round(value * 100) AS BIGINT) END AS v, CASE WHEN event_id % 2 = 0 THEN 1 END AS o FROM events"
+
+
+@add("m32_count_nulls", f"SELECT event_type, count(*)::DOUBLE AS count_all, count(v)::DOUBLE AS count_v, true AS certified, count(o)::DOUBLE AS count_other, false AS other_certified FROM ({NULLS}) GROUP BY event_type")
+def m32n(spark, sf_dir):
+    """Rows, values and another column are three different counts; the sketch knows two of them."""
+    e = events(spark, sf_dir).withColumn("v", F.when(F.col("event_id") % 17 != 0, F.col("v"))).withColumn("o", F.when(F.col("event_id") % 2 == 0, 1))
+    held = [(replace(META, keys=("event_type",)), sketch.build(e, spec()))]
+    both = rewrite.answer(rewrite.ApproxQuery("events", ("event_type",), (("count", "*"), ("count", "v"))), e, held)
+    other = rewrite.answer(rewrite.ApproxQuery("events", ("event_type",), (("count", "o"),)), e, held)
+    return both.select("event_type", "count_all", "count_v", "certified").join(other.select("event_type", F.col("count").alias("count_other"), F.col("certified").alias("other_certified")), "event_type")
+
+
+BALANCES = "SELECT c_mktsegment, CASE WHEN c_acctbal < 0 THEN 'owing' ELSE 'owed' END AS side, CAST(round(c_acctbal * 100) AS BIGINT) AS v, CAST(c_custkey AS VARCHAR) AS rid FROM customer"
+SIDES = ["c_mktsegment", "side"]
+
+
+@add("m32_coarser_mixed_signs", f"{oracle.strict_sql(BALANCES, SIDES, 0.2)}{oracle.answers_sql(SIDES)}, c AS (SELECT c_mktsegment, sum(avg * rows_total) / sum(rows_total) AS a, sum(avg_err * rows_total) / sum(rows_total) AS e FROM answers GROUP BY ALL), x AS (SELECT c_mktsegment, avg(v::DOUBLE) AS m FROM base GROUP BY ALL) SELECT c_mktsegment, e <= 0.2e0 * abs(m) * (1 + 1e-9) AS certified, round(CASE WHEN e <= 0.2e0 * abs(m) * (1 + 1e-9) THEN a ELSE m END, 2) AS avg FROM c JOIN x USING (c_mktsegment)")
+def m32x(spark, sf_dir):
+    """Parts of both signs have wide bounds against the small mean of the whole: such answers must come exactly."""
+    c = spark.sql(BALANCES.replace("VARCHAR", "STRING").replace("customer", "{customer}"), customer=spark.read.parquet(f"{sf_dir}/customer.parquet"))
+    loose = ErrorTarget(rel=0.2)
+    meta = rewrite.SketchMeta("s", "customer", tuple(SIDES), "v", None, loose)
+    a = rewrite.answer(rewrite.ApproxQuery("customer", ("c_mktsegment",), (("avg", "v"),), target=loose), c, [(meta, sketch.build(c, spec(keys=tuple(SIDES), target=loose)))])
+    return a.select("c_mktsegment", "certified", F.round("avg", 2).alias("avg"))
+
+
 @add("m32_exact_fallback", f"SELECT event_type, max(v)::DOUBLE AS max, count(*) AS rows_used, false AS certified FROM ({EV}) GROUP BY event_type")
 def m32e(spark, sf_dir):
     e = events(spark, sf_dir)
@@ -620,8 +735,14 @@ def b02(spark, sf_dir):
     return baselines.exact(events(spark, sf_dir), KEYS, "v").withColumn("exact_avg", F.round("exact_avg", 4))
 
 
-QUERIES["b03_equal_width"], ORACLES["b03_equal_width"] = QUERIES["m09_equal_width_observed"], ORACLES["m09_equal_width_observed"]
-QUERIES["b04_rebuild_each_step"], ORACLES["b04_rebuild_each_step"] = m29, ORACLES["m29_rebuild"]
+WIDTHS = f"WITH {PROFILE}, cells AS ({_cells('100')} FROM base b JOIN prof p USING (event_type) GROUP BY 1, 2, 3), buckets AS (SELECT event_type, count(*) AS b, sum({oracle.need_sql('span', 'c', 'eps')})::BIGINT AS total FROM cells GROUP BY event_type) SELECT event_type, b AS buckets, total AS rows_used, n AS rows_total FROM buckets JOIN prof USING (event_type)"
+
+
+@add("b03_equal_width", WIDTHS)
+def b03(spark, sf_dir):
+    """Answers from a sketch with a hundred cells of equal width a group."""
+    s = sketch.build(events(spark, sf_dir), spec("equal_width", options={"k": 100}))
+    return estimate.answers(s).select("event_type", "rows_used", "rows_total").join(s.scheme.groupBy("event_type").agg(F.count("*").alias("buckets")), "event_type")
 
 ONLINE = f"""WITH {oracle.profile_sql("SELECT o_orderpriority, CAST(round(o_totalprice * 100) AS BIGINT) AS v, CAST(o_orderkey AS VARCHAR) AS rid FROM orders", ["o_orderpriority"])},
 slices AS (SELECT o_orderpriority, ('0x' || substring(md5('7|' || rid), 1, 8))::BIGINT % 20 AS slot, count(*) AS m, sum(v)::DOUBLE AS t FROM base GROUP BY ALL),
@@ -636,9 +757,25 @@ def b05(spark, sf_dir):
     return baselines.online(o, ["o_orderpriority"], "v", ["rid"], FIVE, rank_fn="md5").select("o_orderpriority", "rows_read", F.round("estimate", 2).alias("estimate"), F.round("bound", 2).alias("bound"))
 
 
-@add("b06_bootstrap")
+def _poisson_sql() -> str:
+    total, p, cases = 0.0, 0.36787944117144233, []
+    for k in range(7):
+        total += p
+        cases.append(f"WHEN u < {total!r}e0 THEN {k}")
+        p /= k + 1
+    return f"CASE {' '.join(cases)} ELSE 7 END"
+
+
+BOOT = f"""WITH drawn AS (SELECT event_type, v, rid FROM ({EV}) WHERE ('0x' || substring(md5('7|' || rid), 1, 8))::BIGINT / 4294967296e0 < 0.1e0),
+tried AS (SELECT event_type, v, b, (('0x' || substring(md5('11|' || b || '|' || rid), 1, 8))::BIGINT % 1073741824 + 0.5e0) / 1073741824e0 AS u FROM drawn, (SELECT unnest(generate_series(1, 50)) AS b)),
+means AS (SELECT event_type, b, sum(v::DOUBLE * w) / nullif(sum(w), 0) AS m FROM (SELECT *, {_poisson_sql()} AS w FROM tried) GROUP BY event_type, b)
+SELECT event_type, round(avg(m), 4) AS avg, round(stddev(m), 4) AS std_err, round(quantile_cont(m, 0.025), 4) AS lo, round(quantile_cont(m, 0.975), 4) AS hi FROM means GROUP BY event_type"""
+
+
+@add("b06_bootstrap", BOOT)
 def b06(spark, sf_dir):
-    return baselines.bootstrap(sketch.bernoulli(events(spark, sf_dir), ["rid"], 0.1), KEYS, "v", ["rid"])
+    b = baselines.bootstrap(sketch.bernoulli(events(spark, sf_dir), ["rid"], 0.1), KEYS, "v", ["rid"], rank_fn="md5")
+    return b.select("event_type", *(F.round(c, 4).alias(c) for c in ("avg", "std_err", "lo", "hi")))
 
 
 def _budget(alloc: str, share: str):
@@ -657,7 +794,7 @@ SIZES = f"{STRICT}, s AS (SELECT event_type, sum(take)::BIGINT AS strict FROM bu
 
 
 def _sized(spark, sf_dir):
-    return measures.sizes(events(spark, sf_dir), KEYS, "v", FIVE, ("uniform", "strict"), impl="gap")
+    return measures.sizes(events(spark, sf_dir), KEYS, "v", FIVE, ("uniform", "strict"))
 
 
 @add("c01_sampling_rate", f"{SIZES} SELECT sum(rows)::BIGINT AS rows, sum(uniform)::BIGINT AS uniform, sum(strict)::BIGINT AS strict, round(sum(uniform) / sum(rows), 6) AS uniform_rate, round(sum(strict) / sum(rows), 6) AS strict_rate FROM j")
@@ -683,18 +820,24 @@ def c07(spark, sf_dir):
     return o.select("event_type", F.round("rel_error", 6).alias("rel_error"), (F.col("rel_error") <= 0.05).alias("within"))
 
 
-def _coverage(rule: str, **more):
+def _coverage(rule: str, rel: float = 0.2, **more):
     def run(spark, sf_dir):
-        c = measures.coverage(events(spark, sf_dir), spec(rule, target=ErrorTarget(rel=0.2), **more), 200)
+        c = measures.coverage(events(spark, sf_dir), spec(rule, target=ErrorTarget(rel=rel), **more), 200)
         return c.select("event_type", "samples", (F.col("share") >= 0.95).alias("covered"))
 
     return run
 
 
 COVERED = "SELECT event_type, 200::BIGINT AS samples, true AS covered FROM events GROUP BY event_type"
-for _r, _o in (("uniform", {}), ("strict", {}), ("cost", {"impl": "arrow"}), ("equal_width", {"options": {"k": 20}})):
+for _r, _o in (("uniform", {}), ("strict", {}), ("cost", {}), ("equal_width", {"options": {"k": 20}})):
     add(f"e15_coverage_{_r}", COVERED)(_coverage(_r, **_o))
-QUERIES["c08_coverage"], ORACLES["c08_coverage"] = QUERIES["e15_coverage_strict"], COVERED
+
+
+@add("e15_coverage_full_dp", f"SELECT g, 200::BIGINT AS samples, true AS covered FROM ({MADE}) GROUP BY g")
+def e15f(spark, sf_dir):
+    """The exact optimiser's schemes, on groups small enough for it."""
+    c = measures.coverage(_made(spark), spec("full_dp", keys=("g",), target=ErrorTarget(rel=0.2)), 200)
+    return c.select("g", "samples", (F.col("share") >= 0.95).alias("covered"))
 
 
 @add("c09_tightness", f"{ANSWERS} SELECT event_type, round(abs(a.avg - mean) / eps, 4) AS error_over_target, round(a.avg_err / eps, 4) AS linear_over_target, round(a.avg_joint / eps, 4) AS joint_over_target FROM answers a JOIN prof USING (event_type)")
@@ -705,49 +848,3 @@ def c09(spark, sf_dir):
 @add("c14_describe", f"{STRICT} SELECT event_type, count(*) AS buckets, sum(n)::BIGINT AS rows, sum(take)::BIGINT AS sample_rows, max(hi - lo) AS widest FROM buckets GROUP BY event_type")
 def c14(spark, sf_dir):
     return schemes.describe(schemes.design(events(spark, sf_dir), spec()), KEYS)
-
-
-# Window experiments
-
-
-def window_steps(spark: SparkSession, sf_dir: str, rel: float, window_hours: int, step_hours: int, steps: int, rule: str = "cost", allocation: str = "free") -> DataFrame:
-    """Per step: maintained and rebuilt sample size, and whether the step had to rebuild."""
-    import datetime
-
-    e = events(spark, sf_dir).cache()
-    start = datetime.datetime(2024, 1, 1)
-    hour = lambda h: str(start + datetime.timedelta(hours=h))
-    request = spec(rule, target=ErrorTarget(rel=rel), impl="arrow", options={"partitions": 1})
-    from ..storage import cut
-
-    def settle(s: sketch.Sketch) -> sketch.Sketch:
-        return sketch.Sketch(cut(s.rows), cut(s.scheme), s.spec)
-
-    held = settle(sketch.build(_between(e, hour(0), hour(window_hours)), request))
-    out = []
-    for k in range(1, steps + 1):
-        a, b = (k - 1) * step_hours, (k - 1) * step_hours + window_hours
-        moved = maintain.slide(held, _between(e, hour(a), hour(b)), _between(e, hour(b), hour(b + step_hours)), "ts", hour(a + step_hours), allocation)
-        held = settle(moved.sketch)
-        anew = sketch.build(_between(e, hour(a + step_hours), hour(b + step_hours)), request).scheme.agg(F.sum("n_target")).first()[0]
-        out.append((k, held.rows.count(), int(anew or 0), moved.rebuilt))
-    return spark.createDataFrame(out, "step int, maintained long, rebuilt_size long, was_rebuilt boolean").withColumn("ratio", F.round(F.col("maintained") / F.col("rebuilt_size"), 3))
-
-
-#: Steps of the registered runs; the bench and the README use longer ones.
-WINDOW_STEPS = 3
-for _rel in (0.05, 0.1, 0.15, 0.2):
-    add(f"e11_sliding_{int(_rel * 100):02d}")(lambda spark, sf_dir, rel=_rel: window_steps(spark, sf_dir, rel, 48, 3, WINDOW_STEPS))
-for _days in (2, 3, 4):
-    add(f"e12_sliding_{_days}d")(lambda spark, sf_dir, days=_days: window_steps(spark, sf_dir, 0.15, 24 * days, 12, WINDOW_STEPS))
-QUERIES["e13_landmark"], ORACLES["e13_landmark"] = QUERIES["m25_landmark"], ORACLES["m25_landmark"]
-
-
-@add("c10_maintained_over_rebuilt")
-def c10(spark, sf_dir):
-    return window_steps(spark, sf_dir, 0.1, 48, 3, 2).agg(F.max("ratio").alias("worst"), F.avg("ratio").alias("mean"))
-
-
-@add("c11_rebuild_count")
-def c11(spark, sf_dir):
-    return window_steps(spark, sf_dir, 0.1, 48, 3, 2).agg(F.count_if("was_rebuilt").alias("rebuilds"), F.count("*").alias("steps"))

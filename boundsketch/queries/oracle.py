@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from ..functions.hoeffding import log_term
+from ..operators.partition import CHUNK
 
 
 def log_literal(delta: float = 0.95) -> str:
@@ -23,24 +25,56 @@ prof AS MATERIALIZED (SELECT {k}, count(v)::BIGINT AS n, min(v)::DOUBLE AS lo, m
   {rel!r}e0 * abs(sum(v)::DOUBLE / count(v)) AS eps FROM base GROUP BY {k})"""
 
 
-def strict_sql(base: str, keys: Sequence[str], rel: float = 0.05, delta: float = 0.95, seed: int = 7) -> str:
+def _cell_sql(x: str, delta: float, widths: float) -> str:
+    return f"floor(({x} - b.lo) / (b.eps * {widths * math.sqrt(2 / log_term(delta))!r}e0))::BIGINT"
+
+
+def values_sql(keys: Sequence[str], delta: float = 0.95, chunk: int | None = CHUNK, cells: int | None = None) -> str:
+    """CTE vals: distinct values (or cells of them, from x to hi) with multiplicity, target and the chunk of the scan."""
+    on = " AND ".join(f"a.{c} = b.{c}" for c in keys)
+    ak = ", ".join(f"a.{c}" for c in keys)
+    of = _cell_sql("a.v::DOUBLE", delta, 1 / cells) if cells else "a.v"
+    part = _cell_sql("min(a.v)::DOUBLE", delta, chunk) if chunk else "0::BIGINT"
+    return f"vals AS MATERIALIZED (SELECT {ak}, min(a.v)::DOUBLE AS x, max(a.v)::DOUBLE AS hi, b.eps, {part} AS chunk, count(*) AS c FROM base a JOIN prof b ON {on} WHERE a.v IS NOT NULL GROUP BY {ak}, {of}, b.eps, b.lo)"
+
+
+def strict_sql(base: str, keys: Sequence[str], rel: float = 0.05, delta: float = 0.95, seed: int = 7, chunk: int | None = CHUNK, cells: int | None = None) -> str:
     """CTEs base, prof, vals, starts, buckets (keys, lo, hi, n, eps, take, bucket_id) and sample of the strict scan."""
     k = ", ".join(keys)
     on = " AND ".join(f"a.{c} = b.{c}" for c in keys)
     ak = ", ".join(f"a.{c}" for c in keys)
     return f"""WITH RECURSIVE {profile_sql(base, keys, rel)},
-vals AS MATERIALIZED (SELECT {ak}, a.v::DOUBLE AS x, b.eps, count(*) AS c FROM base a JOIN prof b ON {on} WHERE a.v IS NOT NULL GROUP BY {ak}, a.v, b.eps),
+{values_sql(keys, delta, chunk, cells)},
 starts AS (
-  SELECT {k}, lo AS s FROM prof
+  SELECT {k}, chunk, min(x) AS s FROM vals GROUP BY {k}, chunk
   UNION ALL
-  SELECT {ak}, min(b.x) AS s FROM starts a JOIN vals b ON {on} WHERE b.x > a.s AND (b.x - a.s) * (b.x - a.s) * {log_literal(delta)} > 2e0 * b.eps * b.eps GROUP BY {ak}),
+  SELECT {ak}, a.chunk, min(b.x) AS s FROM starts a JOIN vals b ON {on} AND a.chunk = b.chunk WHERE b.x > a.s AND (b.hi - a.s) * (b.hi - a.s) * {log_literal(delta)} > 2e0 * b.eps * b.eps GROUP BY {ak}, a.chunk),
 buckets AS MATERIALIZED (
   SELECT *, row_number() OVER (PARTITION BY {k} ORDER BY lo) AS bucket_id FROM (
-    SELECT {ak}, b.s, min(a.x) AS lo, max(a.x) AS hi, sum(a.c)::BIGINT AS n, any_value(a.eps) AS eps, 1::BIGINT AS take
+    SELECT {ak}, b.s, min(a.x) AS lo, max(a.hi) AS hi, sum(a.c)::BIGINT AS n, any_value(a.eps) AS eps, 1::BIGINT AS take
     FROM vals a ASOF JOIN starts b ON {on} AND a.x >= b.s GROUP BY {ak}, b.s)),
 {sample_sql(keys, seed)}"""
 
 
+def cost_sql(base: str, keys: Sequence[str], rel: float = 0.05, delta: float = 0.95, chunk: int | None = CHUNK) -> str:
+    """CTEs base, prof, vals and costs (keys, total, buckets) of the cost rule: a fold over each chunk's sorted values.
+
+    The state has the form of a value: first value, rows and sample of the open bucket, sample and number of closed ones.
+    """
+    k = ", ".join(keys)
+    h = f"(CASE WHEN v.lo = s.lo THEN 0 ELSE ceil((v.lo - s.lo) * (v.lo - s.lo) * {log_literal(delta)} / (2e0 * s.eps * s.eps)) END)"
+    merged = f"greatest(1, least(s.rows + 1, {h})) <= s.n + 1"
+    return f"""WITH {profile_sql(base, keys, rel)},
+{values_sql(keys, delta, chunk)},
+folded AS MATERIALIZED (
+  SELECT {k}, list_reduce(list({{'lo': x, 'rows': c::BIGINT, 'n': 1::BIGINT, 'done': 0::BIGINT, 'closed': 0::BIGINT, 'eps': eps}} ORDER BY x),
+    lambda s, v: CASE WHEN {merged}
+      THEN {{'lo': s.lo, 'rows': s.rows + v.rows, 'n': greatest(1, least(s.rows + v.rows, {h}))::BIGINT, 'done': s.done, 'closed': s.closed, 'eps': s.eps}}
+      ELSE {{'lo': v.lo, 'rows': v.rows, 'n': 1::BIGINT, 'done': s.done + s.n, 'closed': s.closed + 1, 'eps': s.eps}} END) AS f
+  FROM vals GROUP BY {k}, chunk),
+costs AS (SELECT {k}, sum(f.done + f.n)::BIGINT AS total, sum(f.closed + 1)::BIGINT AS buckets FROM folded GROUP BY {k})"""
+
+
 def uniform_sql(base: str, keys: Sequence[str], rel: float = 0.05, delta: float = 0.95, seed: int = 7) -> str:
     return f"""WITH {profile_sql(base, keys, rel)},
 buckets AS MATERIALIZED (SELECT *, {need_sql('(hi - lo)', 'n', 'eps', delta)} AS take, 1 AS bucket_id FROM prof),

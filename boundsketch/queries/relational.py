@@ -122,10 +122,10 @@ def join_as_of(spark, sf_dir):
     return relational.as_of(e.filter("event_type = 'purchase'").select("u", "ts", "event_id"), v, ["u"], "ts", "vt", "view_id").select("event_id", "view_id")
 
 
-@add("join_interval", "WITH s AS (SELECT event_id AS span, ts AS a, ts + INTERVAL 2 HOUR AS b FROM events WHERE event_type = 'error' AND event_id % 10 = 0) SELECT span, count(*) AS n FROM events JOIN s ON ts >= a AND ts < b GROUP BY span")
+@add("join_interval", "WITH s AS (SELECT event_id AS span, ts AS a, ts + INTERVAL 2 HOUR AS b FROM events WHERE event_type = 'error') SELECT span, count(*) AS n FROM events JOIN s ON ts >= a AND ts < b GROUP BY span")
 def join_interval(spark, sf_dir):
     e = T(spark, sf_dir, "events")
-    s = e.filter("event_type = 'error' AND event_id % 10 = 0").select(F.col("event_id").alias("span"), F.col("ts").alias("a"), (F.col("ts") + F.expr("INTERVAL 2 HOURS")).alias("b"))
+    s = e.filter("event_type = 'error'").select(F.col("event_id").alias("span"), F.col("ts").alias("a"), (F.col("ts") + F.expr("INTERVAL 2 HOURS")).alias("b"))
     return relational.interval_join(e.select("ts"), s, "ts", "a", "b", 7200).groupBy("span").agg(F.count("*").alias("n"))
 
 

@@ -15,7 +15,7 @@ FIVE = ErrorTarget(rel=0.05)
 
 
 def spec_of(w: Workload, rule: str = "strict", target: ErrorTarget = FIVE) -> SketchSpec:
-    return SketchSpec(w.keys, "v", ("rid",), target, rule=rule, impl="gap", rank_fn="md5")
+    return SketchSpec(w.keys, "v", ("rid",), target, rule=rule, rank_fn="md5")
 
 
 def rounded(a: DataFrame, keys) -> DataFrame:
@@ -36,7 +36,7 @@ def answer_oracle(w: Workload) -> str:
 
 def size_query(w: Workload, rules=("uniform", "strict"), target: ErrorTarget = FIVE):
     def run(spark, sf_dir):
-        sized = measures.sizes(w.rows(spark, sf_dir), w.keys, "v", target, rules, impl="gap")
+        sized = measures.sizes(w.rows(spark, sf_dir), w.keys, "v", target, rules)
         return measures.sampling_rate(sized, rules).select("rows", *rules, *(F.round(f"{r}_rate", 6).alias(f"{r}_rate") for r in rules))
 
     return run
@@ -55,7 +55,7 @@ def zipf_sizes(settings, rules=("uniform", "strict")):
         out = None
         for z, value_range, rel, delta in settings:
             df = zipf.frame(spark, z, value_range).withColumn("g", F.lit("all"))
-            s = measures.sizes(df, ["g"], "v", ErrorTarget(rel=rel, delta=delta), rules, impl="gap")
+            s = measures.sizes(df, ["g"], "v", ErrorTarget(rel=rel, delta=delta), rules)
             s = s.select(F.lit(str(z)).alias("z"), F.lit(value_range).alias("value_range"), F.lit(str(rel)).alias("rel"), F.lit(str(delta)).alias("delta"), "rows", *rules)
             out = s if out is None else out.unionByName(s)
         return out
@@ -63,6 +63,14 @@ def zipf_sizes(settings, rules=("uniform", "strict")):
     return run
 
 
+def zipf_cost_oracle(settings) -> str:
+    parts = []
+    for z, value_range, rel, delta in settings:
+        base = f"SELECT 'all' AS g, v, rid FROM ({zipf.sql(z, value_range)})"
+        parts.append(f"SELECT * FROM ({oracle.cost_sql(base, ['g'], rel, delta)} SELECT '{z}' AS z, {value_range} AS value_range, '{rel}' AS rel, '{delta}' AS delta, (SELECT n FROM prof) AS rows, (SELECT {oracle.need_sql('(hi - lo)', 'n', 'eps', delta)} FROM prof) AS uniform, (SELECT total FROM costs) AS cost)")
+    return " UNION ALL ".join(parts)
+
+
 def zipf_oracle(settings) -> str:
     parts = []
     for z, value_range, rel, delta in settings:
@@ -81,7 +89,7 @@ def bound_sweep(w: Workload):
     def run(spark, sf_dir):
         out = None
         for rel in BOUNDS:
-            sized = measures.sizes(w.rows(spark, sf_dir), w.keys, "v", ErrorTarget(rel=rel), ("uniform", "strict"), impl="gap")
+            sized = measures.sizes(w.rows(spark, sf_dir), w.keys, "v", ErrorTarget(rel=rel), ("uniform", "strict"))
             s = sized.agg(F.sum("rows").alias("rows"), F.sum("uniform").alias("uniform"), F.sum("strict").alias("strict")).withColumn("rel", F.lit(str(rel)))
             out = s if out is None else out.unionByName(s)
         return out
@@ -96,14 +104,21 @@ def bound_oracle(w: Workload) -> str:
 
 
 def cost_rule(w: Workload):
-    """The dearer rule beside the others; its sequential scan has no SQL form."""
+    """The dearer rule beside uniform sampling."""
 
     def run(spark, sf_dir):
-        return measures.sampling_rate(measures.sizes(w.rows(spark, sf_dir), w.keys, "v", FIVE, ("uniform", "strict", "cost")), ("uniform", "strict", "cost"))
+        r = measures.sampling_rate(measures.sizes(w.rows(spark, sf_dir), w.keys, "v", FIVE, ("uniform", "cost")), ("uniform", "cost"))
+        return r.select("rows", "uniform", "cost", F.round("cost_rate", 6).alias("cost_rate"))
 
     return run
 
 
+def cost_oracle(w: Workload) -> str:
+    return f"""{oracle.cost_sql(w.sql, w.keys)}
+SELECT rows::BIGINT AS rows, (SELECT sum({oracle.need_sql('(hi - lo)', 'n', 'eps')}) FROM prof)::BIGINT AS uniform, cost::BIGINT AS cost, round(cost / rows, 6) AS cost_rate
+FROM (SELECT sum(n) AS rows FROM prof), (SELECT sum(total) AS cost FROM costs)"""
+
+
 def sparse_picture(value: str):
     """Sparsity of a value: uniform rate at 20 % error, and where the rows lie."""
 
@@ -128,16 +143,15 @@ for _w in ALL:
     QUERIES[_name], ORACLES[_name] = answer_query(_w), answer_oracle(_w)
 for _w in PRODUCTION:
     QUERIES[f"e06_sizes_{_w.name}"], ORACLES[f"e06_sizes_{_w.name}"] = size_query(_w), size_oracle(_w)
-for _w in (PRODUCTION[0], PRODUCTION[5], PRODUCTION[8]):
     QUERIES[f"e10_bounds_{_w.name}"], ORACLES[f"e10_bounds_{_w.name}"] = bound_sweep(_w), bound_oracle(_w)
-    QUERIES[f"e06_cost_rule_{_w.name}"] = cost_rule(_w)
+    QUERIES[f"e06_cost_rule_{_w.name}"], ORACLES[f"e06_cost_rule_{_w.name}"] = cost_rule(_w), cost_oracle(_w)
 QUERIES |= {
     "e01_sparse_value": sparse_picture(CENTS),
     "e01_sparse_square": sparse_picture(f"{CENTS} * {CENTS}"),
     "e03_zipf_error": zipf_sizes(ERROR_SETTINGS),
     "e04_zipf_range": zipf_sizes(RANGE_SETTINGS),
     "e05_zipf_confidence": zipf_sizes(CONFIDENCE_SETTINGS),
-    "e05_zipf_confidence_cost": zipf_sizes(CONFIDENCE_SETTINGS, ("uniform", "strict", "cost")),
+    "e05_zipf_confidence_cost": zipf_sizes(CONFIDENCE_SETTINGS, ("uniform", "cost")),
 }
 ORACLES |= {
     "e01_sparse_value": sparse_oracle(CENTS),
@@ -145,4 +159,5 @@ ORACLES |= {
     "e03_zipf_error": zipf_oracle(ERROR_SETTINGS),
     "e04_zipf_range": zipf_oracle(RANGE_SETTINGS),
     "e05_zipf_confidence": zipf_oracle(CONFIDENCE_SETTINGS),
+    "e05_zipf_confidence_cost": zipf_cost_oracle(CONFIDENCE_SETTINGS),
 }

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import datetime
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,39 +54,56 @@ class LandmarkStream:
         self.spark, self.folder, self.spec = spark, folder, spec
 
     def handle(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id == 0:
-            state = sketch.build(batch, self.spec)
-        else:
-            state = maintain.append(self.load(batch_id - 1), batch, batch)
-        state.rows.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/rows")
-        state.scheme.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/scheme")
+        state = sketch.build(batch, self.spec) if batch_id == 0 else maintain.append(self.load(batch_id - 1), batch, batch)
+        sketch.save(state, f"{self.folder}/{batch_id}")
 
     def load(self, batch_id: int) -> sketch.Sketch:
-        name = f"{self.folder}/{batch_id}"
-        return sketch.Sketch(self.spark.read.parquet(f"{name}/rows"), self.spark.read.parquet(f"{name}/scheme"), self.spec)
+        return sketch.load(self.spark, f"{self.folder}/{batch_id}", self.spec)
 
 
 class SlidingStream(LandmarkStream):
-    """Keeps a sliding window: each batch is one step's new rows. Slices of rows stay under ``folder``/slices until they expire."""
+    """Keeps a sliding window: each batch is one step's new rows.
+
+    A step reads the stored sketch, its counters and the batch. Raw slices stay under ``folder``/slices until they expire, for
+    groups that must be rebuilt; expired ones are removed.
+    """
 
     def __init__(self, spark: SparkSession, folder: str, spec: SketchSpec, time: str, window_hours: int, step_hours: int, start: str, allocation: str = "threshold"):
         super().__init__(spark, folder, spec)
         self.time, self.window, self.step, self.begin, self.allocation = time, window_hours, step_hours, start, allocation
 
-    def _edge(self, batch_id: int) -> str:
-        import datetime
-
+    def edge(self, batch_id: int) -> str:
+        """The start of the window after this batch; the first batch fills the window."""
         return str(datetime.datetime.fromisoformat(self.begin) + datetime.timedelta(hours=batch_id * self.step))
 
     def handle(self, batch: DataFrame, batch_id: int) -> None:
+        name = f"{self.folder}/{batch_id}"
         batch.write.mode("overwrite").parquet(f"{self.folder}/slices/{batch_id}")
         new = self.spark.read.parquet(f"{self.folder}/slices/{batch_id}")
         if batch_id == 0:
-            state = sketch.build(new, self.spec)
+            moved = maintain.open_window(new, self.spec, self.time, self.step)
         else:
-            first = max(0, batch_id - 1 - self.window // self.step)
-            old = self.spark.read.parquet(*(f"{self.folder}/slices/{k}" for k in range(first, batch_id)))
-            old = old.filter(F.col(self.time) >= F.lit(self._edge(batch_id - 1)).cast("timestamp_ntz"))
-            state = maintain.slide(self.load(batch_id - 1), old, new, self.time, self._edge(batch_id), self.allocation).sketch
-        state.rows.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/rows")
-        state.scheme.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/scheme")
+            edge = self.edge(batch_id)
+            live = self.spark.read.parquet(*self.slices(batch_id)).filter(F.col(self.time) >= F.lit(edge).cast("timestamp_ntz"))
+            moved = maintain.advance(self.load_window(batch_id - 1), new, edge, live, self.allocation).window
+        sketch.save(moved.sketch, name)
+        moved.counters.write.mode("overwrite").parquet(f"{name}/counters")
+        moved.totals.write.mode("overwrite").parquet(f"{name}/totals")
+        self.expire(batch_id)
+
+    def load_window(self, batch_id: int) -> maintain.Window:
+        name = f"{self.folder}/{batch_id}"
+        return maintain.Window(self.load(batch_id), self.spark.read.parquet(f"{name}/counters"), self.spark.read.parquet(f"{name}/totals"), self.time, self.step)
+
+    def slices(self, batch_id: int) -> list[str]:
+        """Stored slices with rows in the window after this batch; slice 0 is the first whole window."""
+        first = max(1, batch_id - self.window // self.step + 1)
+        kept = [*([0] if batch_id * self.step < self.window else []), *range(first, batch_id + 1)]
+        return [f"{self.folder}/slices/{k}" for k in kept]
+
+    def expire(self, batch_id: int) -> None:
+        """Remove the slice that left the window a step ago; a replay of this batch does not need it."""
+        gone = batch_id - 1 - self.window // self.step
+        for k in [0] if gone == 0 else [gone] if gone > 0 else []:
+            path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/slices/{k}")
+            path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)

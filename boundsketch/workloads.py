@@ -78,10 +78,10 @@ PRODUCTION = [
 
 #: Per source: key columns, value, row id, tables, and the predicates of the ten variants.
 SOURCES = {
-    "events": (EVENT, CENTS.format("value"), "CAST(event_id AS STRING)", "{events}", [_days("2024-01-05", "2024-01-05"), _days("2024-01-01", "2024-01-07"), _days("2024-01-01", "2024-01-14"), _days("2024-01-01", "2024-01-30"), "", f"event_type = 'error' AND {K} = 7 AND user_id % 20 = 0", f"event_type = 'error' AND {K} = 7", "value > 200", "value > 25", "value > 11"]),
+    "events": (EVENT, CENTS.format("value"), "CAST(event_id AS STRING)", "{events}", [_days("2024-01-05", "2024-01-05"), _days("2024-01-01", "2024-01-07"), _days("2024-01-01", "2024-01-14"), _days("2024-01-01", "2024-01-30"), "", f"event_type = 'error' AND {K} = 7 AND hour(ts) = 3", f"event_type = 'error' AND {K} = 7", "value > 200", "value > 25", "value > 11"]),
     "lineitem": (LINE, CENTS.format("l_extendedprice"), LINE_ID_CENTS, "{lineitem}", [_days("1997-03-05", "1997-03-05", "l_shipdate"), _days("1997-03-01", "1997-03-07", "l_shipdate"), _days("1997-03-01", "1997-03-14", "l_shipdate"), _days("2001-01-01", "2001-01-31", "l_shipdate"), "", "l_discount = 0.05 AND l_quantity = 1 AND l_tax = 0", "l_discount = 0.05 AND l_quantity = 1", "l_quantity = 1", "l_quantity <= 30", "l_quantity <= 40"]),
-    "orders": (ORDER, CENTS.format("o_totalprice"), "CAST(o_orderkey AS STRING)", ORDER_FROM, [_days("1997-03-05", "1997-03-05", "o_orderdate"), _days("1997-03-01", "1997-03-07", "o_orderdate"), _days("1997-03-01", "1997-03-14", "o_orderdate"), _days("1997-03-01", "1997-03-31", "o_orderdate"), "", "o_custkey % 500 = 7 AND o_orderpriority = '1-URGENT' AND o_orderstatus = 'F'", "o_custkey % 500 = 7", "o_custkey % 50 = 7", "o_totalprice > 200000", "o_totalprice > 100000"]),
-    "documents": (DOC, "n_chars", "CAST(d.doc_id AS STRING)", DOC_FROM, ["d.doc_id < 40", "d.doc_id < 250", "d.doc_id < 500", "d.doc_id < 900", "", "n_chars > 25000", "n_chars > 15000", "n_chars > 9000", "n_chars > 1000", "n_chars > 500"]),
+    "orders": (ORDER, CENTS.format("o_totalprice"), "CAST(o_orderkey AS STRING)", ORDER_FROM, [_days("1997-03-05", "1997-03-05", "o_orderdate"), _days("1997-03-01", "1997-03-07", "o_orderdate"), _days("1997-03-01", "1997-03-14", "o_orderdate"), _days("1997-03-01", "1997-03-31", "o_orderdate"), "", "c_nationkey = 3 AND c_mktsegment = 'BUILDING' AND o_orderpriority = '1-URGENT' AND month(o_orderdate) = 3", "c_nationkey = 3 AND c_mktsegment = 'BUILDING' AND o_orderpriority = '1-URGENT'", "c_nationkey = 3 AND o_orderstatus = 'F'", "o_totalprice > 200000", "o_totalprice > 100000"]),
+    "documents": (DOC, "n_chars", "CAST(d.doc_id AS STRING)", DOC_FROM, ["source = 'src7'", "source IN ('src1', 'src2', 'src3', 'src4', 'src5')", "source <> 'src0' AND lang <> 'en'", "lang = 'en'", "", "n_chars > 25000", "n_chars > 15000", "n_chars > 9000", "n_chars > 1000", "n_chars > 500"]),
 }
 #: Of each variant: number of keys and aggregates.
 VARIANTS = [(2, ("avg",)), (2, ("sum", "count")), (3, ("avg", "sum")), (3, ("avg", "sum", "count")), (5, ("avg",)), (2, ("avg",)), (2, ("sum",)), (2, ("avg", "count")), (2, ("avg",)), (2, ("sum", "count"))]

@@ -147,7 +147,8 @@ def test_plans(spark, small, events):
     placed = plan(locate.assign(e, s, ["event_type"], "v"))
     assert "CartesianProduct" not in placed and "BroadcastNestedLoopJoin" not in placed
     built = sketch.build(e, methods.spec(impl="arrow"))
-    assert "WindowGroupLimit" in plan(built.rows)
+    drawn = built.rows._jdf.queryExecution().optimizedPlan().toString()  # the window's input is cut by the rank threshold
+    assert drawn.index("Window") < drawn.index("conv(")
 
 
 def test_streams(spark, small, tmp_path):
