@@ -70,6 +70,8 @@ def eligible(query: ApproxQuery, meta: SketchMeta) -> tuple[bool, str]:
         return False, "a predicate beyond the keys"
     if query.target.delta > meta.target.delta:
         return False, "a higher confidence than the sketch"
+    if query.target.by or meta.target.by:
+        return False, "targets by group are for experiments"
     mine, theirs = (query.target.rel, meta.target.rel) if query.target.rel is not None else (query.target.abs, meta.target.abs)
     if theirs is None or mine is None:
         return False, "another kind of error target"

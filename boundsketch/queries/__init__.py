@@ -1,6 +1,7 @@
 """Registered queries and their DuckDB oracles."""
 
-from . import methods, relational, workload_queries
+from . import methods, relational, window_queries, workload_queries
 
-QUERIES = {**methods.QUERIES, **workload_queries.QUERIES, **relational.QUERIES}
-ORACLES = {**methods.ORACLES, **workload_queries.ORACLES, **relational.ORACLES}
+PARTS = (methods, workload_queries, window_queries, relational)
+QUERIES = {name: query for part in PARTS for name, query in part.QUERIES.items()}
+ORACLES = {name: sql for part in PARTS for name, sql in part.ORACLES.items()}

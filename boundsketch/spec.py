@@ -15,24 +15,29 @@ RULES = ("strict", "cost", "printed", "uniform", "equal_width", "equal_dp", "ful
 
 @dataclass(frozen=True)
 class ErrorTarget:
-    """An absolute error, or one relative to the absolute mean of each group, at a confidence."""
+    """An absolute error, or one relative to the absolute mean of each group, at a confidence.
+
+    ``by`` names a key column that holds each group's own relative error.
+    """
 
     rel: float | None = None
     abs: float | None = None
     delta: float = 0.95
+    by: str | None = None
 
     def __post_init__(self):
         log_term(self.delta)
-        if (self.rel is None) == (self.abs is None):
-            raise ValueError("give either rel or abs")
-        if (self.rel if self.abs is None else self.abs) <= 0:
+        if [self.rel, self.abs, self.by].count(None) != 2:
+            raise ValueError("give either rel, abs or by")
+        if self.by is None and (self.rel if self.abs is None else self.abs) <= 0:
             raise ValueError("the error must be positive")
 
     def column(self, mean: Column) -> Column:
         """The absolute error of a group; a relative target of a group whose mean is 0 is refused."""
         if self.abs is not None:
             return F.lit(float(self.abs))
-        return F.when(mean == 0, F.raise_error(F.lit("a relative error target needs a mean other than 0"))).otherwise(F.lit(float(self.rel)) * F.abs(mean))
+        rel = F.col(self.by).cast("double") if self.by else F.lit(float(self.rel))
+        return F.when(mean == 0, F.raise_error(F.lit("a relative error target needs a mean other than 0"))).otherwise(rel * F.abs(mean))
 
 
 @dataclass(frozen=True)

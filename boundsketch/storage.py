@@ -3,20 +3,21 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Checkpoint in spark.checkpoint.dir; a local session without it gets a temporary folder."""
+    """Written as Parquet in the shared folder and read again: evaluated once, without lineage, and with the size it really has.
+
+    A checkpoint would compute its last stage twice and keep the planner's size estimate of what it replaces; in a loop
+    such estimates multiply until planning itself takes for ever.
+    """
     spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        if not named and not sc.master.startswith("local["):
-            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-        sc.setCheckpointDir(named or f"file://{tempfile.mkdtemp(prefix='boundsketch-')}")
-    return df.checkpoint(eager=True)
+    path = f"{scratch(spark)}/cut-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def scratch(spark) -> str:
