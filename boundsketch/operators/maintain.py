@@ -164,9 +164,10 @@ def plan(state: DataFrame, keys: Sequence[str], delta: float, method: str = "pop
     return state.groupBy(*keys).applyInPandas(run, schema)
 
 
-def slice_of(time: str, hours: int) -> Column:
-    """The start of the slice of ``hours`` that a row belongs to."""
-    return F.window(time, f"{hours} hours")["start"]
+def slice_of(time: str, hours: int, origin: str = "1970-01-01") -> Column:
+    """The start of the slice of ``hours``, counted from ``origin``, that a row belongs to."""
+    offset = int(pd.Timestamp(origin).timestamp()) % (hours * 3600)
+    return F.window(time, f"{hours} hours", startTime=f"{offset} seconds")["start"]
 
 
 def place(rows: DataFrame, scheme: DataFrame, spec: SketchSpec) -> DataFrame:
@@ -212,6 +213,7 @@ class Window:
     totals: DataFrame
     time: str
     hours: int
+    origin: str = "1970-01-01"
 
     @property
     def groups(self) -> DataFrame:
@@ -233,13 +235,13 @@ class Slide:
         return self.window.sketch
 
 
-def open_window(df: DataFrame, spec: SketchSpec, time: str, hours: int, built: Sketch | None = None) -> Window:
-    """The first window: a sketch of ``df``, and counters by slices of ``hours``."""
-    rows = df.withColumn("slice", slice_of(time, hours))
+def open_window(df: DataFrame, spec: SketchSpec, time: str, hours: int, built: Sketch | None = None, origin: str = "1970-01-01") -> Window:
+    """The first window: a sketch of ``df``, and counters by slices of ``hours`` from ``origin``; windows must begin with a slice."""
+    rows = df.withColumn("slice", slice_of(time, hours, origin))
     s = built or sketch.build(df, spec)
     s = Sketch(s.rows.drop("slice"), s.scheme, spec, s.groups)
     counters = cut(count_slices(place(rows, s.scheme, spec), spec.keys, spec.value))
-    return Window(s, counters, cut(total_slices(rows, spec.keys, spec.value)), time, hours)
+    return Window(s, counters, cut(total_slices(rows, spec.keys, spec.value)), time, hours, origin)
 
 
 def advance(w: Window, fresh_rows: DataFrame, start: str, live_rows: DataFrame | None = None, allocation: str = "free", method: str = "population") -> Slide:
@@ -253,8 +255,10 @@ def advance(w: Window, fresh_rows: DataFrame, start: str, live_rows: DataFrame |
     s, spec = w.sketch, w.sketch.spec
     keys, delta = list(spec.keys), spec.target.delta
     on, columns = [*keys, "bucket_id"], fresh_rows.columns
+    if (pd.Timestamp(start) - pd.Timestamp(w.origin)).total_seconds() % (w.hours * 3600):
+        raise ValueError("a window must begin with a slice")
     edge = F.lit(start).cast("timestamp_ntz")
-    sliced = fresh_rows.withColumn("slice", slice_of(w.time, w.hours))
+    sliced = fresh_rows.withColumn("slice", slice_of(w.time, w.hours, w.origin))
     fresh = cut(place(sliced, s.scheme, spec).withColumn("rank_key", rank_key(spec.row_id, spec.seed, spec.rank_fn)))
     new_counts = count_slices(fresh, keys, spec.value)
     totals = cut(w.totals.filter(F.col("slice") >= edge).unionByName(total_slices(sliced, keys, spec.value)))
@@ -294,11 +298,11 @@ def advance(w: Window, fresh_rows: DataFrame, start: str, live_rows: DataFrame |
     if rebuilt:
         if live_rows is None:
             raise ValueError("a group must be rebuilt, which needs the raw rows of the window")
-        again = open_window(live_rows.join(failed, keys, "left_semi"), spec, w.time, w.hours)
+        again = open_window(live_rows.join(failed, keys, "left_semi"), spec, w.time, w.hours, origin=w.origin)
         counters = counters.join(failed, keys, "left_anti").unionByName(again.counters)
         scheme = scheme.unionByName(again.sketch.scheme)
         rows = rows.unionByName(again.sketch.rows.select(*rows.columns))
-    moved = Window(Sketch(cut(rows), cut(scheme) if rebuilt else scheme, spec), cut(counters), totals, w.time, w.hours)
+    moved = Window(Sketch(cut(rows), cut(scheme) if rebuilt else scheme, spec), cut(counters), totals, w.time, w.hours, w.origin)
     moved.sketch.groups = moved.groups
     return Slide(moved, planned, failed, rebuilt)
 

@@ -254,11 +254,15 @@ def udtf_cells(spark, sf_dir):
 # Streaming, run over arriving files to the end
 
 
+#: The month arrives in files of five days.
+ARRIVALS = [(f"2024-01-{k:02d}", f"2024-01-{k + 5:02d}") for k in (1, 6, 11, 16, 21, 26)]
+
+
 def _files(spark, sf_dir) -> tuple[str, DataFrame]:
     path = f"{scratch(spark)}/{uuid.uuid4().hex}"
     e = T(spark, sf_dir, "events").select("event_id", "event_type", "ts", F.round(F.col("value") * 100).cast("long").alias("v"))
-    for k in range(3):
-        readers.log_range(e, "ts", f"2024-01-0{k + 1}", f"2024-01-0{k + 2}").coalesce(1).write.mode("append").parquet(path)
+    for start, end in ARRIVALS:
+        readers.log_range(e, "ts", start, end).coalesce(1).write.mode("append").parquet(path)
     return path, e
 
 
@@ -275,23 +279,23 @@ def _stream(build):
     return run
 
 
-THREE = f"SELECT ts, event_type, {CENTS} AS v FROM events WHERE ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-04'"
-add("stream_tumbling", f"SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM ({THREE}) GROUP BY 1, 2")(_stream(lambda s: windows.tumbling(s, "ts", "6 hours", ["event_type"], "v", "1 day")))
-add("stream_sliding", f"SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM (SELECT *, unnest([time_bucket(INTERVAL 6 HOUR, ts), time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR]) AS b FROM ({THREE})) GROUP BY 1, 2")(_stream(lambda s: windows.sliding(s, "ts", "12 hours", "6 hours", ["event_type"], "v", "1 day")))
-SESSIONS = f"WITH e AS ({THREE}), m AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 10 MINUTE THEN 0 ELSE 1 END AS fresh FROM e WINDOW w AS (PARTITION BY event_type ORDER BY ts)), g AS (SELECT *, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM m) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM g GROUP BY event_type, s"
+MONTH = f"SELECT ts, event_type, {CENTS} AS v FROM events WHERE ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-31'"
+add("stream_tumbling", f"SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM ({MONTH}) GROUP BY 1, 2")(_stream(lambda s: windows.tumbling(s, "ts", "6 hours", ["event_type"], "v", "1 day")))
+add("stream_sliding", f"SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM (SELECT *, unnest([time_bucket(INTERVAL 6 HOUR, ts), time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR]) AS b FROM ({MONTH})) GROUP BY 1, 2")(_stream(lambda s: windows.sliding(s, "ts", "12 hours", "6 hours", ["event_type"], "v", "1 day")))
+SESSIONS = f"WITH e AS ({MONTH}), m AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 10 MINUTE THEN 0 ELSE 1 END AS fresh FROM e WINDOW w AS (PARTITION BY event_type ORDER BY ts)), g AS (SELECT *, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM m) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM g GROUP BY event_type, s"
 
 
 @add("window_session", SESSIONS)
 def session(spark, sf_dir):
-    e = readers.log_range(T(spark, sf_dir, "events"), "ts", "2024-01-01", "2024-01-04").withColumn("v", F.round(F.col("value") * 100).cast("long"))
+    e = readers.log_range(T(spark, sf_dir, "events"), "ts", "2024-01-01", "2024-01-31").withColumn("v", F.round(F.col("value") * 100).cast("long"))
     s = windows.sessions(e, "ts", "10 minutes", ["event_type"], "v")
     return s.select(F.date_format("session_window.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "rows", "total")
 
 
-@add("stream_deduplicate", f"SELECT count(*) AS n FROM ({THREE})")
+@add("stream_deduplicate", f"SELECT count(*) AS n FROM ({MONTH})")
 def stream_dedup(spark, sf_dir):
     path, e = _files(spark, sf_dir)
-    e.filter("event_id % 3 = 0").filter(F.col("ts") < F.lit("2024-01-04").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(path)
+    e.filter("event_type = 'view'").coalesce(1).write.mode("append").parquet(path)
     name = f"t{uuid.uuid4().hex}"
     s = windows.deduplicate(readers.stream(spark, path, e.schema), "ts", ["event_id"], "7 days")
     q = s.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{scratch(spark)}/{name}").trigger(availableNow=True).start()
@@ -299,7 +303,7 @@ def stream_dedup(spark, sf_dir):
     return spark.table(name).agg(F.count("*").alias("n"))
 
 
-@add("stream_landmark", "SELECT event_type, count(*) AS rows FROM events WHERE ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-04' GROUP BY event_type")
+@add("stream_landmark", "SELECT event_type, count(*) AS rows FROM events WHERE ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-31' GROUP BY event_type")
 def stream_landmark(spark, sf_dir):
     path, e = _files(spark, sf_dir)
     source = e.withColumn("rid", F.col("event_id").cast("string"))
@@ -307,7 +311,7 @@ def stream_landmark(spark, sf_dir):
     keeper = windows.LandmarkStream(spark, folder, methods.spec())
     stream = readers.stream(spark, path, e.schema, files_per_trigger=1).withColumn("rid", F.col("event_id").cast("string")).select(*source.columns)
     sinks.per_batch(stream, keeper.handle, f"{folder}/checkpoint").awaitTermination()
-    return keeper.load(2).rows.groupBy("event_type").agg(F.round(F.sum("row_weight")).cast("long").alias("rows"))
+    return keeper.load(len(ARRIVALS) - 1).rows.groupBy("event_type").agg(F.round(F.sum("row_weight")).cast("long").alias("rows"))
 
 
 @add("stream_late_rows", "SELECT count(*) AS late_rows FROM events WHERE ts < TIMESTAMP '2024-01-02'")
@@ -315,3 +319,70 @@ def late(spark, sf_dir):
     return windows.late_rows(T(spark, sf_dir, "events"), "ts", "2024-01-02")
 
 
+LATE = "event_type = 'error' AND ts >= TIMESTAMP '2024-01-02' AND ts < TIMESTAMP '2024-01-03'"
+
+
+@add("stream_watermark", f"SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS rows, sum(v)::BIGINT AS total FROM ({MONTH}) WHERE NOT ({LATE}) AND time_bucket(INTERVAL 6 HOUR, ts) + INTERVAL 6 HOUR <= (SELECT max(ts) - INTERVAL 1 DAY FROM events) GROUP BY 1, 2")
+def stream_watermark(spark, sf_dir):
+    """Windows as they close. The errors of one day arrive in the last file, beyond the watermark, and are dropped."""
+    path = f"{scratch(spark)}/{uuid.uuid4().hex}"
+    e = T(spark, sf_dir, "events").select("event_id", "event_type", "ts", F.round(F.col("value") * 100).cast("long").alias("v"))
+    late_rows = LATE.replace("TIMESTAMP", "TIMESTAMP_NTZ")
+    for start, end in ARRIVALS:
+        rows = readers.log_range(e, "ts", start, end).filter(f"NOT ({late_rows})")
+        rows = rows.unionByName(e.filter(late_rows)) if (start, end) == ARRIVALS[-1] else rows
+        rows.coalesce(1).write.mode("append").parquet(path)
+    w = windows.tumbling(readers.stream(spark, path, e.schema, files_per_trigger=1), "ts", "6 hours", ["event_type"], "v", "1 day")
+    name = f"t{uuid.uuid4().hex}"
+    w.writeStream.outputMode("append").format("memory").queryName(name).option("checkpointLocation", f"{scratch(spark)}/{name}").trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name).select(F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "rows", "total")
+
+
+@add("stream_sliding_keeper", "SELECT event_type, count(*) AS rows, 3::BIGINT AS stored_slices FROM events WHERE ts >= TIMESTAMP '2024-01-21' AND ts < TIMESTAMP '2024-01-31' GROUP BY event_type")
+def stream_sliding_keeper(spark, sf_dir):
+    """A window of ten days moved by files of five: weights count the last window's rows, and of the slices its own and the one before are left."""
+    path, e = _files(spark, sf_dir)
+    folder = f"{scratch(spark)}/{uuid.uuid4().hex}"
+    request = methods.spec("uniform", target=methods.ErrorTarget(rel=0.3))
+    keeper = windows.SlidingStream(spark, folder, request, "ts", 240, 120, "2024-01-01", "free")
+    held: list[DataFrame] = []
+
+    def handle(batch: DataFrame, batch_id: int) -> None:
+        held.append(batch.withColumn("rid", F.col("event_id").cast("string")))
+        if batch_id == 1:  # the first two files fill the window
+            keeper.handle(spark.read.parquet(path).filter(F.col("ts") < F.lit("2024-01-11").cast("timestamp_ntz")).withColumn("rid", F.col("event_id").cast("string")), 0)
+        elif batch_id > 1:
+            keeper.handle(held[-1], batch_id - 1)
+
+    sinks.per_batch(readers.stream(spark, path, e.schema, files_per_trigger=1), handle, f"{folder}/checkpoint").awaitTermination()
+    last = len(ARRIVALS) - 2
+    files = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/slices")
+    stored = len(files.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(files))
+    return keeper.load(last).rows.groupBy("event_type").agg(F.round(F.sum("row_weight")).cast("long").alias("rows")).withColumn("stored_slices", F.lit(stored).cast("long"))
+
+
+@add("sink_bucketed", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey")
+def sink_bucketed(spark, sf_dir):
+    name = f"bucketed_{uuid.uuid4().hex}"
+    sinks.store_bucketed(T(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), name, 4, ["o_custkey"])
+    return spark.table(name).groupBy("o_custkey").agg(F.count("*").alias("n"))
+
+
+@add("sink_append", "SELECT o_orderstatus, 2 * count(*) AS n FROM orders GROUP BY o_orderstatus")
+def sink_append(spark, sf_dir):
+    path = f"{scratch(spark)}/{uuid.uuid4().hex}"
+    for mode in ("overwrite", "append"):
+        sinks.store(T(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus"), path, ["o_orderstatus"], mode)
+    return spark.read.parquet(path).groupBy("o_orderstatus").agg(F.count("*").alias("n"))
+
+
+@add("sink_memory", "SELECT event_type, count(*) AS n FROM events WHERE ts < TIMESTAMP '2024-01-31' GROUP BY event_type")
+def sink_memory(spark, sf_dir):
+    path, e = _files(spark, sf_dir)
+    name = f"t{uuid.uuid4().hex}"
+    q = sinks.memory(readers.stream(spark, path, e.schema), name)
+    q.processAllAvailable()
+    q.stop()
+    return spark.table(name).groupBy("event_type").agg(F.count("*").alias("n"))
+
+

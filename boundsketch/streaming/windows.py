@@ -81,7 +81,7 @@ class SlidingStream(LandmarkStream):
         batch.write.mode("overwrite").parquet(f"{self.folder}/slices/{batch_id}")
         new = self.spark.read.parquet(f"{self.folder}/slices/{batch_id}")
         if batch_id == 0:
-            moved = maintain.open_window(new, self.spec, self.time, self.step)
+            moved = maintain.open_window(new, self.spec, self.time, self.step, origin=self.begin)
         else:
             edge = self.edge(batch_id)
             live = self.spark.read.parquet(*self.slices(batch_id)).filter(F.col(self.time) >= F.lit(edge).cast("timestamp_ntz"))
@@ -93,7 +93,7 @@ class SlidingStream(LandmarkStream):
 
     def load_window(self, batch_id: int) -> maintain.Window:
         name = f"{self.folder}/{batch_id}"
-        return maintain.Window(self.load(batch_id), self.spark.read.parquet(f"{name}/counters"), self.spark.read.parquet(f"{name}/totals"), self.time, self.step)
+        return maintain.Window(self.load(batch_id), self.spark.read.parquet(f"{name}/counters"), self.spark.read.parquet(f"{name}/totals"), self.time, self.step, self.begin)
 
     def slices(self, batch_id: int) -> list[str]:
         """Stored slices with rows in the window after this batch; slice 0 is the first whole window."""

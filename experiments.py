@@ -1,4 +1,4 @@
-"""The experiments over volumes, error bounds and windows; prints their tables. Usage: experiments.py [volume|bounds|windows]..."""
+"""The experiments over volumes, error bounds and windows; prints their tables. Usage: experiments.py [volume|bounds|windows|costs]..."""
 
 from __future__ import annotations
 
@@ -8,7 +8,7 @@ from pathlib import Path
 
 from bench import session
 from boundsketch.operators import measures
-from boundsketch.queries import methods
+from boundsketch.queries import window_queries
 from boundsketch.queries import workload_queries as wq
 from boundsketch.spec import ErrorTarget
 from boundsketch.workloads import BY_NAME
@@ -39,17 +39,24 @@ def bounds(spark) -> None:
             print(f"| {name} | {rel:.0%} | {r['uniform']} | {r['strict']} | {r['cost']} |", flush=True)
 
 
-def windows(spark, steps: int = 6) -> None:
-    """Maintained against rebuilt sizes over sliding windows."""
-    print("| window | step | error | steps | rebuilds | worst ratio | mean ratio |")
-    for hours, step, rel in ((48, 3, 0.05), (48, 3, 0.1), (48, 3, 0.15), (48, 3, 0.2), (48, 12, 0.15), (72, 12, 0.15), (96, 12, 0.15)):
-        r = methods.window_steps(spark, str(DATA / "sf0.1"), rel, hours, step, steps).toPandas()
-        print(f"| {hours} h | {step} h | {rel:.0%} | {steps} | {r.was_rebuilt.sum()} | {r.ratio.max():.2f} | {r.ratio.mean():.2f} |", flush=True)
+def windows(spark, sf: str = "sf0.01") -> None:
+    """Maintained against rebuilt sizes over all steps of the week."""
+    print("| window | step | split | error | steps | steps with a rebuild | rebuilt groups | worst ratio | mean ratio |")
+    for hours, step, bounds in ((48, 3, wq.BOUNDS), (48, 12, ("0.15",)), (72, 12, ("0.15",)), (96, 12, ("0.15",))):
+        r = window_queries.sliding_run(spark, str(DATA / sf), hours, step, tuple(map(str, bounds)) if step == 12 else window_queries.BOUNDS).toPandas()
+        for (split, rel), g in r.groupby(["split", "rel"]):
+            print(f"| {hours} h | {step} h | {split} | {float(rel):.0%} | {len(g)} | {(g.rebuilt_groups > 0).sum()} | {g.rebuilt_groups.sum()} | {g.ratio.max():.2f} | {g.ratio.mean():.2f} |", flush=True)
+
+
+def costs(spark, sf: str = "sf0.1") -> None:
+    """Machine time, response and start-up over volumes and error bounds."""
+    for name in ("e08_machine_time_by_volume", "e10_machine_time_by_bound", "c12_build_cost"):
+        print(window_queries.QUERIES[name](spark, str(DATA / sf)).toPandas().round(3).to_string(), flush=True)
 
 
 if __name__ == "__main__":
     spark = session()
-    for name in sys.argv[1:] or ("volume", "bounds", "windows"):
+    for name in sys.argv[1:] or ("volume", "bounds", "windows", "costs"):
         began = time.time()
         globals()[name](spark)
         print(f"{name}: {time.time() - began:.0f} s")
