@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, shared_dir, small_slices, text_of
+from .common import cut, shared_dir, small_batches, small_slices, text_of
 
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 PIECE = 1 << 16
@@ -116,7 +116,8 @@ def write_archives(pages: DataFrame, folder: str, key: str = "page_id", url: str
             files.move(draft, final)
             yield pa.RecordBatch.from_pydict({"path": [final], "records": [records], "bytes": [written]})
 
-    return cut(plan_revisits(pages, key, url, payload, revisit_bytes).mapInArrow(run, "path string, records long, bytes long"))
+    with small_batches(pages.sparkSession):
+        return cut(plan_revisits(pages, key, url, payload, revisit_bytes).mapInArrow(run, "path string, records long, bytes long"))
 
 
 class ArchiveReader:
