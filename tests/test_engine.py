@@ -161,3 +161,58 @@ def test_streams(spark, small, tmp_path):
     assert again == pytest.approx(readers.log_range(e, "ts", "2024-01-03", "2024-01-05").count())
     with pytest.raises(ValueError, match="schema"):
         readers.read(spark, str(tmp_path), "csv")
+
+
+def test_schemes_are_alike_in_any_plan_and_stored_rows_lie_in_their_buckets(spark, tmp_path):
+    rows = spark.range(60_000).selectExpr("'a' AS g", "pow(id % 7919, 1.7) + id % 13 AS v", "CAST(id AS STRING) AS rid")
+    for rule in ("strict", "cost"):
+        options = {"chunk": 16}
+        one, two = (schemes.design(rows.repartition(n), spec(rule, options=options)).select("lo", "hi", "population", "n_target").orderBy("lo").collect() for n in (3, 11))
+        assert one == two and len(one) >= 5
+        c = catalog.Catalog(spark, f"file://{tmp_path}/{rule}")
+        c.register(rewrite.SketchMeta("s", "t", ("g",), "v", None, FIVE), sketch.build(rows.repartition(9), spec(rule, options=options)))
+        s = c.load("s")[1]
+        outside = s.rows.join(s.scheme, ["g", "bucket_id"], "left").filter("lo IS NULL OR v < lo OR v > hi")
+        assert outside.isEmpty() and s.rows.agg(F.sum("row_weight")).first()[0] == pytest.approx(60_000)
+
+
+def test_rounded_values_cost_few_buckets_more(events):
+    t = profile.with_target(profile.groups(events, ["g"], "v"), FIVE)
+    exact, rounded = (partition.linear_scan(events, ["g"], "v", t, 0.95, impl=i) for i in ("arrow", "cells"))
+    assert exact.count() <= rounded.count() <= exact.count() * (1 + 2 / partition.CELLS) + 5
+    assert schemes.check(rounded, events, ["g"], "v", t, 0.95).filter("NOT (disjoint AND covered AND within)").isEmpty()
+
+
+def test_counts_and_coarser_answers_are_certified_only_where_they_hold(spark):
+    rows = [("a" if i % 2 else "b", "x" if i % 4 < 2 else "y", None if i % 4 == 0 else float(100 + i % 9 if i % 2 else -101 - i % 9), i if i % 3 else None, str(i)) for i in range(400)]
+    df = spark.createDataFrame(rows, "g string, h string, v double, o int, rid string")
+    request = SketchSpec(("g", "h"), "v", ("rid",), FIVE)
+    held = [(rewrite.SketchMeta("s", "t", ("g", "h"), "v", None, FIVE), sketch.build(df, request))]
+    ask = lambda keys, *aggregates: rewrite.answer(rewrite.ApproxQuery("t", keys, aggregates), df, held).collect()
+    assert sum(r["count"] for r in ask(("g",), ("count", "*"))) == 400 and all(r["certified"] for r in ask(("g",), ("count", "*")))
+    assert sum(r["count"] for r in ask(("g",), ("count", "v"))) == 300
+    other = ask(("g",), ("count", "o"))
+    assert sum(r["count"] for r in other) == sum(i % 3 > 0 for i in range(400)) and not any(r["certified"] for r in other)
+    exact = {r["h"]: r["m"] for r in df.groupBy("h").agg(F.avg("v").alias("m")).collect()}
+    for r in ask(("h",), ("avg", "v")):  # parts of both signs: the bound is wide against the mean
+        assert abs(r["avg"] - exact[r["h"]]) <= 0.05 * abs(exact[r["h"]]) + 1e-9
+
+
+def test_groups_may_have_targets_of_their_own(events):
+    both = events.withColumn("rel", F.explode(F.array(F.lit("0.05"), F.lit("0.2"))))
+    s = sketch.build(both, SketchSpec(("rel", "g"), "v", ("rid",), ErrorTarget(by="rel"), rule="cost"))
+    alone = {rel: sketch.build(events, spec("cost", target=ErrorTarget(rel=rel))).rows.count() for rel in (0.05, 0.2)}
+    assert {float(r["rel"]): r["count"] for r in s.rows.groupBy("rel").count().collect()} == alone
+
+
+def test_windows_begin_with_slices_and_rebuild_only_failing_groups(events):
+    w = maintain.open_window(readers.log_range(events, "ts", "2024-01-01", "2024-01-11"), spec("cost", target=ErrorTarget(rel=0.3)), "ts", 24)
+    fresh, live = (readers.log_range(events, "ts", a, "2024-01-12") for a in ("2024-01-11", "2024-01-02"))
+    with pytest.raises(ValueError, match="slice"):
+        maintain.advance(w, fresh, "2024-01-02 05:00:00", live)
+    out = maintain.advance(w, fresh, "2024-01-02", live)
+    assert out.window.counters.agg(F.sum("rows")).first()[0] == live.count()
+    fine = {r["g"] for r in out.state.filter("NOT rebuild").select("g").distinct().collect()}
+    kept = {(r["g"], r["rid"]) for r in out.sketch.rows.filter("ts < '2024-01-11'").collect()}
+    before = {(r["g"], r["rid"]) for r in w.sketch.rows.filter("ts >= '2024-01-02'").collect()}
+    assert {x for x in kept if x[0] in fine} == {x for x in before if x[0] in fine}
