@@ -107,3 +107,41 @@ def test_defined_cases(spark):
     assert sorted(r["doc_id"] or -1 for r in kept.collect()) == [-1, -1, 1, 8]
     assert n.near_duplicates(frame(spark, [])).count() == 0
     assert n.keep_one(frame(spark, [])).count() == 0
+
+
+def test_classes_are_confirmed_on_full_sets(spark, monkeypatch):
+    """Equal digests of different sets stay apart; equal sets in another order of words are one class."""
+    rows = [(1, "a b c d"), (2, "x y z w"), (3, "a b c d a b c d"), (4, "a b c d a b c d a b c d")]
+    assert {r["doc_id"]: r["class_id"] for r in n.near_duplicates(frame(spark, rows), shingle=3, threshold=0.85).collect()} == {1: 1, 2: 2, 3: 3, 4: 3}
+    some = n.sketch(frame(spark, rows), "doc_id", "text", 3, 85).withColumn("cls", F.lit(b"same"))
+    got = {r["id"]: r["class_id"] for r in n.equal_classes(some, frame(spark, rows), "doc_id", "text", 3).collect()}
+    assert got == {1: 1, 2: 2, 3: 3, 4: 4}
+
+
+def test_string_keys_are_refused(spark):
+    with pytest.raises(ValueError, match="whole numbers"):
+        n.near_duplicates(spark.createDataFrame([("a", "x y z")], "doc_id string, text string"))
+
+
+def test_recall_on_given_documents(spark):
+    """Every link between documents of the given tables is found: components equal those of all pairs that share a shingle."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    sets = {r["doc_id"]: n.shingles_of(n.words_of(r["text"]), 3) for r in docs.select("doc_id", "text").collect()}
+    holders, parent = {}, {i: i for i in sets}
+    for i, s in sets.items():
+        for x in s:
+            holders.setdefault(x, []).append(i)
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    links = {(a, b) for group in holders.values() if len(group) < 200 for k, a in enumerate(group) for b in group[:k]}
+    for a, b in links:
+        both = len(sets[a] & sets[b])
+        if 100 * both >= 85 * (len(sets[a]) + len(sets[b]) - both):
+            x, y = find(a), find(b)
+            parent[max(x, y)] = min(x, y)
+    got = {r["doc_id"]: r["component_id"] for r in n.near_duplicates(docs, shingle=3, threshold=0.85).collect()}
+    assert got == {i: find(i) for i in sets}

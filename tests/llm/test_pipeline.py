@@ -34,3 +34,20 @@ def test_secrets_are_gone_and_clean_documents_stay(spark, small):
         text = out[r["doc_id"]]["text"]
         assert (text == r["text"]) == (not found[r["doc_id"]])
         assert out[r["doc_id"]]["n_chars"] == len(text)
+
+
+def test_defined_cases(spark, small):
+    """Nulls in any column, repeated ids, empty and long texts, and an empty table pass through every stage."""
+    good = spark.read.parquet(f"{small}/documents.parquet")
+    some = good.orderBy("doc_id").limit(30)
+    odd = spark.createDataFrame([(None, None, None, None, None), (-1, None, "en", "s", 0), (-2, "", None, "s", 0), (-3, "word " * 200_000, "en", None, None)], good.schema)
+    docs = some.unionByName(some.limit(5)).unionByName(odd)
+    for table in (docs, docs.limit(0)):
+        rows = table
+        for name, stage in p.STAGES[:-1]:
+            out = stage(spark, rows, small)
+            assert out.columns == good.columns, name
+            rows = out.cache()
+            assert rows.count() <= table.count()
+        ids = [r["doc_id"] for r in rows.collect()]
+        assert len(ids) == len(set(ids)) and p.encode(spark, rows, small).count() == len(ids)
