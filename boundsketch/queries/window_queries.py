@@ -126,7 +126,7 @@ def c10r(spark, sf_dir):
 @add("c11_rebuild_count")
 def c11(spark, sf_dir):
     """Steps with a rebuild, and rebuilt groups, of all steps; a rebuild touches the failing groups only."""
-    return sliding_run(spark, sf_dir, 48, 3).groupBy("split", "rel").agg(F.count("*").alias("steps"), F.count_if("rebuilt_groups > 0").alias("steps_with_rebuild"), F.sum("rebuilt_groups").alias("rebuilt_groups"))
+    return sliding_run(spark, sf_dir, 48, 3).groupBy("split", "rel").agg(F.count("*").alias("steps"), F.count_if(F.col("rebuilt_groups") > 0).alias("steps_with_rebuild"), F.sum("rebuilt_groups").alias("rebuilt_groups"))
 
 
 @add("b04_rebuild_each_step", f"SELECT split, rel, step, live, rebuilt_size FROM ({_steps_sql(48, 12, BOUNDS)})")
