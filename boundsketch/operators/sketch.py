@@ -17,8 +17,8 @@ from . import scheme as schemes
 
 #: Standard deviations and rows by which the rank threshold of a bucket lies above its limit.
 DEVIATIONS, SPARE = 8, 20
-#: Parts of a bucket that is kept whole.
-PARTS = 64
+#: Rows of a bucket that meet in one task, on average.
+PART_ROWS = 1 << 20
 
 
 @dataclass
@@ -40,20 +40,34 @@ def reservoir(assigned: DataFrame, scheme: DataFrame, keys: Sequence[str], row_i
     Equal to replacing reservoir rows while reading, but repeatable and mergeable. A rank is uniform, so of a bucket of N rows
     those below (limit + slack) / N hold the ``limit`` smallest; all others go before the shuffle, and a hot bucket sends little more than
     its limit. The slack fails in fewer than one bucket in 10^14, which then keeps what it has and is weighed so.
-    Buckets kept whole are dealt to parts and need no order.
+    Large buckets are dealt to parts of some ``PART_ROWS`` rows: those kept whole by hash, as they need no order; the others by
+    stretches of rank, whose counts, from one more scan, say how many rows lie before each stretch.
     """
     on = [*keys, "bucket_id"]
     n, most = F.col("population"), F.col(limit)
     whole = most.isNull() | (most >= n)
     near = (most + DEVIATIONS * F.sqrt(most.cast("double")) + SPARE) / n
-    limits = scheme.select(*on, n.alias("__n"), most.alias("__limit"), whole.alias("__whole"), F.when(whole, 1.0).otherwise(near).alias("__near"))
+    parts = F.greatest(F.lit(1), F.ceil(F.when(whole, n).otherwise(most) / PART_ROWS)).cast("long")
+    limits = scheme.select(*on, n.alias("__n"), most.alias("__limit"), whole.alias("__whole"), F.when(whole, 1.0).otherwise(near).alias("__near"), parts.alias("__parts"))
     ranked = assigned.filter(F.col("bucket_id").isNotNull()).withColumn("rank_key", rank_key(row_id, seed, rank_fn))
-    low = ranked.join(limits, on).filter(F.col("__whole") | (share_of(F.col("rank_key"), rank_fn) <= F.col("__near")))
-    part = F.when(F.col("__whole"), F.pmod(F.xxhash64("rank_key"), F.lit(PARTS))).otherwise(F.lit(-1))
-    in_bucket = W.partitionBy(*on, "__part")
-    placed = low.withColumn("__part", part).withColumn("__place", F.row_number().over(in_bucket.orderBy("rank_key", *row_id))).filter(F.col("__whole") | (F.col("__place") <= F.col("__limit")))
-    weight = F.when(F.col("__whole"), F.lit(1.0)).otherwise(F.col("__n") / F.count("*").over(in_bucket))
-    return placed.withColumn("row_weight", weight).drop("__n", "__limit", "__whole", "__near", "__part", "__place")
+    share = share_of(F.col("rank_key"), rank_fn)
+    stretch = F.least(F.floor(share / F.col("__near") * F.col("__parts")), F.col("__parts") - 1)
+    low = ranked.join(limits, on).filter(F.col("__whole") | (share <= F.col("__near")))
+    low = low.withColumn("__part", F.when(F.col("__whole"), F.pmod(F.xxhash64("rank_key"), F.col("__parts"))).otherwise(stretch))
+    in_part = W.partitionBy(*on, "__part")
+    placed = low.withColumn("__place", F.row_number().over(in_part.orderBy("rank_key", *row_id)))
+    sent = F.count("*").over(in_part)
+    spread = limits.filter("NOT __whole AND __parts > 1")
+    if not spread.isEmpty():
+        counts = low.filter("NOT __whole AND __parts > 1").groupBy(*on, "__part").agg(F.count("*").alias("__c"))
+        of_bucket = W.partitionBy(*on)
+        before = F.sum("__c").over(of_bucket.orderBy("__part")) - F.col("__c")
+        placed = placed.join(counts.select(*on, "__part", before.alias("__before"), F.sum("__c").over(of_bucket).alias("__sent")), [*on, "__part"], "left")
+        placed = placed.withColumn("__place", F.col("__place") + F.coalesce("__before", F.lit(0)))
+        sent = F.coalesce("__sent", sent)
+    weight = F.when(F.col("__whole"), F.lit(1.0)).otherwise(F.col("__n") / F.least("__limit", sent))
+    kept = placed.withColumn("row_weight", weight).filter(F.col("__whole") | (F.col("__place") <= F.col("__limit")))
+    return kept.drop("__n", "__limit", "__whole", "__near", "__parts", "__part", "__place", "__before", "__sent")
 
 
 def weigh(sample: DataFrame, populations: DataFrame, keys: Sequence[str]) -> DataFrame:

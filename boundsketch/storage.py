@@ -26,7 +26,7 @@ def scratch(spark) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
-    if not sc.master.startswith("local["):
+    if sc.master != "local" and not sc.master.startswith("local["):
         raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     global _LOCAL
     _LOCAL = _LOCAL or f"file://{tempfile.mkdtemp(prefix='boundsketch-')}"

@@ -216,3 +216,22 @@ def test_windows_begin_with_slices_and_rebuild_only_failing_groups(events):
     kept = {(r["g"], r["rid"]) for r in out.sketch.rows.filter("ts < '2024-01-11'").collect()}
     before = {(r["g"], r["rid"]) for r in w.sketch.rows.filter("ts >= '2024-01-02'").collect()}
     assert {x for x in kept if x[0] in fine} == {x for x in before if x[0] in fine}
+
+
+@pytest.mark.parametrize("rank_fn", ["xxhash64", "md5"])
+def test_large_buckets_are_dealt_to_parts_and_keep_the_same_rows(spark, monkeypatch, rank_fn):
+    """Three buckets: 900 of 4000 rows, all of 500, one of 300."""
+    rows = spark.range(4800).select(F.when(F.col("id") < 4000, 1).when(F.col("id") < 4500, 2).otherwise(3).cast("long").alias("bucket_id"), F.lit("g").alias("g"), F.col("id").cast("string").alias("rid"))
+    limits = spark.createDataFrame([("g", 1, 4000, 900), ("g", 2, 500, 500), ("g", 3, 300, 1)], "g string, bucket_id long, population long, n_target long")
+
+    def draw():
+        kept = sketch.reservoir(rows, limits, ["g"], ["rid"], rank_fn)
+        assert set(kept.columns) == {*rows.columns, "rank_key", "row_weight"}
+        return sorted(map(tuple, kept.select("bucket_id", "rid", "rank_key", "row_weight").collect()))
+
+    together = draw()
+    monkeypatch.setattr(sketch, "PART_ROWS", 64)
+    assert draw() == together
+    ranks = sorted((r["rank_key"], r["rid"]) for r in rows.filter("bucket_id = 1").withColumn("rank_key", sketch.rank_key(["rid"], 7, rank_fn)).collect())
+    assert sorted((x[2], x[1]) for x in together if x[0] == 1) == ranks[:900]
+    assert {b: round(sum(x[3] for x in together if x[0] == b)) for b in (1, 2, 3)} == {1: 4000, 2: 500, 3: 300}
