@@ -40,3 +40,17 @@ def sql(z: float, value_range: int, rows: int = 10_000) -> str:
     """The same rows for DuckDB."""
     pairs = ",".join(f"({v},{c})" for v, c in values(z, value_range, rows=rows))
     return f"SELECT v, v::VARCHAR || '-' || i::VARCHAR AS rid FROM (SELECT v, unnest(generate_series(0, c - 1)) AS i FROM (VALUES {pairs}) AS t(v, c))"
+
+
+def large(spark: SparkSession, z: float, value_range: int, rows: int, groups: int = 5, mean: float = 500.0, ranks: int = RANKS) -> DataFrame:
+    """g, v (long, hundredths), rid: any number of rows, each made from its own number; no table of ranks, no shuffle.
+
+    Ranks are whole parts of draws from a power law cut off at ``ranks``; z must exceed 1. The range is fixed and the mean is near ``mean``.
+    """
+    a, end = z - 1, ranks ** (1 - z)
+    expected = sum((k**-a - end) / (1 - end) for k in range(2, ranks + 1))  # of the rank less 1
+    step = value_range * 100 / (ranks - 1)
+    shift = round(mean * 100 - expected * step)
+    u = (F.pmod(F.xxhash64("id"), F.lit(1 << 40)) + 0.5) / float(1 << 40)
+    rank = F.floor(F.pow(1 - u * (1 - end), F.lit(-1 / a)))
+    return spark.range(rows).select((F.col("id") % groups).cast("int").alias("g"), (F.round((rank - 1) * step) + shift).cast("long").alias("v"), F.col("id").alias("rid"))

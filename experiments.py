@@ -1,4 +1,4 @@
-"""The experiments over volumes, error bounds and windows; prints their tables. Usage: experiments.py [volume|bounds|windows|costs]..."""
+"""The experiments over volumes, error bounds and windows; prints their tables. Usage: experiments.py [volume|bounds|windows|costs|made]..."""
 
 from __future__ import annotations
 
@@ -7,6 +7,7 @@ import time
 from pathlib import Path
 
 from bench import session
+from boundsketch import zipf
 from boundsketch.operators import measures
 from boundsketch.queries import window_queries
 from boundsketch.queries import workload_queries as wq
@@ -54,9 +55,19 @@ def costs(spark, sf: str = "sf0.1") -> None:
         print(window_queries.QUERIES[name](spark, str(DATA / sf)).toPandas().round(3).to_string(), flush=True)
 
 
+def made(spark) -> None:
+    """Response and machine time over made tables that are large enough to outlast the start-up: Zipf 1.5, five groups, error 5 %."""
+    print("| range | rows | uniform rows | stratified rows | uniform s | stratified s | response ratio | machine ratio | start-up share, uniform |")
+    for value_range, rows in ((100_000, 1_000_000), (100_000, 10_000_000), (1_000_000, 10_000_000), (1_000_000, 50_000_000)):
+        table = zipf.large(spark, 1.5, value_range, rows)
+        s = measures.sizes(table, ["g"], "v", wq.FIVE, ("uniform", "strict")).agg(F.sum("uniform").alias("u"), F.sum("strict").alias("s")).first()
+        r = window_queries.measured(spark, table, ["g"])
+        print(f"| {value_range} | {rows} | {s['u']} | {s['s']} | {r['uniform_wall_s']:.3f} | {r['strict_wall_s']:.3f} | {r['response_ratio']:.2f} | {r['machine_ratio']:.3f} | {r['uniform_startup_share']:.2f} |", flush=True)
+
+
 if __name__ == "__main__":
     spark = session()
-    for name in sys.argv[1:] or ("volume", "bounds", "windows", "costs"):
+    for name in sys.argv[1:] or ("volume", "bounds", "windows", "costs", "made"):
         began = time.time()
         globals()[name](spark)
         print(f"{name}: {time.time() - began:.0f} s")
