@@ -222,16 +222,21 @@ def single_cut(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, d
     return two.select(*keys, "s.lo", "s.hi", "eps", "s.population", "s.n_target", F.lit("init").alias("origin"))
 
 
+def _at_most(values: DataFrame, keys: Sequence[str], most: int, unfold: bool) -> DataFrame:
+    """The values, or an error if a group has more than ``most``, raised before any group is gathered."""
+    counts = values.groupBy(*keys).agg((F.sum("mult") if unfold else F.count("*")).alias("__values"))
+    problem = F.concat(F.lit("a group has "), F.col("__values").cast("string"), F.lit(f" values; the exact optimiser is limited to {most}"))
+    fits = F.when(F.col("__values") > most, F.raise_error(problem).cast("boolean")).otherwise(F.lit(True))
+    return values.join(counts, list(keys)).filter(fits).select(*values.columns)
+
+
 def _per_group(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, most: int, fn, unfold: bool) -> DataFrame:
     """One task per group, refused beyond ``most`` values; for the exact optimisers."""
-    values = collapse(df, keys, x, targets)
+    values = _at_most(collapse(df, keys, x, targets), keys, most, unfold)
     schema = _schema(values, keys)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("x")
-        n = int(pdf["mult"].sum()) if unfold else len(pdf)
-        if n > most:
-            raise ValueError(f"a group has {n} values; the exact optimiser is limited to {most}")
         eps = float(pdf["eps"].iloc[0])
         rows = fn(pdf["x"].to_numpy(), pdf["mult"].to_numpy(), eps)
         out = pd.DataFrame(rows, columns=["lo", "hi", "population", "n_target", "eps"])
@@ -256,14 +261,12 @@ def full_dp(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delt
 
 def full_dp_curve(df: DataFrame, keys: Sequence[str], x: str, targets: DataFrame, delta: float, max_n: int = 150) -> DataFrame:
     """keys, m, err: the least attainable error for each sample size."""
-    values = collapse(df, keys, x, targets)
+    values = _at_most(collapse(df, keys, x, targets), keys, max_n, True)
     schema = T.StructType([values.schema[k] for k in keys] + [T.StructField("m", T.LongType()), T.StructField("err", T.DoubleType())])
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("x")
         v = np.repeat(pdf["x"].to_numpy(), pdf["mult"].to_numpy())
-        if len(v) > max_n:
-            raise ValueError(f"a group has {len(v)} values; the exact optimiser is limited to {max_n}")
         error, _ = kernels.full_dp(v, delta)
         out = pd.DataFrame({"m": range(1, len(v) + 1), "err": error[len(v), 1:]})
         for k in keys:
