@@ -11,7 +11,7 @@ import datetime
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import estimate, maintain, measures, partition, profile, sketch
+from ..operators import estimate, maintain, measures, partition, profile, replay, sketch
 from ..spec import ErrorTarget, SketchSpec
 from ..storage import cut, scratch
 from ..workloads import BY_NAME
@@ -56,14 +56,34 @@ _RUNS: dict[tuple, DataFrame] = {}
 def sliding_run(spark: SparkSession, sf_dir: str, window: int, step: int, bounds: tuple[str, ...] = BOUNDS) -> DataFrame:
     """split, rel, step, live, kept, rebuilt_groups, within, rebuilt_size: every step of the week, maintained and built anew.
 
-    The loop over steps is the experiment; each step reads the sketch, its counters and the new slice. Sizes built anew come from one
-    scan over all windows at the end.
+    Groups that fit a task go through all their steps there, in one job; larger ones step by step over the whole cluster.
     """
     key = (spark.sparkContext.applicationId, sf_dir, window, step, bounds)
     if key in _RUNS:
         return _RUNS[key]
-    e = cut(panel(spark, sf_dir, bounds))
+    e = panel(spark, sf_dir, bounds)
     request = SketchSpec(PANEL, "v", ("rid",), ErrorTarget(by="rel"), rule="cost", rank_fn="md5")
+    last = (WEEK - window) // step
+    large = [r[:2] for r in panel(spark, sf_dir, bounds[:1]).groupBy("split", "g").count().filter(F.col("count") > replay.MOST_ROWS).collect()]
+    is_large = F.lit(False)
+    for split, g in large:
+        is_large |= (F.col("split") == split) & F.col("g").eqNullSafe(g)
+    steps = replay.sliding(e.filter(~is_large) if large else e, request, "ts", hour(0), window, step, last)
+    steps = steps.groupBy("split", "rel", "step").agg(F.sum("live").alias("live"), F.sum("kept").alias("kept"), F.count_if("rebuilt").alias("rebuilt_groups"), F.every("within").alias("within"), F.sum("rebuilt_size").alias("rebuilt_size"))
+    if large:
+        both = steps.unionByName(stepwise(e.filter(is_large), request, window, step))
+        steps = both.groupBy("split", "rel", "step").agg(*(F.sum(c).alias(c) for c in ("live", "kept", "rebuilt_groups")), F.every("within").alias("within"), F.sum("rebuilt_size").alias("rebuilt_size"))
+    _RUNS[key] = cut(steps.withColumn("ratio", F.round(F.col("kept") / F.col("rebuilt_size"), 4)))
+    return _RUNS[key]
+
+
+def stepwise(rows: DataFrame, request: SketchSpec, window: int, step: int) -> DataFrame:
+    """The steps of ``sliding_run`` for groups of any size, by ``maintain.advance``.
+
+    The loop over steps is on the driver; each step reads the sketch, its counters and the new slice. Sizes built anew come from one
+    scan over all windows at the end.
+    """
+    e = cut(rows)
     held = maintain.open_window(_between(e, hour(0), hour(window)), request, "ts", step)
     out = []
     for k, at in enumerate(range(step, WEEK - window + 1, step), 1):
@@ -74,14 +94,13 @@ def sliding_run(spark: SparkSession, sf_dir: str, window: int, step: int, bounds
         checked = maintain.audit(state, PANEL, "target", DELTA).join(moved.failed.withColumn("failed", F.lit(1)), PANEL, "left")
         found = checked.groupBy("split", "rel").agg(F.sum("rows").alias("live"), F.sum("kept").alias("kept"), F.count("failed").alias("rebuilt_groups"), F.every("ok").alias("within"))
         out += [(r["split"], r["rel"], k, r["live"], r["kept"], r["rebuilt_groups"], r["within"]) for r in found.collect()]  # one row a panel
-    steps = spark.createDataFrame(out, "split string, rel string, step int, live long, kept long, rebuilt_groups long, within boolean")
+    steps = e.sparkSession.createDataFrame(out, "split string, rel string, step int, live long, kept long, rebuilt_groups long, within boolean")
     first = F.unix_timestamp(F.col("ts").cast("timestamp")) - int(START.replace(tzinfo=datetime.timezone.utc).timestamp())
     last = (WEEK - window) // step
     low, high = F.greatest(F.floor(first / 3600 / step) - window // step + 1, F.lit(1)), F.least(F.floor(first / 3600 / step), F.lit(last))
     windows = e.withColumn("step", F.explode(F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<bigint>")))).withColumn("step", F.col("step").cast("int"))
     anew = measures.sizes(windows, [*PANEL, "step"], "v", ErrorTarget(by="rel"), ("cost",)).groupBy("split", "rel", "step").agg(F.sum("cost").alias("rebuilt_size"))
-    _RUNS[key] = cut(steps.join(anew, ["split", "rel", "step"]).withColumn("ratio", F.round(F.col("kept") / F.col("rebuilt_size"), 4)))
-    return _RUNS[key]
+    return steps.join(anew, ["split", "rel", "step"])
 
 
 def _steps_sql(window: int, step: int, bounds: tuple[str, ...], extra: str = "") -> str:
