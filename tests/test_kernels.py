@@ -131,3 +131,43 @@ def test_planner_is_feasible_and_near_the_optimum():
 def test_empty_bucket_without_new_rows_means_rebuild():
     assert m.plan_group([m.PlanBucket(1, 3.0, 2.0, 5, 0, 0)], 10.0, 0.95) is None
     assert m.plan_group([m.PlanBucket(1, 3.0, 2.0, 5, 0, 2)], 10.0, 0.95) == [1]
+
+
+def quadratic_dp(x, mult, eps, delta):
+    """Every start for every end; of equal totals the earliest start."""
+    log, before = k.log_term(delta), np.concatenate(([0], np.cumsum(mult)))
+    best, start = np.zeros(len(x) + 1, np.int64), np.zeros(len(x) + 1, np.int64)
+    for i in range(1, len(x) + 1):
+        width, rows = x[i - 1] - x[:i], before[i] - before[:i]
+        h = np.ceil(width * width * log / (2 * eps * eps)) if eps else np.where(width > 0, np.inf, 0)
+        total = best[:i] + np.clip(np.minimum(h, rows), 1, None).astype(np.int64)
+        best[i], start[i] = total.min(), total.argmin()
+    cuts, i = [], len(x)
+    while i:
+        cuts.append((float(x[start[i]]), float(x[i - 1])))
+        i = int(start[i])
+    return cuts[::-1], int(best[-1])
+
+
+def test_equal_bound_optimum_meets_the_starts_that_matter():
+    rng = np.random.default_rng(5)
+    for trial in range(120):
+        values = rng.integers(0, 400, rng.integers(1, 120)) if trial % 2 else np.round(rng.exponential(50, rng.integers(1, 120)) ** 1.5, 2)
+        x, mult = np.unique(values.astype(float), return_counts=True)
+        for eps in (0.0, 0.7, 5.0, 40.0):
+            found = k.equal_bound_dp(x, mult, eps, 0.95)
+            cuts, least = quadratic_dp(x, mult, eps, 0.95)
+            assert [b[:2] for b in found] == cuts and total(found) == least and sum(b[2] for b in found) == len(values)
+
+
+def test_equal_bound_optimum_of_many_values(spark):
+    """More distinct values than the optimiser took before."""
+    from boundsketch.operators import partition, profile
+    from boundsketch.spec import ErrorTarget
+    from pyspark.sql import functions as F
+
+    df = spark.range(6000).select(F.lit("a").alias("g"), (F.col("id") * F.col("id")).alias("v"))
+    t = profile.with_target(profile.groups(df, ["g"], "v"), ErrorTarget(rel=0.05))
+    found = partition.equal_bound_dp(df, ["g"], "v", t, 0.95).agg(F.sum("population").alias("n"), F.sum("n_target").alias("m")).first()
+    strict = partition.linear_scan(df, ["g"], "v", t, 0.95, impl="gap").agg(F.sum("n_target").alias("m")).first()
+    assert (found["n"], found["m"]) == (6000, strict["m"])
