@@ -24,5 +24,12 @@ def per_batch(stream: DataFrame, handle: Callable[[DataFrame, int], None], check
     return (writer.trigger(availableNow=True) if once else writer).start()
 
 
-def memory(stream: DataFrame, name: str, mode: str = "append") -> StreamingQuery:
-    return stream.writeStream.format("memory").queryName(name).outputMode(mode).start()
+def memory(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> StreamingQuery:
+    """A table on the driver: for results that fit there, such as ``complete`` aggregates, whose state needs a shared ``checkpoint``."""
+    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode)
+    return (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
+
+
+def files(stream: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
+    """What a stream has at hand, appended to Parquet files by the executors, each batch once."""
+    return stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
