@@ -155,7 +155,8 @@ def test_equal_bound_optimum_meets_the_starts_that_matter():
         values = rng.integers(0, 400, rng.integers(1, 120)) if trial % 2 else np.round(rng.exponential(50, rng.integers(1, 120)) ** 1.5, 2)
         x, mult = np.unique(values.astype(float), return_counts=True)
         for eps in (0.0, 0.7, 5.0, 40.0):
-            found = k.equal_bound_dp(x, mult, eps, 0.95)
+            found = k.equal_bound_dp(x, mult, eps, 0.95, few=0)
+            assert found == k.equal_bound_dp(x, mult, eps, 0.95)
             cuts, least = quadratic_dp(x, mult, eps, 0.95)
             assert [b[:2] for b in found] == cuts and total(found) == least and sum(b[2] for b in found) == len(values)
 
