@@ -17,3 +17,12 @@ def test_reads_its_table(spark, small, duck, name, monkeypatch):  # noqa: F811
     assert len(got) == len(want) > 0
     for a, b in zip(got, want, strict=True):
         assert a == pytest.approx(b, rel=1e-6, abs=0.02) if all(isinstance(x, (int, float)) for x in a) else a == b
+
+
+def test_exact_optimiser_meets_every_event(spark, small):
+    """It took one of five hundred stretches before."""
+    ids = [r[0] for r in spark.read.parquet(f"{small}/events.parquet").select("event_id").collect()]
+    got = queries.QUERIES["m11_full_dp"](spark, small).collect()
+    assert sorted(int(r["g"]) for r in got) == sorted({i // 30 for i in ids})
+    assert sum(r["rows"] for r in got) == len(ids)
+    assert all(r["feasible"] and r["not_above_strict"] for r in got)

@@ -81,6 +81,39 @@ def test_exact_optimiser_against_all_partitions():
         assert sum(b[2] * b[4] for b in buckets) / len(x) <= eps + 1e-9
 
 
+def test_exact_optimiser_of_groups_met_together():
+    """Groups of one size in columns, some with ties, each at its own bound, as each of them alone and as all partitions."""
+    r = random.Random(6)
+    for size in (1, 2, 6, 7):
+        groups = [sorted(r.choice([r.randint(0, 4), r.randint(0, 300)]) for _ in range(size)) for _ in range(12)]
+        eps = [r.choice([0.0, 1.0, 10.0, 60.0]) for _ in groups]
+        column, *found = k.full_dp_schemes(np.array(groups).T, np.array(eps), 0.9)
+        for g, (x, e) in enumerate(zip(groups, eps, strict=True)):
+            buckets = [b for of, *b in zip(column, *found, strict=True) if of == g]
+            assert list(map(tuple, buckets)) == k.full_dp_buckets(x, e, 0.9)
+            assert total(buckets) == brute_full(x, e, 0.9) and sum(b[2] for b in buckets) == size
+            assert [v for lo, hi, *_ in buckets for v in x if lo <= v <= hi] == x
+
+
+def test_exact_optimiser_of_groups_in_small_batches(spark):
+    """Groups of many sizes, cut by the batches in which they reach the optimiser."""
+    from boundsketch.operators import partition, profile
+    from boundsketch.spec import ErrorTarget
+
+    r = random.Random(8)
+    groups = {(f"g{i}", i % 3): sorted(float(r.choice([r.randint(0, 5), r.randint(0, 300)])) for _ in range(r.choice([1, 4, 9, 9, 9, 23]))) for i in range(60)}
+    df = spark.createDataFrame([(*key, v) for key, x in groups.items() for v in x], "a string, b int, v double")
+    t = profile.with_target(profile.groups(df, ["a", "b"], "v"), ErrorTarget(abs=10.0))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = partition.full_dp(df, ["a", "b"], "v", t, 0.95).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for key, x in groups.items():
+        found = sorted((b["lo"], b["hi"], b["population"], b["n_target"], b["eps"]) for b in got if (b["a"], b["b"]) == key)
+        assert found == k.full_dp_buckets(x, 10.0, 0.95)
+
+
 def test_error_curve_falls():
     error, _ = k.full_dp(sorted(random.Random(3).randint(0, 50) for _ in range(25)), 0.95)
     assert all(a >= b - 1e-9 for a, b in itertools.pairwise(error[25, 1:]))
